@@ -4,5 +4,7 @@ from __future__ import annotations
 
 from seqmine.llm.exact_dedup import OP1_SQL, op1_exact_dedup
 
-QUERIES = {"op1_exact_dedup": op1_exact_dedup}
+from seqmine.llm.packing import op2_best_fit_packing
+
+QUERIES = {"op1_exact_dedup": op1_exact_dedup, "op2_best_fit_packing": op2_best_fit_packing}
 ORACLES = {"op1_exact_dedup": OP1_SQL}
