@@ -48,16 +48,19 @@ def checked_broadcast(small: DataFrame, limit: int = BROADCAST_ROWS) -> DataFram
 
 
 class Memo(dict):
-    """``memo[key]`` computes missing values; emptied when it holds ``limit`` entries, so memory stays bounded."""
+    """``memo[key]`` computes missing values; emptied when it holds ``limit`` entries, and keys longer than
+    ``longest`` are not kept, so memory stays bounded."""
 
-    def __init__(self, compute: Callable, limit: int = 400_000):
+    def __init__(self, compute: Callable, limit: int = 400_000, longest: int = 64):
         super().__init__()
-        self.compute, self.limit = compute, limit
+        self.compute, self.limit, self.longest = compute, limit, longest
 
     def __missing__(self, key):
-        if len(self) >= self.limit:
-            self.clear()
-        value = self[key] = self.compute(key)
+        value = self.compute(key)
+        if len(key) <= self.longest:
+            if len(self) >= self.limit:
+                self.clear()
+            self[key] = value
         return value
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from seqmine.llm.exact_dedup import OP1_SQL, op1_exact_dedup
 
 from seqmine.llm.packing import op2_best_fit_packing
+from seqmine.llm.piece_codec import op3_sentencepiece
 
-QUERIES = {"op1_exact_dedup": op1_exact_dedup, "op2_best_fit_packing": op2_best_fit_packing}
+QUERIES = {"op1_exact_dedup": op1_exact_dedup, "op2_best_fit_packing": op2_best_fit_packing, "op3_sentencepiece": op3_sentencepiece}
 ORACLES = {"op1_exact_dedup": OP1_SQL}
