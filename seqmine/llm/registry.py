@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from seqmine.llm.exact_dedup import OP1_SQL, op1_exact_dedup
+from seqmine.llm.license_scan import op7_license_scan
 from seqmine.llm.packing import op2_best_fit_packing
 from seqmine.llm.piece_codec import op3_sentencepiece
 from seqmine.llm.toxicity import op8_toxicity
@@ -11,6 +12,7 @@ QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_sentencepiece": op3_sentencepiece,
+    "op7_license_scan": op7_license_scan,
     "op8_toxicity": op8_toxicity,
 }
 ORACLES = {"op1_exact_dedup": OP1_SQL}
