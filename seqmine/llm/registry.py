@@ -6,12 +6,14 @@ from seqmine.llm.exact_dedup import OP1_SQL, op1_exact_dedup
 from seqmine.llm.license_scan import op7_license_scan
 from seqmine.llm.packing import op2_best_fit_packing
 from seqmine.llm.piece_codec import op3_sentencepiece
+from seqmine.llm.quality import op4_quality_resampling
 from seqmine.llm.toxicity import op8_toxicity
 
 QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_sentencepiece": op3_sentencepiece,
+    "op4_quality_resampling": op4_quality_resampling,
     "op7_license_scan": op7_license_scan,
     "op8_toxicity": op8_toxicity,
 }
