@@ -5,6 +5,7 @@ from __future__ import annotations
 from seqmine.llm.exact_dedup import OP1_SQL, op1_exact_dedup
 from seqmine.llm.license_scan import op7_license_scan
 from seqmine.llm.packing import op2_best_fit_packing
+from seqmine.llm.page_diff import op5_page_differencing
 from seqmine.llm.piece_codec import op3_sentencepiece
 from seqmine.llm.quality import op4_quality_resampling
 from seqmine.llm.toxicity import op8_toxicity
@@ -14,6 +15,7 @@ QUERIES = {
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_sentencepiece": op3_sentencepiece,
     "op4_quality_resampling": op4_quality_resampling,
+    "op5_page_differencing": op5_page_differencing,
     "op7_license_scan": op7_license_scan,
     "op8_toxicity": op8_toxicity,
 }
