@@ -48,20 +48,27 @@ def checked_broadcast(small: DataFrame, limit: int = BROADCAST_ROWS) -> DataFram
 
 
 class Memo(dict):
-    """``memo[key]`` computes missing values; emptied when it holds ``limit`` entries, and keys longer than
-    ``longest`` are not kept, so memory stays bounded."""
+    """``memo[key]`` computes missing values. Two generations of at most ``limit`` entries: when the young one is
+    full it becomes the old one, and entries used again come back from there; keys longer than ``longest`` are not
+    kept. So memory stays bounded and frequent keys stay."""
 
-    def __init__(self, compute: Callable, limit: int = 400_000, longest: int = 64):
+    def __init__(self, compute: Callable | None, limit: int = 400_000, longest: int = 64):
         super().__init__()
-        self.compute, self.limit, self.longest = compute, limit, longest
+        self.compute, self.limit, self.longest, self.old = compute, limit, longest, {}
 
     def __missing__(self, key):
-        value = self.compute(key)
+        value = self.old.get(key)
+        if value is None:
+            value = self.compute(key)
+        self.keep(key, value)
+        return value
+
+    def keep(self, key, value) -> None:
         if len(key) <= self.longest:
             if len(self) >= self.limit:
+                self.old = dict(self)
                 self.clear()
             self[key] = value
-        return value
 
 
 def _star(edges: DataFrame, larger: bool) -> DataFrame:

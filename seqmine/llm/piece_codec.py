@@ -18,8 +18,8 @@ from pyspark.sql import DataFrame, SparkSession
 from seqmine.llm.common import Memo, table
 
 SPACE = "▁"
-#: Entries of a worker's caches of words and of token pairs.
-CACHE_WORDS, CACHE_PAIRS = 250_000, 1_000_000
+#: Entries in each generation of a worker's caches of words and of token pairs.
+CACHE_WORDS, CACHE_PAIRS = 350_000, 600_000
 ENCODED = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 

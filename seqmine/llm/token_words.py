@@ -7,14 +7,19 @@ library on whole texts."""
 from __future__ import annotations
 
 import os
+import re
 from functools import lru_cache
 
 import numpy as np
 
-from seqmine.llm.common import Memo
-
-#: Entries a worker's cache may hold, and the longest word it keeps.
-CACHE_WORDS, CACHE_BYTES = 300_000, 64
+#: Entries in each generation of a worker's cache of words.
+CACHE_WORDS = 300_000
+#: Longest word, in bytes, that stays known.
+LONGEST = 64
+#: Characters of texts whose words are looked up together.
+GROUP_CHARS = 3_000_000
+#: Letters, then one run of marks without an apostrophe: exactly one token group for each of the two.
+_PLAIN = re.compile("([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,;:!?*#%&$|+=-]*)")
 
 
 @lru_cache(maxsize=4)
@@ -26,40 +31,66 @@ def _tokenizer(path: str):
 
 
 class WordTokens:
-    """Encoder of many texts: ``ids(text)`` gives little-endian unsigned 32-bit ids as bytes."""
+    """Encoder of many texts: ``ids(text)`` gives little-endian unsigned 32-bit ids as bytes.
+
+    Two generations of known words: a young one that turns old when it is full, and words used again come back."""
 
     def __init__(self, path: str):
         self.tokenizer = _tokenizer(path)
-        self.cache = Memo(None, CACHE_WORDS)
-
-    def learn(self, words: set[bytes]) -> None:
-        """Encode the words not in the cache, a batch at a time."""
-        cache = self.cache
-        missing = [w for w in words if w not in cache]
-        if len(cache) + len(missing) > CACHE_WORDS:
-            cache.clear()
-            missing = list(words)
-        encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-        for k in range(0, len(missing), 4096):
-            part = missing[k : k + 4096]
-            for w, e in zip(part, encode([w.decode() for w in part], add_special_tokens=False), strict=True):
-                cache[w] = np.array(e.ids, "<u4").tobytes()
+        self.young: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+
+    def _alone(self, word: bytes) -> bytes:
+        return np.array(self.tokenizer.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _stems(self, stems: list[bytes]) -> None:
+        """Learn words of letters: joined by spaces they are encoded in one go and cut at word ends."""
+        for k in range(0, len(stems), 2048):
+            part = stems[k : k + 2048]
+            ids = np.array(self.tokenizer.encode(b" ".join(part).decode(), add_special_tokens=False).ids, "<u4")
+            cuts = np.flatnonzero(self.ends[ids]) + 1
+            if len(cuts) != len(part):  # not one group a word after all
+                self.young.update((s, self._alone(s)) for s in part)
+                continue
+            raw, ends = ids.tobytes(), (cuts * 4).tolist()
+            self.young.update(zip(part, map(raw.__getitem__, map(slice, [0, *ends], ends)), strict=True))
+
+    def learn(self, words: set[bytes]) -> list[bytes]:
+        """Learn all words not known yet; returns those too long to stay known."""
+        if len(self.young) > CACHE_WORDS:
+            self.old, self.young = self.young, {}
+        young, old = self.young, self.old
+        missing = words.difference(young)
+        again = missing.intersection(old)
+        young.update(zip(again, map(old.__getitem__, again), strict=True))
+        missing -= again
+        plain = [(w, m[1].lower().encode(), m[2].encode()) for w in missing if (m := _PLAIN.fullmatch(w.decode()))]
+        stems = {s for _, s, _ in plain}
+        self._stems(list(stems.difference(young)))
+        marks = {m: self._alone(m) for m in {m for _, _, m in plain} - {b""}}
+        marks[b""] = b""
+        young.update((w, young[s] + marks[m]) for w, s, m in plain if w is not s)
+        young.update((w, self._alone(w)) for w in missing.difference(young))
+        return [w for w in words if len(w) > LONGEST]
 
     def ids(self, texts: list[str]) -> list[bytes]:
-        split = [t.encode().split() for t in texts]
-        distinct: set[bytes] = set()
-        out, begin = [], 0
-        for end, words in enumerate(split, 1):
-            distinct.update(words)
-            if len(distinct) > CACHE_WORDS // 4 or end == len(split):
-                self.learn(distinct)
-                get = self.cache.get
-                for ws in split[begin:end]:
-                    parts = [get(w) for w in ws]
-                    if None in parts:  # a text with more distinct words than the cache holds
-                        parts = [np.array(self.tokenizer.encode(w.decode(), add_special_tokens=False).ids, "<u4").tobytes() if p is None else p for w, p in zip(ws, parts, strict=True)]
-                    out.append(b"".join(parts))
-                begin, distinct = end, set()
+        """Some megabytes at a time, so that the words of a batch are never all split at once."""
+        out: list[bytes] = []
+        group: list[list[bytes]] = []
+        size = 0
+        for k, text in enumerate(texts, 1):
+            group.append(text.encode().split())
+            size += len(text)
+            if size > GROUP_CHARS or k == len(texts):
+                long = self.learn(set().union(*group))
+                get = self.young.__getitem__
+                out += [b"".join(map(get, ws)) for ws in group]
+                for w in long:
+                    del self.young[w]
+                group, size = [], 0
         return out
 
 

@@ -28,12 +28,19 @@ SUBSTITUTES = str.maketrans("0134578@$!|€", "oieastbasile")
 EXCEPTIONS = ("trash can", "trash bag", "clown fish", "class clown", "idiot proof", "disgusting food")
 _LETTERS = re.compile(r"[^\W\d_]+")
 _REPEAT = re.compile(r"(.)\1{2,}")
+#: Letters beyond Latin, which may be look-alikes.
+_FOREIGN = re.compile("[\u0250-\uffff]")
 
 
 def fold(word: str) -> list[str]:
     """Spellings of a raw word to match: its letters folded; with signs and digits read as letters and other
     marks dropped; and with stretched letters shortened."""
-    w = word.lower().translate(HOMOGLYPHS)
+    w = word.lower()
+    if not _FOREIGN.search(w):
+        plain = w.rstrip(".,;:!?*#%&$|")
+        if plain.isalpha() and not _REPEAT.search(plain):
+            return [plain]
+    w = w.translate(HOMOGLYPHS)
     parts = _LETTERS.findall(w)
     if len(parts) == 1 and len(parts[0]) == len(w):
         forms = parts
@@ -109,16 +116,17 @@ class Lexicon:
                     return True
         return False
 
-    def features(self, text: str) -> tuple[float, float, float]:
-        total, hits, words = self.measure(text)
-        return (float(hits > 0), math.log1p(total), math.log1p(1000 * total / (words + 20)))
-
-    def score(self, text: str) -> float:
+    def score(self, measured: tuple[float, int, int]) -> float:
         a, *b = self.link
-        z = a + sum(x * y for x, y in zip(b, self.features(text), strict=True))
+        z = a + sum(x * y for x, y in zip(b, features(*measured), strict=True))
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
 
 
+def features(total: float, hits: int, words: int) -> tuple[float, float, float]:
+    """What the calibration sees: any hit, the sum of weights, and the sum set against length."""
+    return (float(hits > 0), math.log1p(total), math.log1p(1000 * total / (words + 20)))
+
+
 def _spellings(word: str) -> tuple[str, ...]:
     """Entries that a training word supports: itself, and its stems."""
     out = []
@@ -197,7 +205,7 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = LABEL_ROWS) -> Lexicon:
     def measured(batches):
         lex = lexicon.ready()
         for batch in batches:
-            made = [lex.features(t) for t in batch.column(0).to_pylist()]
+            made = [features(*lex.measure(t)) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array([m[k] for m in made], pa.float64()) for k in range(3)] + [batch.column(1)], ["a", "b", "c", "y"])
 
     rows = sample.select("text", "y").mapInArrow(measured, "a double, b double, c double, y int").collect()  # at most `limit` rows
@@ -216,7 +224,8 @@ def score_documents(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
         lex = lexicon.ready()
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
-            scores, sizes = [lex.score(t) for t in texts], [lex.measure(t) for t in texts]
+            sizes = [lex.measure(t) for t in texts]
+            scores = [lex.score(m) for m in sizes]
             yield pa.RecordBatch.from_arrays(
                 [pa.array(ids, pa.int64()), pa.array([i is not None and zlib.crc32(str(i).encode()) % 5 == 0 for i in ids], pa.bool_()), pa.array(scores, pa.float64()), pa.array([int(s >= 0.5) for s in scores], pa.int32()), pa.array([s[1] for s in sizes], pa.int64()), pa.array([s[2] for s in sizes], pa.int64())],
                 ["doc_id", "held_out", "score", "predicted", "hits", "words"],
