@@ -10,6 +10,7 @@ from seqmine.llm.piece_codec import op3_sentencepiece
 from seqmine.llm.quality import op4_quality_resampling
 from seqmine.llm.shingle_join import op10_ngram_join
 from seqmine.llm.spotsigs import op9_spotsigs
+from seqmine.llm.suffix_dedup import op6_suffix_dedup
 from seqmine.llm.toxicity import op8_toxicity
 
 QUERIES = {
@@ -18,6 +19,7 @@ QUERIES = {
     "op3_sentencepiece": op3_sentencepiece,
     "op4_quality_resampling": op4_quality_resampling,
     "op5_page_differencing": op5_page_differencing,
+    "op6_suffix_dedup": op6_suffix_dedup,
     "op7_license_scan": op7_license_scan,
     "op8_toxicity": op8_toxicity,
     "op9_spotsigs": op9_spotsigs,
