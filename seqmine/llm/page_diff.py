@@ -15,12 +15,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from seqmine.llm.common import materialize, table
+from seqmine.llm.common import checked_broadcast, materialize, table
 
-PARSED = "page_id long, url string, host string, path string, row long, lines array<string>, kinds array<int>, keys array<long>"
+KEYED = "row long, page long, host string, path string, keys array<long>"
 OUT = "page_id long, url string, text string, n_chars long, n_lines long, n_shared long"
-#: Kinds of lines.
-DROPPED, UNDECIDED, CONTENT = 0, 1, 2
 
 
 def split_url(url: str) -> tuple[str, str]:
@@ -64,22 +62,18 @@ def common_lines(a: Sequence[int], b: Sequence[int]) -> list[int]:
     return sorted(found)
 
 
-def _parse(batches):
+def _keys(batches):
+    """Hashed lines of each page, whatever they are, and its place in URL order."""
     from seqmine.llm.html_blocks import blocks
 
     for batch in batches:
-        cols: list[list] = [[] for _ in range(5)]
-        for url, page in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-            found = blocks(page or "")
-            host, path = split_url(url or "")
-            cols[0].append(host)
-            cols[1].append(path)
-            cols[2].append([b.text if not b.dropped else "" for b in found])
-            cols[3].append([DROPPED if b.dropped else CONTENT if b.content else UNDECIDED for b in found])
-            cols[4].append([zlib.crc32(b.text.encode("utf-8", "replace")) << 8 | len(b.text) & 255 for b in found])
+        places, keys = [], []
+        for url, page in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            places.append(split_url(url or ""))
+            keys.append([zlib.crc32(b.text.encode("utf-8", "replace")) << 8 | len(b.text) & 255 for b in blocks(page or "")])
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0).cast(pa.int64()), batch.column(1), pa.array(cols[0], pa.string()), pa.array(cols[1], pa.string()), batch.column(3), pa.array(cols[2], pa.list_(pa.string())), pa.array(cols[3], pa.list_(pa.int32())), pa.array(cols[4], pa.list_(pa.int64()))],
-            ["page_id", "url", "host", "path", "row", "lines", "kinds", "keys"],
+            [batch.column(0), batch.column(1), pa.array([h for h, _ in places], pa.string()), pa.array([p for _, p in places], pa.string()), pa.array(keys, pa.list_(pa.int64()))],
+            ["row", "page", "host", "path", "keys"],
         )
 
 
@@ -104,8 +98,8 @@ def _mates(batches):
 
     def batch():
         arrays = zip(*out, strict=True)
-        kinds = (pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.bool_())
-        made = pa.RecordBatch.from_arrays([pa.array(a, k) for a, k in zip(arrays, kinds, strict=True)], ["row", "host", "path", "keys", "mate", "edge"])
+        kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.bool_())
+        made = pa.RecordBatch.from_arrays([pa.array(a, k) for a, k in zip(arrays, kinds, strict=True)], ["row", "page", "host", "path", "keys", "mate", "edge"])
         out.clear()
         return made
 
@@ -113,13 +107,13 @@ def _mates(batches):
     first = True
     for after in _with_end(rows()):
         if cur is not None:
-            row, host, path, keys = cur
-            left = before if before is not None and before[1] == host else None
-            right = after if after is not None and after[1] == host else None
-            if left is not None and right is not None and _nearness(path, right[2]) > _nearness(path, left[2]):
+            row, page, host, path, keys = cur
+            left = before if before is not None and before[2] == host else None
+            right = after if after is not None and after[2] == host else None
+            if left is not None and right is not None and _nearness(path, right[3]) > _nearness(path, left[3]):
                 left = None
             mate = left if left is not None else right
-            out.append((row, host, path, keys, None if mate is None else mate[3], first or after is None))
+            out.append((row, page, host, path, keys, None if mate is None else mate[4], first or after is None))
             first = False
             if len(out) >= 2000:
                 yield batch()
@@ -135,52 +129,51 @@ def _with_end(rows):
 
 def _shared(batches):
     for batch in batches:
-        made = [common_lines(k, m) if m else [] for k, m in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.list_(pa.int32()))], ["row", "shared"])
+        made = [common_lines(k, m) if m and k != m else [] for k, m in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(made, pa.list_(pa.int32()))], ["row", "page", "shared"])
 
 
-def shared_lines(pages: DataFrame) -> DataFrame:
-    """(row, shared): the line numbers each page shares with its nearest page. ``pages``: row, host, path, keys.
+def shared_lines(keyed: DataFrame) -> DataFrame:
+    """(row, page, shared): the line numbers each page shares with its nearest page; none with a copy of itself,
+    which tells nothing. ``keyed``: row, page, host, path, keys, no row twice.
 
     Sorted by range of (host, path), so a host of any size spreads over tasks. A page alone in its partition
     looks for its mate among the first and last pages of the other partitions, two a partition at most."""
-    n = max(1, pages.sparkSession.sparkContext.defaultParallelism, int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    order = pages.select("row", "host", "path", "keys").repartitionByRange(n, "host", "path", "row").sortWithinPartitions("host", "path", "row")
-    near = materialize(order.mapInArrow(_mates, "row long, host string, path string, keys array<long>, mate array<long>, edge boolean"), "pages-mates")
+    spark = keyed.sparkSession
+    n = max(1, spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    order = keyed.repartitionByRange(n, "host", "path", "row").sortWithinPartitions("host", "path", "row")
+    near = materialize(order.mapInArrow(_mates, "row long, page long, host string, path string, keys array<long>, mate array<long>, edge boolean"), "pages-mates")
     w = Window.partitionBy("host").orderBy("path", "row")
-    late = (
-        near.where("mate is null or edge")
-        .withColumn("other", F.coalesce(F.lag("keys").over(w), F.lead("keys").over(w)))
-        .where("mate is null")
-        .select("row", "keys", F.col("other").alias("mate"))
-    )
-    pairs = near.where("mate is not null").select("row", "keys", "mate").unionByName(late)
-    return pairs.mapInArrow(_shared, "row long, shared array<int>")
+    late = near.where("mate is null or edge").withColumn("other", F.coalesce(F.lag("keys").over(w), F.lead("keys").over(w))).where("mate is null")
+    pairs = near.where("mate is not null").select("row", "page", "keys", "mate").unionByName(late.select("row", "page", "keys", F.col("other").alias("mate")))
+    return pairs.mapInArrow(_shared, "row long, page long, shared array<int>").where(F.size("shared") > 0)
 
 
 def _texts(batches):
+    from seqmine.llm.html_blocks import blocks
+
     for batch in batches:
-        ids, urls, lines, kinds, shared = (c.to_pylist() for c in batch.columns)
         cols: list[list] = [[], [], [], []]
-        for ls, ks, s in zip(lines, kinds, shared, strict=True):
-            gone = set(s or ())
-            inside = any(k == CONTENT for k in ks)
-            kept = [t for i, (t, k) in enumerate(zip(ls, ks, strict=True)) if k == CONTENT or (k == UNDECIDED and not inside and i not in gone)]
+        for page, shared in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            found, gone = blocks(page or ""), set(shared or ())
+            inside = any(b.content and not b.dropped for b in found)
+            kept = [b.text for i, b in enumerate(found) if not b.dropped and (b.content or (not inside and i not in gone))]
             text = "\n".join(kept)
-            for col, v in zip(cols, (text, len(text), len(ls), len(gone)), strict=True):
+            for col, v in zip(cols, (text, len(text), len(found), len(gone)), strict=True):
                 col.append(v)
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(cols[0], pa.string())] + [pa.array(c, pa.int64()) for c in cols[1:]], ["page_id", "url", "text", "n_chars", "n_lines", "n_shared"])
+        yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(cols[0], pa.string())] + [pa.array(c, pa.int64()) for c in cols[1:]], ["page_id", "url", "text", "n_chars", "n_lines", "n_shared"])
 
 
 def extract_main_text(pages: DataFrame) -> DataFrame:
     """Per row of (page_id, url, html): page_id, url, text, n_chars, and how many lines it has and shares.
 
     Null html counts as empty (empty text); a null or malformed url belongs to the host of its first part, a page
-    without a neighbour shares nothing. Rows that repeat are extracted each for itself."""
-    numbered = pages.select("page_id", "url", "html").withColumn("row", F.monotonically_increasing_id())
-    parsed = materialize(numbered.mapInArrow(_parse, PARSED), "pages-parsed")
-    joined = parsed.select("page_id", "url", "row", "lines", "kinds").join(shared_lines(parsed), "row", "left")
-    return joined.select("page_id", "url", "lines", "kinds", "shared").mapInArrow(_texts, OUT)
+    without a neighbour shares nothing. Rows that repeat are one page to their neighbours and are all returned."""
+    rows = pages.select(F.xxhash64("page_id", "url", "html").alias("row"), F.coalesce(F.col("page_id").cast("long"), F.lit(-1)).alias("page"), "page_id", "url", "html")
+    keyed = rows.select("row", "page", "url", "html").mapInArrow(_keys, KEYED).dropDuplicates(["row", "page"])
+    shared = materialize(shared_lines(keyed), "pages-shared")
+    joined = rows.join(checked_broadcast(shared), ["row", "page"], "left")
+    return joined.select("page_id", "url", "html", "shared").mapInArrow(_texts, OUT)
 
 
 def op5_page_differencing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import Memo, materialize, table
+from seqmine.llm.common import Memo, checked_broadcast, materialize, table
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample
 
 #: Buckets of the hashed n-grams; n-grams a weight counts for and that a text's mean is drawn towards zero by.
@@ -169,3 +169,10 @@ def judge(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def op4_quality_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def drop_rejected(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that the resampling keeps, all columns kept. Rows that share a doc_id are one document
+    and go together; rows without one stay."""
+    gone = materialize(judge(docs, labels).where("not kept and doc_id is not null").select("doc_id").distinct(), "quality-gone")
+    return docs.join(checked_broadcast(gone), "doc_id", "left_anti").select(*docs.columns)

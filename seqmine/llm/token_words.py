@@ -13,13 +13,13 @@ from functools import lru_cache
 import numpy as np
 
 #: Entries in each generation of a worker's cache of words.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 400_000
 #: Longest word, in bytes, that stays known.
 LONGEST = 64
 #: Characters of texts whose words are looked up together.
 GROUP_CHARS = 3_000_000
-#: Letters, then one run of marks without an apostrophe: exactly one token group for each of the two.
-_PLAIN = re.compile("([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,;:!?*#%&$|+=-]*)")
+#: A line of letters, then one run of marks without an apostrophe: one token group for each of the two.
+_PLAIN = re.compile("^(?:([a-zß-öø-ÿ]+)([.,;:!?*#%&$|+=-]*)|.*)$", re.M)
 
 
 @lru_cache(maxsize=4)
@@ -39,24 +39,20 @@ class WordTokens:
         self.tokenizer = _tokenizer(path)
         self.young: dict[bytes, bytes] = {}
         self.old: dict[bytes, bytes] = {}
-        vocabulary = self.tokenizer.get_vocab()
-        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
-        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        size = max(self.tokenizer.get_vocab().values()) + 1
+        self.packed = [i.to_bytes(4, "little") for i in range(size)]
+        # Printable bytes of Latin-1 stand for themselves, the others for the characters from 256 on.
+        plain = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+        others = iter(range(256, 512))
+        self.stand_in = [chr(b) if b in plain else chr(next(others)) for b in range(256)]
 
     def _alone(self, word: bytes) -> bytes:
         return np.array(self.tokenizer.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _stems(self, stems: list[bytes]) -> None:
-        """Learn words of letters: joined by spaces they are encoded in one go and cut at word ends."""
-        for k in range(0, len(stems), 2048):
-            part = stems[k : k + 2048]
-            ids = np.array(self.tokenizer.encode(b" ".join(part).decode(), add_special_tokens=False).ids, "<u4")
-            cuts = np.flatnonzero(self.ends[ids]) + 1
-            if len(cuts) != len(part):  # not one group a word after all
-                self.young.update((s, self._alone(s)) for s in part)
-                continue
-            raw, ends = ids.tobytes(), (cuts * 4).tolist()
-            self.young.update(zip(part, map(raw.__getitem__, map(slice, [0, *ends], ends)), strict=True))
+    def _stem(self, stem: str) -> bytes:
+        """A word of small letters goes straight to the merges, as the characters that stand for its bytes."""
+        parts = self.tokenizer.model.tokenize(stem if stem.isascii() else "".join([self.stand_in[b] for b in stem.encode()]))
+        return b"".join([self.packed[t.id] for t in parts])
 
     def learn(self, words: set[bytes]) -> list[bytes]:
         """Learn all words not known yet; returns those too long to stay known."""
@@ -66,15 +62,22 @@ class WordTokens:
         missing = words.difference(young)
         again = missing.intersection(old)
         young.update(zip(again, map(old.__getitem__, again), strict=True))
-        missing -= again
-        plain = [(w, m[1].lower().encode(), m[2].encode()) for w in missing if (m := _PLAIN.fullmatch(w.decode()))]
-        stems = {s for _, s, _ in plain}
-        self._stems(list(stems.difference(young)))
-        marks = {m: self._alone(m) for m in {m for _, _, m in plain} - {b""}}
-        marks[b""] = b""
-        young.update((w, young[s] + marks[m]) for w, s, m in plain if w is not s)
-        young.update((w, self._alone(w)) for w in missing.difference(young))
-        return [w for w in words if len(w) > LONGEST]
+        new = list(missing - again)
+        stems: dict[str, bytes] = {}
+        groups: dict[str, bytes] = {"": b""}
+        for w, (stem, marks) in zip(new, _PLAIN.findall(b"\n".join(new).decode().lower()), strict=False):
+            if not stem:
+                young[w] = self._alone(w)
+                continue
+            ids = stems.get(stem)
+            if ids is None:
+                ids = stems[stem] = self._stem(stem)
+            if marks:
+                if marks not in groups:
+                    groups[marks] = self._alone(marks.encode())
+                ids += groups[marks]
+            young[w] = ids
+        return [w for w in new if len(w) > LONGEST]
 
     def ids(self, texts: list[str]) -> list[bytes]:
         """Some megabytes at a time, so that the words of a batch are never all split at once."""
