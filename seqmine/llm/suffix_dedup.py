@@ -363,12 +363,13 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """``docs`` with the repeated bytes cut out of text (characters cut in two are dropped) and, where the column
     exists, n_chars brought up to date; all rows and columns stay."""
 
+    names = docs.columns
+
     def clean(batches):
         for batch in batches:
             texts = []
             for text, spans in zip(batch.column("text").to_pylist(), batch.column("__spans").to_pylist(), strict=True):
                 texts.append(text if not spans else _cut(text.encode("utf-8", "replace"), spans)[0].decode("utf-8", "ignore"))
-            names = [f.name for f in docs.schema]
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in names], names)
 
     cleaned = rows_with_spans(docs).mapInArrow(clean, docs.schema)
