@@ -26,6 +26,8 @@ from seqmine.llm.common import checked_broadcast, components, materialize, table
 WORDS, SIMILAR = 5, (75, 100)
 #: The sketch has 2**bits counters: bits grow with the corpus between these bounds.
 SKETCH_BITS = (16, 21)
+#: 64-bit words of a set's bitmap: bits that one set has and another lacks are elements they do not share.
+BITMAP = 32
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -89,7 +91,7 @@ def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
 
 
 def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int, int]) -> DataFrame:
-    """doc_id, n, a 128-bit digest of the set, and its short lists' elements, rarest first."""
+    """doc_id, n, a 128-bit digest of the set, its short lists' elements, rarest first, and its bitmap."""
     shared = docs.sparkSession.sparkContext.broadcast(hotness)
 
     def run(batches):
@@ -97,7 +99,7 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
 
         hot = shared.value
         for batch in batches:
-            n, s1, s2, prefix = [], [], [], []
+            n, s1, s2, prefix, bits_of = [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 s = shingles(text or "")
                 digest = np.frombuffer(xxhash.xxh3_128_digest(s.tobytes()), "<i8")
@@ -106,9 +108,12 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
                 s1.append(int(digest[0]))
                 s2.append(int(digest[1]))
                 prefix.append(s[order].tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary())], ["doc_id", "n", "s1", "s2", "prefix"])
+                bitmap = np.zeros(64 * BITMAP, np.uint8)
+                bitmap[(s & np.uint64(64 * BITMAP - 1)).astype(np.int64)] = 1
+                bits_of.append(np.packbits(bitmap).view("<i8"))
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits_of, pa.list_(pa.int64()))], ["doc_id", "n", "s1", "s2", "prefix", "bits"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, prefix binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, prefix binary, bits array<long>")
 
 
 def _postings(batches):
@@ -235,16 +240,21 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     pivots = live.repartition(n_parts, "key").sortWithinPartitions("key", "meta", "id").mapInArrow(_pivot_pairs(similar), "a long, b long")
     links = verify(docs, pivots, similar)
     met = components(links, "join-components")
-    # Lists whose sets are still apart: the pairs across components that sizes and places allow.
+    # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.
     placed = live.join(checked_broadcast(met), live["id"] == met["node"], "left").select("key", "meta", "id", F.coalesce("component", "id").alias("part"))
     apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("key")
+    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits").dropDuplicates(["id"])
     rest = materialize(placed.join(apart, "key", "left_semi"), "join-apart")
+    few = materialize(bitmaps.join(checked_broadcast(materialize(rest.select("id").distinct(), "join-apart-ids")), "id", "left_semi"), "join-bitmaps")
+    rest = rest.join(few, "id")
     size, place = lambda c: F.shiftright(c, 32), lambda c: F.col(c).bitwiseAND(F.lit(_PLACE))
     p, q = similar
-    x, y = rest.select("key", F.col("id").alias("a"), F.col("meta").alias("ma"), F.col("part").alias("pa")), rest.select("key", F.col("id").alias("b"), F.col("meta").alias("mb"), F.col("part").alias("pb"))
+    x, y = rest.select("key", F.col("id").alias("a"), F.col("meta").alias("ma"), F.col("part").alias("pa"), F.col("bits").alias("ba")), rest.select("key", F.col("id").alias("b"), F.col("meta").alias("mb"), F.col("part").alias("pb"), F.col("bits").alias("bb"))
+    lacks = lambda a, b: sum((F.bit_count(F.col(a)[k].bitwiseAND(F.bitwise_not(F.col(b)[k]))) for k in range(BITMAP)), F.lit(0))
     across = x.join(y, "key").where(
         (F.col("pa") < F.col("pb"))
         & ((p + q) * F.least(size("ma") - place("ma"), size("mb") - place("mb")) >= p * (size("ma") + size("mb")))
+        & ((p + q) * F.least(size("ma") - lacks("ba", "bb"), size("mb") - lacks("bb", "ba")) >= p * (size("ma") + size("mb")))
     )
     more = verify(docs, across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), similar)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")
