@@ -1,8 +1,8 @@
-"""Token ids of whole texts by the word-end BPE tokenizer, through a bounded cache of words.
+"""Token ids of whole texts by the word-end BPE tokenizer, through a bounded cache of its token groups.
 
-The tokenizer drops white space before it splits and no rule of its normaliser joins characters across a
-space, so a text's ids are its ASCII-space-separated words' ids one after another; tests compare with the
-library on whole texts."""
+The tokenizer lower-cases, drops white space and splits texts into letters, single digits and runs of marks; merges
+stay inside a group. Texts of plain Latin letters are split the same way here and each group's ids are kept; any
+other text goes to the library as it is. Tests compare with the library on whole texts."""
 
 from __future__ import annotations
 
@@ -12,14 +12,14 @@ from functools import lru_cache
 
 import numpy as np
 
-#: Entries in each generation of a worker's cache of words.
-CACHE_WORDS = 400_000
-#: Longest word, in bytes, that stays known.
-LONGEST = 64
-#: Characters of texts whose words are looked up together.
-GROUP_CHARS = 3_000_000
-#: A line of letters, then one run of marks without an apostrophe: one token group for each of the two.
-_PLAIN = re.compile("^(?:([a-zß-öø-ÿ]+)([.,;:!?*#%&$|+=-]*)|.*)$", re.M)
+#: Entries in each generation of a worker's cache, and the longest group, in characters, that stays known.
+CACHE_GROUPS, LONGEST = 400_000, 64
+#: Characters of texts whose groups are looked up together.
+TOGETHER = 3_000_000
+#: Anything for which case, composition or character class might be judged differently elsewhere.
+_UNUSUAL = re.compile("[^\x00-\x1b\x20-\x7eÀ-ÖØ-öø-ÿ]|<\\|")
+# Fixed value: the tokenizer's own split, for texts without unusual characters.
+_GROUPS = re.compile("'(?:s|t|re|ve|m|ll|d)|[a-zß-öø-ÿ]+|[0-9]|[^\\sa-zß-öø-ÿ0-9]+")
 
 
 @lru_cache(maxsize=4)
@@ -31,69 +31,56 @@ def _tokenizer(path: str):
 
 
 class WordTokens:
-    """Encoder of many texts: ``ids(text)`` gives little-endian unsigned 32-bit ids as bytes.
+    """Encoder of many texts: ``ids(texts)`` gives little-endian unsigned 32-bit ids as bytes.
 
-    Two generations of known words: a young one that turns old when it is full, and words used again come back."""
+    Two generations of known groups: a young one that turns old when it is full, and groups used again come back."""
 
     def __init__(self, path: str):
         self.tokenizer = _tokenizer(path)
-        self.young: dict[bytes, bytes] = {}
-        self.old: dict[bytes, bytes] = {}
-        size = max(self.tokenizer.get_vocab().values()) + 1
-        self.packed = [i.to_bytes(4, "little") for i in range(size)]
+        self.merges = self.tokenizer.model
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+        self.packed = [i.to_bytes(4, "little") for i in range(max(self.tokenizer.get_vocab().values()) + 1)]
         # Printable bytes of Latin-1 stand for themselves, the others for the characters from 256 on.
         plain = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
         others = iter(range(256, 512))
         self.stand_in = [chr(b) if b in plain else chr(next(others)) for b in range(256)]
 
-    def _alone(self, word: bytes) -> bytes:
-        return np.array(self.tokenizer.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
+    def _group(self, group: str) -> bytes:
+        """A group goes straight to the merges, as the characters that stand for its bytes."""
+        known = group.isascii() and group.isprintable()
+        return b"".join([self.packed[t.id] for t in self.merges.tokenize(group if known else "".join([self.stand_in[b] for b in group.encode()]))])
 
-    def _stem(self, stem: str) -> bytes:
-        """A word of small letters goes straight to the merges, as the characters that stand for its bytes."""
-        parts = self.tokenizer.model.tokenize(stem if stem.isascii() else "".join([self.stand_in[b] for b in stem.encode()]))
-        return b"".join([self.packed[t.id] for t in parts])
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(self, words: set[bytes]) -> list[bytes]:
-        """Learn all words not known yet; returns those too long to stay known."""
-        if len(self.young) > CACHE_WORDS:
+    def learn(self, groups: set[str]) -> list[str]:
+        """Learn all groups not known yet; returns those too long to stay known."""
+        if len(self.young) > CACHE_GROUPS:
             self.old, self.young = self.young, {}
         young, old = self.young, self.old
-        missing = words.difference(young)
+        missing = groups.difference(young)
         again = missing.intersection(old)
         young.update(zip(again, map(old.__getitem__, again), strict=True))
-        new = list(missing - again)
-        stems: dict[str, bytes] = {}
-        groups: dict[str, bytes] = {"": b""}
-        for w, (stem, marks) in zip(new, _PLAIN.findall(b"\n".join(new).decode().lower()), strict=False):
-            if not stem:
-                young[w] = self._alone(w)
-                continue
-            ids = stems.get(stem)
-            if ids is None:
-                ids = stems[stem] = self._stem(stem)
-            if marks:
-                if marks not in groups:
-                    groups[marks] = self._alone(marks.encode())
-                ids += groups[marks]
-            young[w] = ids
-        return [w for w in new if len(w) > LONGEST]
+        new = missing - again
+        young.update(zip(new, map(self._group, new), strict=True))
+        return [g for g in new if len(g) > LONGEST]
 
     def ids(self, texts: list[str]) -> list[bytes]:
-        """Some megabytes at a time, so that the words of a batch are never all split at once."""
+        """Some megabytes at a time, so that the groups of a batch are never all split at once."""
         out: list[bytes] = []
-        group: list[list[bytes]] = []
+        waiting: list[list[str] | str] = []
         size = 0
         for k, text in enumerate(texts, 1):
-            group.append(text.encode().split())
+            waiting.append(text if _UNUSUAL.search(text) else _GROUPS.findall(text.lower()))
             size += len(text)
-            if size > GROUP_CHARS or k == len(texts):
-                long = self.learn(set().union(*group))
+            if size > TOGETHER or k == len(texts):
+                long = self.learn(set().union(*[w for w in waiting if isinstance(w, list)]))
                 get = self.young.__getitem__
-                out += [b"".join(map(get, ws)) for ws in group]
-                for w in long:
-                    del self.young[w]
-                group, size = [], 0
+                out += [b"".join(map(get, w)) if isinstance(w, list) else self._whole(w) for w in waiting]
+                for g in long:
+                    del self.young[g]
+                waiting, size = [], 0
         return out
 
 
