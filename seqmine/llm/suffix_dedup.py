@@ -22,9 +22,7 @@ from seqmine.llm.common import checked_broadcast, materialize, table
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
 #: Bytes scanned together; strings a block of the transform holds, in bytes; strings of one anchor that go into blocks.
-CHUNK, BLOCK, GROUP = 1 << 20, 1 << 20, 2_000
-#: Strings up to which their places are broadcast to fetch the text; beyond, compressed texts are shuffled.
-FETCH_ROWS = 400_000
+CHUNK, BLOCK, GROUP = 1 << 19, 1 << 19, 1_000
 _POWERS = [np.uint64(1)]
 for _ in range(GRAM):
     _POWERS.append(np.uint64(int(_POWERS[-1]) * 0x9E3779B97F4A7C15 % (1 << 64)))
@@ -140,7 +138,7 @@ def _sorted_records(batches):
     an anchor with several kinds. Two records are held, whatever the size of a group."""
 
     def rows():
-        for batch in batches:
+        for batch in _slices(batches, 1_000):
             yield from zip(*(c.to_pylist() for c in batch.columns), strict=True)
 
     out: list[tuple] = []
@@ -201,10 +199,13 @@ def _live(batches):
 
 def _fetch(batches):
     """The strings of the places asked for: (anchor, row, doc, begin, text bytes) from (row, doc, text, places)."""
-    for batch in batches:
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    for batch in _slices(batches):
         out: list[tuple] = []
         for row, doc, text, places in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            data = (text or "").encode("utf-8", "replace") if not isinstance(text, bytes) else _unpack(text)
+            data = unpack(text)
             out += [(p["anchor"], row, doc, p["begin"], data[p["begin"] : p["begin"] + p["width"] + LENGTH]) for p in places]
             if len(out) >= 5_000:
                 yield _strings(out)
@@ -212,10 +213,11 @@ def _fetch(batches):
         yield _strings(out)
 
 
-def _unpack(packed: bytes) -> bytes:
-    import zstandard
-
-    return zstandard.ZstdDecompressor().decompress(packed)
+def _slices(batches, rows: int = 256):
+    """Batches in small parts, so that few rows at a time become Python objects."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
 
 
 def _strings(rows: list[tuple]) -> pa.RecordBatch:
@@ -246,7 +248,7 @@ def _blocks(batches):
             out += [(row, doc, begin + a, begin + b + LENGTH - 1) for a, b in zip(np.flatnonzero(edges == 1).tolist(), np.flatnonzero(edges == -1).tolist(), strict=True)]
         return _spans(out)
 
-    for batch in batches:
+    for batch in _slices(batches):
         for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if group and r[0] != group[0][0]:
                 block += group
@@ -272,11 +274,12 @@ def _window_hashes(batches):
     """Of strings of crowded anchors: a 128-bit hash of every window."""
     import xxhash
 
-    for batch in batches:
-        for anchor, row, doc, begin, string in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            digests = np.frombuffer(b"".join([xxhash.xxh3_128_digest(string[k : k + LENGTH]) for k in range(len(string) - LENGTH + 1)]), "<i8").reshape(-1, 2)
-            n = len(digests)
-            yield pa.RecordBatch.from_arrays([pa.array([v] * n, pa.int64()) for v in (row, doc)] + [pa.array(begin + np.arange(n)), pa.array(digests[:, 0].copy()), pa.array(digests[:, 1].copy())], ["row", "doc", "lo", "h1", "h2"])
+    for batch in _slices(batches):
+        _, rows, docs, begins, strings = (c.to_pylist() for c in batch.columns)
+        n = np.array([len(s) - LENGTH + 1 for s in strings])
+        digests = np.frombuffer(b"".join([xxhash.xxh3_128_digest(s[k : k + LENGTH]) for s in strings for k in range(len(s) - LENGTH + 1)]), "<i8").reshape(-1, 2)
+        lo = np.repeat(begins, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()) for a in (np.repeat(rows, n), np.repeat(docs, n), lo, digests[:, 0].copy(), digests[:, 1].copy())], ["row", "doc", "lo", "h1", "h2"])
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
@@ -289,10 +292,7 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     mixed = found.where("not whole").select("anchor", "row", "doc", F.col("starts")[0].alias("begin"), "width")
     places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "width")).alias("places")), "repeats-places")
     on = ["row", "doc"]
-    if mixed.count() <= FETCH_ROWS:
-        texts = docs.join(F.broadcast(places), on)
-    else:
-        texts = docs.mapInArrow(_compress, "row long, doc long, text binary").join(places, on)
+    texts = docs.mapInArrow(_compress, "row long, doc long, text binary").join(places, on)
     kind = "anchor long, row long, doc long, begin long, string binary"
     strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(_fetch, kind), "repeats-strings")
     crowded = materialize(strings.groupBy("anchor").count().where(F.col("count") > GROUP).select("anchor"), "repeats-crowded")
