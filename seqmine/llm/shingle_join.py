@@ -156,9 +156,9 @@ _PLACE = (1 << 32) - 1
 
 
 def _pivot_pairs(similar: tuple[int, int]):
-    """Of live lists sorted by (key, size): each set with a pivot of its list, where sizes and places allow a link.
-    A set too large for the pivot becomes the next pivot, so one set is held at a time."""
-    p, q = similar
+    """Of live lists sorted by (key, place): each set with the pivot of its list, where sizes and places allow a link.
+    The pivot is the set that has the fewest elements rarer than the list's: the plainest of a group of edited copies,
+    and so the one that most of them are linked with. One set is held at a time."""
 
     def run(batches):
         key = pivot = pivot_n = pivot_at = None
@@ -166,7 +166,7 @@ def _pivot_pairs(similar: tuple[int, int]):
             found = set()
             for k, meta, i in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 n, at = meta >> 32, meta & _PLACE
-                if k != key or n * p > pivot_n * q:
+                if k != key:
                     key, pivot, pivot_n, pivot_at = k, i, n, at
                 elif i != pivot and min(n - at, pivot_n - pivot_at) >= needed(n, pivot_n, similar):
                     found.add((pivot, i) if pivot < i else (i, pivot))
@@ -237,7 +237,8 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     lists = single.mapInArrow(_postings, "key long, meta long, id long")
     n_parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     live = materialize(lists.repartition(n_parts, "key").sortWithinPartitions("key").mapInArrow(_live_lists, "key long, meta long, id long"), "join-lists")
-    pivots = live.repartition(n_parts, "key").sortWithinPartitions("key", "meta", "id").mapInArrow(_pivot_pairs(similar), "a long, b long")
+    placed_first = live.repartition(n_parts, "key").sortWithinPartitions("key", F.col("meta").bitwiseAND(F.lit(_PLACE)), "meta", "id")
+    pivots = placed_first.select("key", "meta", "id").mapInArrow(_pivot_pairs(similar), "a long, b long")
     links = verify(docs, pivots, similar)
     met = components(links, "join-components")
     # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.
