@@ -23,6 +23,8 @@ from seqmine.llm.common import checked_broadcast, materialize, table
 LENGTH, GRAM = 200, 40
 #: Bytes scanned together; strings a block of the transform holds, in bytes; strings of one anchor that go into blocks.
 CHUNK, BLOCK, GROUP = 1 << 19, 1 << 19, 1_000
+#: Strings of crowded anchors that one task compares; beyond, tasks exchange the hashes of what they hold once.
+CROWD_STRINGS = 20_000
 _POWERS = [np.uint64(1)]
 for _ in range(GRAM):
     _POWERS.append(np.uint64(int(_POWERS[-1]) * 0x9E3779B97F4A7C15 % (1 << 64)))
@@ -270,16 +272,49 @@ def _spans(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["row", "doc", "lo", "hi"])
 
 
-def _window_hashes(batches):
-    """Of strings of crowded anchors: a 128-bit hash of every window."""
-    import xxhash
+CROWD = SPAN + ", h1 long, h2 long, known boolean"
 
-    for batch in _slices(batches):
-        _, rows, docs, begins, strings = (c.to_pylist() for c in batch.columns)
-        n = np.array([len(s) - LENGTH + 1 for s in strings])
-        digests = np.frombuffer(b"".join([xxhash.xxh3_128_digest(s[k : k + LENGTH]) for s in strings for k in range(len(s) - LENGTH + 1)]), "<i8").reshape(-1, 2)
-        lo = np.repeat(begins, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()) for a in (np.repeat(rows, n), np.repeat(docs, n), lo, digests[:, 0].copy(), digests[:, 1].copy())], ["row", "doc", "lo", "h1", "h2"])
+
+def _crowd(alone: bool):
+    """Of strings of crowded anchors: windows that repeat within the task as spans; and, unless the task is the only
+    one, a 128-bit hash of each other window and of one of each kind that repeats here (known)."""
+
+    def run(batches):
+        import xxhash
+
+        rows, docs, begins, n, parts = [], [], [], [], []
+        for batch in _slices(batches):
+            _, r, d, b, strings = (c.to_pylist() for c in batch.columns)
+            rows += r
+            docs += d
+            begins += b
+            n += [len(s) - LENGTH + 1 for s in strings]
+            parts.append(b"".join([xxhash.xxh3_128_digest(s[k : k + LENGTH]) for s in strings for k in range(len(s) - LENGTH + 1)]))
+        if not rows:
+            return
+        n = np.array(n)
+        kinds = np.frombuffer(b"".join(parts), np.dtype((np.void, 16)))
+        owner = np.repeat(np.arange(len(n)), n)
+        lo = np.repeat(begins, n) + np.arange(len(kinds)) - np.repeat(np.cumsum(n) - n, n)
+        _, first, inverse, count = np.unique(kinds, return_index=True, return_inverse=True, return_counts=True)
+        again = count[inverse] > 1
+        # Runs of repeated windows of a string are one span.
+        start = np.flatnonzero(again & ~(np.concatenate([[False], again[:-1]]) & np.concatenate([[False], owner[1:] == owner[:-1]])))
+        end = np.flatnonzero(again & ~(np.concatenate([again[1:], [False]]) & np.concatenate([owner[1:] == owner[:-1], [False]])))
+        rows, docs = np.array(rows), np.array(docs)
+        none = pa.nulls(len(start), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(rows[owner[start]]), pa.array(docs[owner[start]]), pa.array(lo[start]), pa.array(lo[end] + LENGTH), none, none, pa.array(np.ones(len(start), bool))], _CROWD_NAMES)
+        if alone:
+            return
+        halves = kinds.view("<i8").reshape(-1, 2)
+        for k in range(0, len(first), 20_000):
+            at = first[k : k + 20_000]
+            yield pa.RecordBatch.from_arrays([pa.array(v) for v in (rows[owner[at]], docs[owner[at]], lo[at], lo[at] + LENGTH, halves[at, 0].copy(), halves[at, 1].copy(), again[at])], _CROWD_NAMES)
+
+    return run
+
+
+_CROWD_NAMES = [f.split()[0] for f in CROWD.split(", ")]
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
@@ -298,9 +333,13 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     crowded = materialize(strings.groupBy("anchor").count().where(F.col("count") > GROUP).select("anchor"), "repeats-crowded")
     calm = strings.join(checked_broadcast(crowded), "anchor", "left_anti").select("anchor", "row", "doc", "begin", "string")
     near = calm.repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(_blocks, SPAN)
-    hashed = materialize(strings.join(checked_broadcast(crowded), "anchor", "left_semi").select("anchor", "row", "doc", "begin", "string").mapInArrow(_window_hashes, "row long, doc long, lo long, h1 long, h2 long"), "repeats-windows")
-    again = hashed.groupBy("h1", "h2").count().where(F.col("count") > 1).select("h1", "h2")
-    counted = hashed.join(again, ["h1", "h2"]).select("row", "doc", "lo", (F.col("lo") + LENGTH).alias("hi"))
+    packed = materialize(strings.join(checked_broadcast(crowded), "anchor", "left_semi").select("anchor", "row", "doc", "begin", "string"), "repeats-crowd")
+    tasks = 1 + packed.count() // CROWD_STRINGS
+    dealt = packed.coalesce(1) if tasks == 1 else packed.repartitionByRange(tasks, "anchor", "row", "begin")
+    hashed = materialize(dealt.mapInArrow(_crowd(tasks == 1), CROWD), "repeats-windows")
+    again = hashed.where("h1 is not null").groupBy("h1", "h2").count().where(F.col("count") > 1).select("h1", "h2")
+    across = hashed.where("not known").join(again, ["h1", "h2"])
+    counted = hashed.where("h1 is null").select("row", "doc", "lo", "hi").unionByName(across.select("row", "doc", "lo", "hi"))
     return whole.unionByName(near).unionByName(counted)
 
 
