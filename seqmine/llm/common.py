@@ -71,6 +71,13 @@ class Memo(dict):
             self[key] = value
 
 
+def slices(batches, rows: int = 256):
+    """Arrow batches in small parts, so that few rows at a time become Python objects."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def _star(edges: DataFrame, larger: bool) -> DataFrame:
     """One contraction step on edges (a > b). larger: every neighbour above a node moves to the node's least
     neighbour; else every neighbour below does. Minima are partial aggregates, joins can be split by AQE."""

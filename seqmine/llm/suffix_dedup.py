@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, materialize, table
+from seqmine.llm.common import checked_broadcast, materialize, slices, table
 
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
@@ -140,7 +140,7 @@ def _sorted_records(batches):
     an anchor with several kinds. Two records are held, whatever the size of a group."""
 
     def rows():
-        for batch in _slices(batches, 1_000):
+        for batch in slices(batches, 1_000):
             yield from zip(*(c.to_pylist() for c in batch.columns), strict=True)
 
     out: list[tuple] = []
@@ -204,7 +204,7 @@ def _fetch(batches):
     import zstandard
 
     unpack = zstandard.ZstdDecompressor().decompress
-    for batch in _slices(batches):
+    for batch in slices(batches):
         out: list[tuple] = []
         for row, doc, text, places in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             data = unpack(text)
@@ -215,13 +215,6 @@ def _fetch(batches):
         yield _strings(out)
 
 
-def _slices(batches, rows: int = 256):
-    """Batches in small parts, so that few rows at a time become Python objects."""
-    for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
-
-
 def _strings(rows: list[tuple]) -> pa.RecordBatch:
     cols = list(zip(*rows, strict=True)) or [[]] * 5
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["anchor", "row", "doc", "begin", "string"])
@@ -250,7 +243,7 @@ def _blocks(batches):
             out += [(row, doc, begin + a, begin + b + LENGTH - 1) for a, b in zip(np.flatnonzero(edges == 1).tolist(), np.flatnonzero(edges == -1).tolist(), strict=True)]
         return _spans(out)
 
-    for batch in _slices(batches):
+    for batch in slices(batches):
         for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if group and r[0] != group[0][0]:
                 block += group
@@ -283,7 +276,7 @@ def _crowd(alone: bool):
         import xxhash
 
         rows, docs, begins, n, parts = [], [], [], [], []
-        for batch in _slices(batches):
+        for batch in slices(batches):
             _, r, d, b, strings = (c.to_pylist() for c in batch.columns)
             rows += r
             docs += d
