@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, components, materialize, table
+from seqmine.llm.common import checked_broadcast, components, materialize, slices, table
 
 #: Words in a shingle, and the similarity that links two documents, as a fraction.
 WORDS, SIMILAR = 5, (75, 100)
@@ -69,7 +69,7 @@ def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
 
     def count(batches):
         total = np.zeros(1 << bits, np.int64)
-        for batch in batches:
+        for batch in slices(batches):
             for text in batch.column(0).to_pylist():
                 np.add.at(total, (shingles(text or "") >> np.uint64(64 - bits)).astype(np.int64), 1)
         parts = [total[k : k + size] for k in range(0, len(total), size)]
@@ -98,7 +98,7 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
         import xxhash
 
         hot = shared.value
-        for batch in batches:
+        for batch in slices(batches, 1_000):
             n, s1, s2, prefix, bits_of = [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 s = shingles(text or "")
@@ -111,14 +111,14 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
                 bitmap = np.zeros(64 * BITMAP, np.uint8)
                 bitmap[(s & np.uint64(64 * BITMAP - 1)).astype(np.int64)] = 1
                 bits_of.append(np.packbits(bitmap).view("<i8"))
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits_of, pa.list_(pa.int64()))], ["doc_id", "n", "s1", "s2", "prefix", "bits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary()), pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * BITMAP, pa.int32()), pa.array(np.concatenate(bits_of)))], ["doc_id", "n", "s1", "s2", "prefix", "bits"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, prefix binary, bits array<long>")
 
 
 def _postings(batches):
     """(key, meta, id) of every element of the short lists; meta holds the set's size and the element's position."""
-    for batch in batches:
+    for batch in slices(batches, 1_000):
         ids, sizes, raw = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2).to_pylist()
         lengths = np.array([len(r) // 8 for r in raw], np.int64)
         total = int(lengths.sum())
@@ -193,7 +193,7 @@ def _probe(similar: tuple[int, int]):
                 s = recent[i] = shingles(unpack(packed).decode())
             return s
 
-        for batch in batches:
+        for batch in slices(batches):
             ok = []
             for a, ta, b, tb in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 x, y = sorted((elements(a, ta), elements(b, tb)), key=len)
@@ -209,7 +209,7 @@ def _pack(batches):
     import zstandard
 
     pack = zstandard.ZstdCompressor(level=1).compress
-    for batch in batches:
+    for batch in slices(batches):
         yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array([pack((t or "").encode("utf-8", "replace")) for t in batch.column(1).to_pylist()], pa.binary())], ["id", "packed"])
 
 
