@@ -44,7 +44,7 @@ class Features:
     repeats the one before it is marked, so that repetition is a feature of its own."""
 
     def __init__(self):
-        self.codes = Memo(_code, 300_000)
+        self.codes = Memo(_code, 100_000)
 
     def buckets(self, text: str) -> np.ndarray:
         tokens = _TOKEN.findall(text)

@@ -35,7 +35,7 @@ _CONTENT = 1 << 32
 class SpotSigs:
     def __init__(self, anchors=ANCHORS, chain: int = CHAIN, step: int = STEP):
         self.anchors, self.chain, self.step = frozenset(anchors), chain, step
-        self.codes = Memo(self._code, 400_000)
+        self.codes = Memo(self._code, 200_000)
 
     def _code(self, raw: str) -> int:
         """-1: no letters or digits; anchors are below 2**32, content words from there."""

@@ -79,7 +79,7 @@ class Lexicon:
                 machine.add_word(e, (len(e), w))
             machine.make_automaton()
             self._machine = machine
-            self.weights = Memo(self._weight, 300_000)
+            self.weights = Memo(self._weight, 200_000)
             self.phrases = [tuple(p.split()) for p in self.exceptions]
         return self
 
