@@ -2,5 +2,359 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from seqmine.functions.containment import earliest_end, latest_start
+from seqmine.model import MinerConfig, render
+from seqmine.operators import apps, candidates, counting, extensions, maximal, miners
+from seqmine.operators.hops import FactorHop, FixedLengths, UnitHop
+from seqmine.operators.litemsets import mine_litemsets
+from seqmine.operators.sequences import build_positions, build_sequences, item_dictionary
+from seqmine.operators.transform import pack
+from seqmine.plans import oracles, relational
+from seqmine.plans.workloads import prepare, prepare_purchases
+from seqmine.sources.generator import PRESETS, Planted, generate
+from seqmine.sources.tables import customers, purchases, read
+from seqmine.stages import settle
+from seqmine.stats import describe_dataset
+from seqmine.streaming import queries as streams
+from seqmine.support import min_count
+
+#: workload -> (support of its queries, largest itemset looked for by the oracle, longest sequence likewise).
+SETTINGS = {"W1": ("0.90", 4, 4), "W2": ("0.50", 2, 3), "W5": ("0.95", 3, 8), "W6": ("0.80", 3, 5), "W7": ("0.10", 2, 9)}
+
+
+def _answer(miner, workload: str, minsup: str, **kw):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, workload, minsup)
+        return miner(p.encoded, p.litemsets, p.min_count, **kw).patterns(p.litemsets, p.n)
+
+    return query
+
+
+def _large_all(workload: str, minsup: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, workload, minsup)
+        found = maximal.with_elements(miners.mine_count_all(p.encoded, p.litemsets, p.min_count).large(), p.litemsets.hinted())
+        items = F.aggregate("elements", F.lit(0), lambda n, e: n + F.size(e))
+        return found.select(render(F.col("elements")).alias("pattern"), "k", items.alias("n_items"), F.col("support").alias("support_count"), F.round(F.col("support") / p.n, 6).alias("support"))
+
+    return query
+
+
+def _itemsets(workload: str, minsup: str, **kw):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        positions = build_positions(purchases(spark, sf_dir, workload))
+        need = min_count(minsup, customers(spark, sf_dir, workload).count())
+        return mine_litemsets(positions, need, **kw).select(F.array_join("items", " ").alias("itemset"), F.col("support").alias("support_count"))
+
+    return query
+
+
+def _sorted_baskets(workload: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        sequences = build_sequences(purchases(spark, sf_dir, workload))
+        return sequences.select("cid", F.posexplode("elems").alias("i", "e")).select("cid", (F.col("i") + 1).alias("pos"), F.array_join("e.items", " ").alias("itemset"))
+
+    return query
+
+
+def _sort_sql(workload: str) -> str:
+    return f"SELECT cid, row_number() OVER (PARTITION BY cid ORDER BY t) AS pos, string_agg(item, ' ' ORDER BY item) AS itemset FROM (SELECT DISTINCT cid, t, item FROM ({oracles.PURCHASES[workload]})) GROUP BY cid, t"
+
+
+def _named(df: DataFrame, litemsets, seq: str = "seq") -> DataFrame:
+    """Sequences of ids as pattern text."""
+    return maximal.with_elements(df.select(F.col(seq).alias("seq"), *[c for c in df.columns if c != seq]), litemsets.hinted()).withColumn("pattern", render(F.col("elements")))
+
+
+def _counted(strategy: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, "W7", "0.10")
+        mined = miners.mine_count_all(p.encoded, p.litemsets, p.min_count, MinerConfig(counting=strategy))
+        return _named(mined.large(), p.litemsets).select("pattern", "k", F.col("support").alias("support_count"))
+
+    return query
+
+
+_W7_COUNTS = oracles.prelude("W7", "0.10", 2, 9) + "\nSELECT pattern, CAST(k AS INT) AS k, support AS support_count FROM lrg JOIN pat USING (pid)"
+
+
+def _generated(kind: str):
+    """Candidates of length 4 on W7, from large sequences of length 3 (or 2 and 2)."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, "W7", "0.10")
+        levels = miners.mine_count_all(p.encoded, p.litemsets, p.min_count).levels
+        if kind == "joined":
+            out = candidates.join_same_prefix(levels[3].df.select("seq"), 4)
+        elif kind == "pruned":
+            out = candidates.prefix_join_candidates(levels[3].df.select("seq"), 4)
+        elif kind == "suffix":
+            out = candidates.suffix_join_candidates(levels[3].df.select("seq"), 3, 1, pruned=False)
+        else:
+            left, right = (counting.occurrences(p.encoded, levels[2].df, 2, d) for d in ("forward", "reverse"))
+            out = candidates.split_join_candidates(left, right).groupBy("seq").agg(F.count("*").alias("support_count"))
+            return _named(out, p.litemsets).select("pattern", "support_count")
+        return _named(out, p.litemsets).select("pattern")
+
+    return query
+
+
+def _generated_sql(kind: str) -> str:
+    head = oracles.prelude("W7", "0.10", 2, 4)
+    text = "(SELECT string_agg('(' || array_to_string(lit.items, ' ') || ')', '' ORDER BY u.i) FROM (SELECT unnest(c.seq) AS lid, generate_subscripts(c.seq, 1) AS i) u JOIN lit USING (lid))"
+    joined = "SELECT list_append(a.seq, b.seq[3]) AS seq FROM g3 a JOIN g3 b ON a.seq[1] = b.seq[1] AND a.seq[2] = b.seq[2]"
+    if kind in ("joined", "suffix"):
+        return head + f"\nSELECT {text} AS pattern FROM ({joined}) c"
+    if kind == "pruned":
+        checks = " AND ".join(f"list_concat(seq[1:{d - 1}], seq[{d + 1}:]) IN (SELECT seq FROM g3)" for d in range(1, 5))
+        return head + f"\nSELECT {text} AS pattern FROM (SELECT seq FROM ({joined}) WHERE {checks}) c"
+    ends = "fw AS (SELECT cid, seq, e FROM e2 JOIN g2 USING (seq)), rv AS (SELECT a.cid, [a.lid, b.lid] AS seq, max(a.t) AS s FROM ev a JOIN ev b ON a.cid = b.cid AND b.t > a.t GROUP BY a.cid, a.lid, b.lid)"
+    return head + f", {ends}\nSELECT {text} AS pattern, support_count FROM (SELECT list_concat(fw.seq, rv.seq) AS seq, count(DISTINCT fw.cid) AS support_count FROM fw JOIN rv ON fw.cid = rv.cid AND fw.e < rv.s JOIN g2 ON g2.seq = rv.seq GROUP BY 1) c"
+
+
+def _pairs(workload: str, minsup: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, workload, minsup, max_size=1)
+        return _named(counting.count_pairs(p.encoded, p.min_count), p.litemsets).select("pattern", F.col("support").alias("support_count"))
+
+    return query
+
+
+def _pairs_sql(workload: str, minsup: str) -> str:
+    return oracles.prelude(workload, minsup, 1, 2) + "\nSELECT pattern, support AS support_count FROM lrg JOIN pat USING (pid) WHERE k = 2"
+
+
+def _transform(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W1", "0.90")
+    named = p.encoded.join(p.litemsets.hinted(), "lid").select("cid", "pos", F.array_join("items", " ").alias("itemset"))
+    return named.groupBy("cid", "pos").agg(F.array_join(F.array_sort(F.collect_set("itemset")), "|").alias("itemsets"))
+
+
+_TRANSFORM_SQL = oracles.prelude("W1", "0.90", 4, 1) + ", b AS (SELECT cid, t, dense_rank() OVER (PARTITION BY cid ORDER BY t) AS pos FROM (SELECT DISTINCT cid, t FROM p))\nSELECT cid, pos, string_agg(x, '|' ORDER BY x) AS itemsets FROM (SELECT DISTINCT b.cid, b.pos, array_to_string(lit.items, ' ') AS x FROM ev JOIN lit USING (lid) JOIN b USING (cid, t)) GROUP BY cid, pos"
+
+
+def _dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W4", "0.01")
+    return customers(spark, sf_dir, "W4").join(p.encoded.select("cid").distinct(), "cid", "left_anti")
+
+
+def _end_start(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    pairs = settle(counting.count_pairs(p.encoded, p.min_count), "pairs")
+    both = pack(p.encoded).crossJoin(pairs.hinted().select("seq"))
+    ends = both.select("cid", "seq", earliest_end(F.col("elems"), F.col("seq")).alias("pos_end"), latest_start(F.col("elems"), F.col("seq")).alias("pos_start")).where("pos_end is not null")
+    return ends.join(_named(pairs.df.select("seq"), p.litemsets).select("seq", "pattern"), "seq").select("cid", "pattern", "pos_end", "pos_start")
+
+
+_END_START_SQL = (
+    oracles.prelude("W7", "0.10", 2, 2)
+    + ", o AS (SELECT cid, t, dense_rank() OVER (PARTITION BY cid ORDER BY t) AS pos FROM (SELECT DISTINCT cid, t FROM ev)), w AS (SELECT ev.cid, ev.lid, o.pos FROM ev JOIN o USING (cid, t))"
+    + ", x AS (SELECT a.cid, [a.lid, b.lid] AS seq, min(b.pos) AS pos_end, max(a.pos) AS pos_start FROM w a JOIN w b ON a.cid = b.cid AND b.pos > a.pos GROUP BY 1, 2)"
+    + "\nSELECT cid, pattern, pos_end, pos_start FROM x JOIN lrg USING (seq) JOIN pat USING (pid)"
+)
+
+
+def _prefix_ratio(miner):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        p = prepare(spark, sf_dir, "W7", "0.10")
+        mined = miner(p.encoded, p.litemsets, p.min_count)
+        answer = settle(maximal.keep_maximal_atomic(mined.levels), "answer").df.select("seq")
+        known = mined.large().select("seq", "support")
+        if not mined.complete:
+            known = settle(apps.count_missing_prefixes(answer, known, p.encoded, pack(p.encoded)), "prefixes").df
+        named = _named(apps.prefix_ratio(answer, known), p.litemsets)
+        return named.select("pattern", "k", "head_support", "more_support", F.round("ratio", 6).alias("ratio"))
+
+    return query
+
+
+def _supporters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    answer = miners.mine_count_all(p.encoded, p.litemsets, p.min_count)
+    found = settle(maximal.keep_maximal(answer.large(), p.litemsets, True).select("pattern", "elements"), "answer")
+    return apps.supporters(found, build_sequences(purchases(spark, sf_dir, "W7")))
+
+
+_SUPPORTERS_SQL = (
+    oracles.prelude("W7", "0.10", 2, 9)
+    + ", cut AS (SELECT list_concat(seq[1:i - 1], seq[i + 1:]) AS seq FROM (SELECT seq, generate_subscripts(seq, 1) AS i FROM lrg)), ends AS ("
+    + " UNION ALL ".join(f"SELECT cid, seq FROM e{k}" for k in range(1, 10))
+    + ")\nSELECT cid, pattern FROM ends JOIN lrg USING (seq) JOIN pat USING (pid) WHERE seq NOT IN (SELECT seq FROM cut)"
+)
+_GIVEN = (("(user)(assistant)", [["user"], ["assistant"]]), ("(system)(user)(user)", [["system"], ["user"], ["user"]]), ("(nobody)", [["nobody"]]))
+
+
+def _support_of_given(spark: SparkSession, sf_dir: str) -> DataFrame:
+    wanted = settle(spark.createDataFrame([*_GIVEN], "pattern string, elements array<array<string>>"), "given")
+    return apps.support_of(wanted, build_sequences(purchases(spark, sf_dir, "W7")))
+
+
+_GIVEN_SQL = """WITH c AS (SELECT DISTINCT conv_id AS cid, turn AS t, role AS item FROM conversations)
+SELECT '(user)(assistant)' AS pattern, count(DISTINCT a.cid) AS support_count FROM c a JOIN c b ON a.cid = b.cid AND a.t < b.t WHERE a.item = 'user' AND b.item = 'assistant'
+UNION ALL SELECT '(system)(user)(user)', count(DISTINCT a.cid) FROM c a JOIN c b ON a.cid = b.cid AND a.t < b.t JOIN c d ON d.cid = b.cid AND b.t < d.t WHERE a.item = 'system' AND b.item = 'user' AND d.item = 'user'
+UNION ALL SELECT '(nobody)', count(DISTINCT cid) FROM c WHERE item = 'nobody'"""
+
+
+def _taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sequences over types and, above them, one category for all parts of a size class."""
+    edges = read(spark, sf_dir, "part").select(F.col("p_brand").alias("child"), F.substring("p_brand", 1, 7).alias("parent")).distinct()
+    bought = extensions.with_ancestors(purchases(spark, sf_dir, "W2"), edges)
+    n = customers(spark, sf_dir, "W2").count()
+    p = prepare_purchases(bought, n, "0.95", max_size=1)
+    return miners.mine_count_all(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, n)
+
+
+def _item_constrained(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    found = maximal.keep_maximal(miners.mine_count_all(p.encoded, p.litemsets, p.min_count).large(), p.litemsets, True)
+    return extensions.require_items(found, ["system"]).select("pattern", "k", "support_count")
+
+
+def _gap_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Neighbouring elements at most two turns apart."""
+    p = prepare(spark, sf_dir, "W7", "0.25")
+    encoded_t = p.encoded.join(p.positions.select("cid", "pos", "t").distinct(), ["cid", "pos"])
+    mined = extensions.mine_with_gaps(encoded_t, p.litemsets, p.min_count, min_gap=1, max_gap=2)
+    return _named(mined.large(), p.litemsets).select("pattern", "k", F.col("support").alias("support_count"))
+
+
+def _gap_sql() -> str:
+    head = oracles.prelude("W7", "0.25", 2, 1)
+    parts = ["o1 AS (SELECT cid, [lid] AS seq, t FROM ev)", "h1 AS (SELECT seq, count(DISTINCT cid) AS support FROM o1 GROUP BY seq)"]
+    for k in range(2, 9):
+        parts += [
+            f"o{k} AS MATERIALIZED (SELECT DISTINCT a.cid, list_append(a.seq, ev.lid) AS seq, ev.t FROM o{k - 1} a JOIN h{k - 1} USING (seq) JOIN ev ON ev.cid = a.cid AND ev.t - a.t BETWEEN 1 AND 2)",
+            f"h{k} AS MATERIALIZED (SELECT seq, count(DISTINCT cid) AS support FROM o{k} GROUP BY seq HAVING count(DISTINCT cid) >= (SELECT need FROM n))",
+        ]
+    rows = " UNION ALL ".join(f"SELECT {k} AS k, seq, support FROM h{k}" for k in range(1, 9))
+    return head + ", " + ",\n".join(parts) + f", z AS (SELECT k, seq, support, row_number() OVER () AS id FROM ({rows})), y AS (SELECT id, string_agg('(' || array_to_string(items, ' ') || ')', '' ORDER BY i) AS pattern FROM (SELECT id, unnest(seq) AS lid, generate_subscripts(seq, 1) AS i FROM z) JOIN lit USING (lid) GROUP BY id)\nSELECT pattern, CAST(k AS INT) AS k, support AS support_count FROM z JOIN y USING (id)"
+
+
+def _dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return item_dictionary(purchases(spark, sf_dir, "W1"))
+
+
+def _describe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return describe_dataset(build_positions(purchases(spark, sf_dir, "W4")))
+
+
+def _stats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates and large sequences of every pass of the three miners on W7."""
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    out = None
+    for mine in (miners.mine_count_all, miners.mine_length_skip, miners.mine_stride_join):
+        rows = mine(p.encoded, p.litemsets, p.min_count).stats.frame(spark).drop("seconds")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def _agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows on which the three miners' answers differ on W6: none."""
+    from seqmine.stats import differences
+
+    p = prepare(spark, sf_dir, "W6", "0.50")
+    first, *others = [m(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, p.n) for m in (miners.mine_count_all, miners.mine_length_skip, miners.mine_stride_join)]
+    return differences(first, others[0]).unionByName(differences(first, others[1]))
+
+
+def _generator(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Achieved customers, transactions and means of each preset, scaled down."""
+    out = None
+    for name, preset in PRESETS.items():
+        p = Planted(**{**preset.__dict__, "D": 500, "NS": 200, "NI": 500, "N": 1000})
+        row = describe_dataset(build_positions(generate(spark, p, 4))).select(F.lit(name).alias("dataset"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+QUERIES: dict = {
+    "sort_phase_orders": _sorted_baskets("W1"),
+    "sort_phase_events": _sorted_baskets("W6"),
+    "item_dictionary_type": _dictionary,
+    "describe_dataset": _describe,
+    "litemsets_customer_type": _itemsets("W1", "0.85"),
+    "litemsets_transaction_type": _itemsets("W1", "0.85", unit="transaction"),
+    "litemsets_fpgrowth_type": _itemsets("W1", "0.85", method="fpgrowth"),
+    "transform_type": _transform,
+    "transform_dropped_customers": _dropped,
+    "pairs_first_last_brand": _pairs("W2", "0.45"),
+    "pairs_partkey": _pairs("W4", "0.003"),
+    **{f"count_{s}_w7": _counted(s) for s in ("join", "trie", "nested", "partitioned")},
+    "candidates_prefix_join": _generated("joined"),
+    "candidates_pruned": _generated("pruned"),
+    "candidates_suffix_join": _generated("suffix"),
+    "candidates_split_join": _generated("split"),
+    **{f"large_all_{w.lower()}": _large_all(w, SETTINGS[w][0]) for w in SETTINGS},
+    **{f"count_all_{w.lower()}": _answer(miners.mine_count_all, w, SETTINGS[w][0]) for w in SETTINGS},
+    **{f"length_skip_{w.lower()}": _answer(miners.mine_length_skip, w, SETTINGS[w][0]) for w in ("W1", "W2", "W6", "W7")},
+    **{f"stride_join_{w.lower()}": _answer(miners.mine_stride_join, w, SETTINGS[w][0]) for w in ("W1", "W2", "W6", "W7")},
+    "length_skip_unit_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=UnitHop()),
+    "length_skip_double_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2)),
+    "length_skip_hundred_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(100), cfg=MinerConfig(max_resident_candidates=200)),
+    "length_skip_fixed_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FixedLengths((1, 2, 4, 6))),
+    "length_skip_budget_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2), cfg=MinerConfig(max_resident_candidates=10)),
+    "length_skip_interleaved_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2), cfg=MinerConfig(interleave=True)),
+    **{f"stride_join_step{s}_w7": _answer(miners.mine_stride_join, "W7", "0.10", step=s) for s in (1, 2, 3)},
+    **{f"stride_join_{r}_w7": _answer(miners.mine_stride_join, "W7", "0.10", cfg=MinerConfig(route=r)) for r in ("suffix", "auto")},
+    "count_all_reuse_w7": _answer(miners.mine_count_all, "W7", "0.10", cfg=MinerConfig(reuse_occurrences=True)),
+    "count_all_unpruned_w7": _answer(miners.mine_count_all, "W7", "0.10", cfg=MinerConfig(prune=False)),
+    "maximal_atomic_w7": lambda spark, sf_dir: _maximal_atomic(spark, sf_dir),
+    "prefix_ratio_w7": _prefix_ratio(miners.mine_count_all),
+    "prefix_ratio_recount_w7": _prefix_ratio(miners.mine_length_skip),
+    "supporters_w7": _supporters,
+    "support_of_given": _support_of_given,
+    "end_start_w7": _end_start,
+    "taxonomy_patterns": _taxonomy,
+    "gap_patterns": _gap_patterns,
+    "item_constrained": _item_constrained,
+    "generator_profile": _generator,
+    "mining_stats_w7": _stats,
+    "miners_agree_w6": _agreement,
+    **relational.queries(),
+    **streams.QUERIES,
+}
+
+
+def _maximal_atomic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    found = maximal.keep_maximal_atomic(miners.mine_count_all(p.encoded, p.litemsets, p.min_count).levels)
+    return _named(found, p.litemsets).select("pattern", "k", F.col("support").alias("support_count"))
+
+
+_W7 = oracles.maximal("W7", "0.10", 2, 9)
+_RATIO = oracles.prefix_ratios("W7", "0.10", 9)
+ORACLES: dict[str, str] = {
+    "sort_phase_orders": _sort_sql("W1"),
+    "sort_phase_events": _sort_sql("W6"),
+    "item_dictionary_type": f"SELECT item, CAST(row_number() OVER (ORDER BY support DESC, item) AS INT) AS iid, support FROM (SELECT item, count(DISTINCT cid) AS support FROM ({oracles.PURCHASES['W1']}) GROUP BY item)",
+    "describe_dataset": f"WITH b AS (SELECT cid, t, count(DISTINCT item) AS items FROM ({oracles.PURCHASES['W4']}) GROUP BY cid, t) SELECT count(DISTINCT cid) AS customers, count(*) AS transactions, CAST(sum(items) AS BIGINT) AS item_rows, round(count(*) / count(DISTINCT cid), 6) AS mean_transactions, round(sum(items) / count(*), 6) AS mean_items FROM b",
+    "litemsets_customer_type": oracles.litemsets("W1", "0.85", 5),
+    "litemsets_transaction_type": oracles.litemsets("W1", "0.85", 5, "transaction"),
+    "litemsets_fpgrowth_type": oracles.litemsets("W1", "0.85", 5),
+    "transform_type": _TRANSFORM_SQL,
+    "transform_dropped_customers": oracles.prelude("W4", "0.01", 2, 1) + f"\nSELECT o_custkey AS cid FROM ({oracles.POPULATION['W4']}) WHERE o_custkey NOT IN (SELECT cid FROM ev)",
+    "pairs_first_last_brand": _pairs_sql("W2", "0.45"),
+    "pairs_partkey": _pairs_sql("W4", "0.003"),
+    **{f"count_{s}_w7": _W7_COUNTS for s in ("join", "trie", "nested", "partitioned")},
+    "candidates_prefix_join": _generated_sql("joined"),
+    "candidates_pruned": _generated_sql("pruned"),
+    "candidates_suffix_join": _generated_sql("suffix"),
+    "candidates_split_join": _generated_sql("split"),
+    **{f"large_all_{w.lower()}": oracles.large(w, *SETTINGS[w]) for w in SETTINGS},
+    **{f"{m}_{w.lower()}": oracles.maximal(w, *SETTINGS[w]) for m in ("count_all", "length_skip", "stride_join") for w in SETTINGS if f"{m}_{w.lower()}" in QUERIES},
+    **{n: _W7 for n in QUERIES if n.endswith("_w7") and n.startswith(("length_skip_", "stride_join_", "count_all_"))},
+    "maximal_atomic_w7": oracles.maximal_atomic("W7", "0.10", 9),
+    "prefix_ratio_w7": _RATIO,
+    "prefix_ratio_recount_w7": _RATIO,
+    "supporters_w7": _SUPPORTERS_SQL,
+    "support_of_given": _GIVEN_SQL,
+    "end_start_w7": _END_START_SQL,
+    "gap_patterns": _gap_sql(),
+    "item_constrained": f"SELECT pattern, k, support_count FROM ({_W7}) WHERE contains(pattern, 'system')",
+    "miners_agree_w6": "SELECT '' AS pattern, CAST(0 AS INT) AS k, CAST(0 AS INT) AS n_items, CAST(0 AS BIGINT) AS support_count, CAST(0 AS DOUBLE) AS support, '' AS only_in WHERE false",
+    **relational.oracles(),
+    **streams.ORACLES,
+}
