@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -71,6 +72,22 @@ class Memo(dict):
             self[key] = value
 
 
+def tidy(run: Callable) -> Callable:
+    """A batch function that gives memory back when its task ends: idle Python workers stay beside the JVM."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        import ctypes
+
+        import pyarrow
+
+        pyarrow.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # not glibc
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return wrapped
+
+
 def slices(batches, rows: int = 256):
     """Arrow batches in small parts, so that few rows at a time become Python objects."""
     for batch in batches:

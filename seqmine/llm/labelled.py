@@ -5,6 +5,7 @@ from __future__ import annotations
 import zlib
 
 import pyarrow as pa
+from seqmine.llm.common import tidy
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -36,6 +37,6 @@ def _least_window(batches):
 def one_per_copy(sample: DataFrame) -> DataFrame:
     """Of rows of a bounded sample whose least hashed three-word window is the same (copies and most near copies), the
     one with the smallest id: repeated text is no independent evidence."""
-    keyed = sample.select("doc_id", "text", "y").mapInArrow(_least_window, "doc_id long, text string, y int, key long")
+    keyed = sample.select("doc_id", "text", "y").mapInArrow(tidy(_least_window), "doc_id long, text string, y int, key long")
     rank = F.row_number().over(Window.partitionBy("key").orderBy("doc_id"))
     return keyed.withColumn("rank", rank).where("rank = 1").drop("rank", "key")

@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from seqmine.llm.common import table
+from seqmine.llm.common import table, tidy
 
 UNKNOWN = "unknown"
 # Short notices of licence families, as their texts print them.
@@ -191,7 +191,7 @@ def scan_documents(docs: DataFrame, model: LicenceModel) -> DataFrame:
                     col.append(v)
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(rows[0], pa.string()), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.int64()), pa.array(rows[3], pa.float64())], ["doc_id", "families", "n_notices", "n_confirmed", "probability"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCANNED)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), SCANNED)
 
 
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from seqmine.llm.common import materialize, table
+from seqmine.llm.common import materialize, table, tidy
 
 CAPACITY = 2048
 #: Pieces that share one ranking task at most, about.
@@ -41,7 +41,7 @@ def cut_pieces(docs: DataFrame, capacity: int, tokenizer_path: str) -> DataFrame
                         col.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, PIECES)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), PIECES)
 
 
 class _Lengths:

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from seqmine.llm.common import checked_broadcast, materialize, table
+from seqmine.llm.common import checked_broadcast, materialize, table, tidy
 
 KEYED = "row long, page long, host string, path string, keys array<long>"
 OUT = "page_id long, url string, text string, n_chars long, n_lines long, n_shared long"
@@ -142,11 +142,11 @@ def shared_lines(keyed: DataFrame) -> DataFrame:
     spark = keyed.sparkSession
     n = max(1, spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
     order = keyed.repartitionByRange(n, "host", "path", "row").sortWithinPartitions("host", "path", "row")
-    near = materialize(order.mapInArrow(_mates, "row long, page long, host string, path string, keys array<long>, mate array<long>, edge boolean"), "pages-mates")
+    near = materialize(order.mapInArrow(tidy(_mates), "row long, page long, host string, path string, keys array<long>, mate array<long>, edge boolean"), "pages-mates")
     w = Window.partitionBy("host").orderBy("path", "row")
     late = near.where("mate is null or edge").withColumn("other", F.coalesce(F.lag("keys").over(w), F.lead("keys").over(w))).where("mate is null")
     pairs = near.where("mate is not null").select("row", "page", "keys", "mate").unionByName(late.select("row", "page", "keys", F.col("other").alias("mate")))
-    return pairs.mapInArrow(_shared, "row long, page long, shared array<int>").where(F.size("shared") > 0)
+    return pairs.mapInArrow(tidy(_shared), "row long, page long, shared array<int>").where(F.size("shared") > 0)
 
 
 def _texts(batches):
@@ -170,10 +170,10 @@ def extract_main_text(pages: DataFrame) -> DataFrame:
     Null html counts as empty (empty text); a null or malformed url belongs to the host of its first part, a page
     without a neighbour shares nothing. Rows that repeat are one page to their neighbours and are all returned."""
     rows = pages.select(F.xxhash64("page_id", "url", "html").alias("row"), F.coalesce(F.col("page_id").cast("long"), F.lit(-1)).alias("page"), "page_id", "url", "html")
-    keyed = rows.select("row", "page", "url", "html").mapInArrow(_keys, KEYED).dropDuplicates(["row", "page"])
+    keyed = rows.select("row", "page", "url", "html").mapInArrow(tidy(_keys), KEYED).dropDuplicates(["row", "page"])
     shared = materialize(shared_lines(keyed), "pages-shared")
     joined = rows.join(checked_broadcast(shared), ["row", "page"], "left")
-    return joined.select("page_id", "url", "html", "shared").mapInArrow(_texts, OUT)
+    return joined.select("page_id", "url", "html", "shared").mapInArrow(tidy(_texts), OUT)
 
 
 def op5_page_differencing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from seqmine.llm.common import Memo, table
+from seqmine.llm.common import Memo, table, tidy
 
 SPACE = "▁"
 #: Entries in each generation of a worker's caches of words and of token pairs.
@@ -186,7 +186,7 @@ def encode_documents(docs: DataFrame, model_path: str) -> DataFrame:
             n, ids, text = zip(*made, strict=True) if made else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(text, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, ENCODED)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), ENCODED)
 
 
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

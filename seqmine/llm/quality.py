@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import Memo, checked_broadcast, materialize, table
+from seqmine.llm.common import Memo, checked_broadcast, materialize, slices, table, tidy
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample
 
 #: Buckets of the hashed n-grams; n-grams a weight counts for and that a text's mean is drawn towards zero by.
@@ -62,14 +62,14 @@ def bucket_counts(docs: DataFrame) -> np.ndarray:
 
     def run(batches):
         made, total = Features(), np.zeros(BUCKETS, np.int64)
-        for batch in batches:
+        for batch in slices(batches, 1_000):
             for text in batch.column(0).to_pylist():
                 total += np.bincount(made.buckets(text or ""), minlength=BUCKETS)
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at], pa.int64())], ["bucket", "n"])
 
     out = np.zeros(BUCKETS)
-    for r in docs.select("text").mapInArrow(run, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
+    for r in docs.select("text").mapInArrow(tidy(run), "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
         out[r["bucket"]] = r["n"]
     return out
 
@@ -88,7 +88,7 @@ class Importance:
 
         def run(batches):
             made = Features()
-            for batch in batches:
+            for batch in slices(batches, 1_000):
                 weights, sizes = [], []
                 for text in batch.column(0).to_pylist():
                     b = made.buckets(text or "")
@@ -96,7 +96,7 @@ class Importance:
                     sizes.append(len(b))
                 yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(weights, pa.float64()), pa.array(sizes, pa.int64())], ["doc_id", *more, "log_weight", "n_grams"])
 
-        return docs.select("text", "doc_id", *more).mapInArrow(run, ", ".join([f"doc_id {kinds['doc_id']}", *(f"{c} {kinds[c]}" for c in more), "log_weight double", "n_grams long"]))
+        return docs.select("text", "doc_id", *more).mapInArrow(tidy(run), ", ".join([f"doc_id {kinds['doc_id']}", *(f"{c} {kinds[c]}" for c in more), "log_weight double", "n_grams long"]))
 
 
 def _log_model(counts: np.ndarray) -> np.ndarray:

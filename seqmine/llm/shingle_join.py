@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, components, materialize, slices, table
+from seqmine.llm.common import checked_broadcast, components, materialize, slices, table, tidy
 
 #: Words in a shingle, and the similarity that links two documents, as a fraction.
 WORDS, SIMILAR = 5, (75, 100)
@@ -84,8 +84,8 @@ def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([v.tobytes() for v in sums.values()], pa.binary())], ["slice", "counts"])
 
     total = np.zeros(1 << bits, np.int64)
-    sliced = docs.select("text").mapInArrow(count, "slice int, counts binary")
-    for r in sliced.repartition((1 << bits) // size, "slice").mapInArrow(add, "slice int, counts binary").collect():  # 2**bits counters in all
+    sliced = docs.select("text").mapInArrow(tidy(count), "slice int, counts binary")
+    for r in sliced.repartition((1 << bits) // size, "slice").mapInArrow(tidy(add), "slice int, counts binary").collect():  # 2**bits counters in all
         total[r["slice"] * size :][:size] += np.frombuffer(r["counts"], np.int64)
     return np.clip(8 * np.log2((total + 1) / (total.mean() + 1)), 0, 255).astype(np.uint8)
 
@@ -113,7 +113,7 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
                 bits_of.append(np.packbits(bitmap).view("<i8"))
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary()), pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * BITMAP, pa.int32()), pa.array(np.concatenate(bits_of)))], ["doc_id", "n", "s1", "s2", "prefix", "bits"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, prefix binary, bits array<long>")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, n long, s1 long, s2 long, prefix binary, bits array<long>")
 
 
 def _postings(batches):
@@ -217,10 +217,10 @@ def verify(docs: DataFrame, pairs: DataFrame, similar: tuple[int, int] = SIMILAR
     """The pairs (a, b) of ids whose sets are similar. Only texts named in a pair move, compressed."""
     pairs = materialize(pairs.distinct(), "join-candidates")
     named = materialize(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "join-named")
-    texts = materialize(docs.select("doc_id", "text").join(checked_broadcast(named), "doc_id", "left_semi").mapInArrow(_pack, "id long, packed binary").dropDuplicates(["id"]), "join-texts")
+    texts = materialize(docs.select("doc_id", "text").join(checked_broadcast(named), "doc_id", "left_semi").mapInArrow(tidy(_pack), "id long, packed binary").dropDuplicates(["id"]), "join-texts")
     first = pairs.join(texts.select(F.col("id").alias("a"), F.col("packed").alias("ta")), "a")
     both = first.join(texts.select(F.col("id").alias("b"), F.col("packed").alias("tb")), "b")
-    return materialize(both.select("a", "ta", "b", "tb").mapInArrow(_probe(similar), "a long, b long"), "join-links")
+    return materialize(both.select("a", "ta", "b", "tb").mapInArrow(tidy(_probe(similar)), "a long, b long"), "join-links")
 
 
 def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
@@ -234,11 +234,11 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     groups = materialize(sets.where("n > 0 and doc_id is not null").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows")).where("rows > 1").select("s1", "s2", "n", "rep"), "join-copies")
     with_rep = sets.where("n > 0 and doc_id is not null").join(checked_broadcast(groups), ["s1", "s2", "n"], "left")
     single = with_rep.where("rep is null or rep = doc_id").select("doc_id", "n", "prefix")
-    lists = single.mapInArrow(_postings, "key long, meta long, id long")
+    lists = single.mapInArrow(tidy(_postings), "key long, meta long, id long")
     n_parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    live = materialize(lists.repartition(n_parts, "key").sortWithinPartitions("key").mapInArrow(_live_lists, "key long, meta long, id long"), "join-lists")
+    live = materialize(lists.repartition(n_parts, "key").sortWithinPartitions("key").mapInArrow(tidy(_live_lists), "key long, meta long, id long"), "join-lists")
     placed_first = live.repartition(n_parts, "key").sortWithinPartitions("key", F.col("meta").bitwiseAND(F.lit(_PLACE)), "meta", "id")
-    pivots = placed_first.select("key", "meta", "id").mapInArrow(_pivot_pairs(similar), "a long, b long")
+    pivots = placed_first.select("key", "meta", "id").mapInArrow(tidy(_pivot_pairs(similar)), "a long, b long")
     links = verify(docs, pivots, similar)
     met = components(links, "join-components")
     # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.

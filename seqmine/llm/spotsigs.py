@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import Memo, table
+from seqmine.llm.common import Memo, table, tidy
 
 # Common words of four languages.
 ANCHORS = (
@@ -140,7 +140,7 @@ def fingerprint_with_next(docs: DataFrame, maker: SpotSigs | None = None) -> Dat
         for batch in batches:
             yield pa.RecordBatch.from_arrays([pa.array(np.searchsorted(bounds, batch.column(0).to_numpy(), "right"), pa.int32()), batch.column(0)], ["bucket", "key"])
 
-    tops = {r["bucket"]: r["top"] for r in keys.select("key").mapInArrow(place, "bucket int, key long").groupBy("bucket").agg(F.max("key").alias("top")).collect()}  # a row a range
+    tops = {r["bucket"]: r["top"] for r in keys.select("key").mapInArrow(tidy(place), "bucket int, key long").groupBy("bucket").agg(F.max("key").alias("top")).collect()}  # a row a range
     order = sorted(tops, reverse=True)
     goes_to: dict[int, int] = {tops[b]: order[k - 1] for k, b in enumerate(order)}  # the last range is followed by the first document
     spots = maker or SpotSigs()
@@ -188,8 +188,8 @@ def fingerprint_with_next(docs: DataFrame, maker: SpotSigs | None = None) -> Dat
         if out:
             yield _batch(out)
 
-    dealt = keys.mapInArrow(deal, "bucket int, edge int, key long, doc_id long, packed binary").repartition(n, "bucket")
-    return dealt.sortWithinPartitions("bucket", "edge", F.desc("key"), "packed").mapInArrow(compare, OUT)
+    dealt = keys.mapInArrow(tidy(deal), "bucket int, edge int, key long, doc_id long, packed binary").repartition(n, "bucket")
+    return dealt.sortWithinPartitions("bucket", "edge", F.desc("key"), "packed").mapInArrow(tidy(compare), OUT)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:

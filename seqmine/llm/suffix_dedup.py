@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, materialize, slices, table
+from seqmine.llm.common import checked_broadcast, materialize, slices, table, tidy
 
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
@@ -314,22 +314,22 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     """(row, doc, lo, hi): byte spans of ``docs`` (row, doc, text) covered by repeated strings; spans may overlap."""
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    records = docs.mapInArrow(_records, RECORD).repartition(n, "anchor").sortWithinPartitions("anchor", "span_hash")
-    found = materialize(records.mapInArrow(_live, RECORD).mapInArrow(_sorted_records, FOUND), "repeats-records")
+    records = docs.mapInArrow(tidy(_records), RECORD).repartition(n, "anchor").sortWithinPartitions("anchor", "span_hash")
+    found = materialize(records.mapInArrow(tidy(_live), RECORD).mapInArrow(tidy(_sorted_records), FOUND), "repeats-records")
     whole = found.where("whole").select("row", "doc", F.explode("starts").alias("lo"), "width").select("row", "doc", "lo", (F.col("lo") + F.col("width") + LENGTH).alias("hi"))
     mixed = found.where("not whole").select("anchor", "row", "doc", F.col("starts")[0].alias("begin"), "width")
     places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "width")).alias("places")), "repeats-places")
     on = ["row", "doc"]
-    texts = docs.mapInArrow(_compress, "row long, doc long, text binary").join(places, on)
+    texts = docs.mapInArrow(tidy(_compress), "row long, doc long, text binary").join(places, on)
     kind = "anchor long, row long, doc long, begin long, string binary"
-    strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(_fetch, kind), "repeats-strings")
+    strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(tidy(_fetch), kind), "repeats-strings")
     crowded = materialize(strings.groupBy("anchor").count().where(F.col("count") > GROUP).select("anchor"), "repeats-crowded")
     calm = strings.join(checked_broadcast(crowded), "anchor", "left_anti").select("anchor", "row", "doc", "begin", "string")
-    near = calm.repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(_blocks, SPAN)
+    near = calm.repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(tidy(_blocks), SPAN)
     packed = materialize(strings.join(checked_broadcast(crowded), "anchor", "left_semi").select("anchor", "row", "doc", "begin", "string"), "repeats-crowd")
     tasks = 1 + packed.count() // CROWD_STRINGS
     dealt = packed.coalesce(1) if tasks == 1 else packed.repartitionByRange(tasks, "anchor", "row", "begin")
-    hashed = materialize(dealt.mapInArrow(_crowd(tasks == 1), CROWD), "repeats-windows")
+    hashed = materialize(dealt.mapInArrow(tidy(_crowd(tasks == 1)), CROWD), "repeats-windows")
     again = hashed.where("h1 is not null").groupBy("h1", "h2").count().where(F.col("count") > 1).select("h1", "h2")
     across = hashed.where("not known").join(again, ["h1", "h2"])
     counted = hashed.where("h1 is null").select("row", "doc", "lo", "hi").unionByName(across.select("row", "doc", "lo", "hi"))
@@ -354,7 +354,7 @@ def rows_with_spans(docs: DataFrame) -> DataFrame:
     of one another and have the same spans."""
     keyed = docs.withColumn("__row", F.xxhash64("doc_id", "text")).withColumn("__doc", F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)))
     spans = repeated_spans(keyed.select(F.col("__row").alias("row"), F.col("__doc").alias("doc"), "text"))
-    merged = materialize(spans.groupBy("row", "doc").agg(F.collect_list("lo").alias("los"), F.collect_list("hi").alias("his")).mapInArrow(_merge, "row long, doc long, spans array<long>"), "repeats-spans")
+    merged = materialize(spans.groupBy("row", "doc").agg(F.collect_list("lo").alias("los"), F.collect_list("hi").alias("his")).mapInArrow(tidy(_merge), "row long, doc long, spans array<long>"), "repeats-spans")
     small = checked_broadcast(merged.select(F.col("row").alias("__row"), F.col("doc").alias("__doc"), F.col("spans").alias("__spans")))
     return keyed.join(small, ["__row", "__doc"], "left").select(*docs.columns, "__spans")
 
@@ -388,7 +388,7 @@ def _digest(batches):
 def measure_repeats(docs: DataFrame) -> DataFrame:
     """Per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256. Null text counts as empty; texts
     shorter than the window keep all; null ids are documents like others."""
-    return rows_with_spans(docs.select("doc_id", "text")).select("doc_id", "text", "__spans").mapInArrow(_digest, OUT)
+    return rows_with_spans(docs.select("doc_id", "text")).select("doc_id", "text", "__spans").mapInArrow(tidy(_digest), OUT)
 
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
@@ -404,7 +404,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
                 texts.append(text if not spans else _cut(text.encode("utf-8", "replace"), spans)[0].decode("utf-8", "ignore"))
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in names], names)
 
-    cleaned = rows_with_spans(docs).mapInArrow(clean, docs.schema)
+    cleaned = rows_with_spans(docs).mapInArrow(tidy(clean), docs.schema)
     return cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else cleaned
 
 

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import Memo, materialize, table
+from seqmine.llm.common import Memo, materialize, table, tidy
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample, one_per_copy
 
 #: Entries of the lexicon at most, the strongest first; stem lengths tried; evidence (G squared) and weight an entry needs.
@@ -150,7 +150,7 @@ def _count(sample: DataFrame, candidates: frozenset[str] | None) -> DataFrame:
             part = keys[k : k + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([counts[1][x] for x in part], pa.int64()), pa.array([counts[0][x] for x in part], pa.int64())], ["entry", "toxic", "clean"])
 
-    return sample.select("text", "y").mapInArrow(run, "entry string, toxic long, clean long").groupBy("entry").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    return sample.select("text", "y").mapInArrow(tidy(run), "entry string, toxic long, clean long").groupBy("entry").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
 
 
 def evidence(toxic: int, clean: int, n_toxic: int, n_clean: int) -> tuple[float, float]:
@@ -208,7 +208,7 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = LABEL_ROWS) -> Lexicon:
             made = [features(*lex.measure(t)) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array([m[k] for m in made], pa.float64()) for k in range(3)] + [batch.column(1)], ["a", "b", "c", "y"])
 
-    rows = sample.select("text", "y").mapInArrow(measured, "a double, b double, c double, y int").collect()  # at most `limit` rows
+    rows = sample.select("text", "y").mapInArrow(tidy(measured), "a double, b double, c double, y int").collect()  # at most `limit` rows
     x = np.array([[r["a"], r["b"], r["c"]] for r in rows])
     lexicon.link = _fit_link(x, np.array([float(r["y"] == 1) for r in rows]))
     return lexicon
@@ -231,7 +231,7 @@ def score_documents(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
                 ["doc_id", "held_out", "score", "predicted", "hits", "words"],
             )
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCORED)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), SCORED)
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
