@@ -109,7 +109,7 @@ def mine_count_all(encoded: DataFrame, litemsets: Settled, min_count: int, cfg:
             break
         levels[k] = large
         k += 1
-    return Mined({k: v for k, v in levels.items() if v.n}, stats, True)
+    return Mined({k: v for k, v in levels.items() if v.n or k == 1}, stats, True)
 
 
 class _Backward:
@@ -182,7 +182,7 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
     for length in range(top, 0, -1):
         if length in levels or length in waiting:
             backward.visit(length, waiting.get(length))
-    return Mined(backward.answer, stats, False)
+    return Mined(backward.answer or {1: levels[1]}, stats, False)
 
 
 def _settle_gap(data: _Data, stats: MiningStats, levels: dict, waiting: dict, low: int, high: int) -> None:
