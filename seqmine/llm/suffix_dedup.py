@@ -22,7 +22,7 @@ from seqmine.llm.common import checked_broadcast, materialize, slices, table, ti
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
 #: Bytes scanned together; strings a block of the transform holds, in bytes; strings of one anchor that go into blocks.
-CHUNK, BLOCK, GROUP = 1 << 19, 1 << 19, 1_000
+CHUNK, BLOCK, GROUP = 1 << 17, 1 << 19, 1_000
 #: Strings of crowded anchors that one task compares; beyond, tasks exchange the hashes of what they hold once.
 CROWD_STRINGS = 20_000
 _POWERS = [np.uint64(1)]
@@ -199,6 +199,10 @@ def _live(batches):
         yield held
 
 
+def _repeated_records(batches):
+    return _sorted_records(_live(batches))
+
+
 def _fetch(batches):
     """The strings of the places asked for: (anchor, row, doc, begin, text bytes) from (row, doc, text, places)."""
     import zstandard
@@ -315,7 +319,7 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     records = docs.mapInArrow(tidy(_records), RECORD).repartition(n, "anchor").sortWithinPartitions("anchor", "span_hash")
-    found = materialize(records.mapInArrow(tidy(_live), RECORD).mapInArrow(tidy(_sorted_records), FOUND), "repeats-records")
+    found = materialize(records.mapInArrow(tidy(_repeated_records), FOUND), "repeats-records")
     whole = found.where("whole").select("row", "doc", F.explode("starts").alias("lo"), "width").select("row", "doc", "lo", (F.col("lo") + F.col("width") + LENGTH).alias("hi"))
     mixed = found.where("not whole").select("anchor", "row", "doc", F.col("starts")[0].alias("begin"), "width")
     places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "width")).alias("places")), "repeats-places")
