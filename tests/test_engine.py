@@ -114,3 +114,37 @@ def test_registered_queries_against_duckdb(spark):
         df = QUERIES[name](spark, DATA)
         columns = sorted(df.columns)
         assert text(df.select(columns).collect()) == text(con.execute(f"SELECT {', '.join(columns)} FROM ({ORACLES[name]})").fetchall()), name
+
+
+def test_files_and_functions(spark, tmp_path):
+    from seqmine.functions import udfs
+    from seqmine.sources import files
+
+    rows = spark.sql("SELECT CAST(1 AS BIGINT) AS cid, TIMESTAMP'2024-01-01 00:00:00' AS t, 'a' AS item UNION ALL SELECT 2, TIMESTAMP'2024-01-02 00:00:00', 'b'")
+    for fmt in ("parquet", "orc", "csv", "json"):
+        rows.write.format(fmt).save(f"{tmp_path}/{fmt}")
+        assert files.read_purchases(spark, f"{tmp_path}/{fmt}", fmt).exceptAll(rows).count() == 0
+    (tmp_path / "lines.txt").write_text("1\t2024-01-01 00:00:00\ta b\n2\t2024-01-02 00:00:00\tc\n")
+    assert files.read_purchases(spark, f"{tmp_path}/lines.txt", "text").count() == 3
+    large = spark.createDataFrame([(1, [1], 5), (2, [1, 2], 3)], "k int, seq array<int>, support long")
+    files.write_large(large, f"{tmp_path}/large")
+    assert spark.read.parquet(f"{tmp_path}/large").where("k = 2").count() == 1
+    udfs.register(spark)
+    got = spark.sql("SELECT pattern_length('(a b)(c)') AS n, contains_seq('(a b)(c)', '(b)(c)') AS yes, contains_seq('(a)', '(a)(a)') AS no").first()
+    assert tuple(got) == (2, True, False)
+    assert [r[0] for r in spark.sql("SELECT part FROM subsequences('(a)(b)(a)')").collect()] == ["(a)(a)", "(a)(b)", "(b)(a)"]
+    assert spark.sql("SELECT longest_pattern(p) FROM VALUES ('(a)'), ('(a)(b)') AS t(p)").first()[0] == "(a)(b)"
+
+
+def test_experiments_show_the_reported_behaviour(spark):
+    """Split joins make more candidates than prefix joins; skipping counts fewer sequences that are not maximal; a
+    tight budget counts early."""
+    if not os.path.isdir(DATA):
+        pytest.skip("needs the given tables")
+    from seqmine.plans import experiments
+
+    runs = {r["algorithm"]: r for r in experiments.falling_support(spark, DATA, workloads=(("W7", ("0.25",)),)).collect()}
+    assert runs["length_skip"]["maximal"] == runs["count_all"]["maximal"] == runs["stride_join"]["maximal"]
+    assert runs["length_skip"]["large"] <= runs["count_all"]["large"]
+    budgets = experiments.small_memory(spark, DATA, (5, 20_000)).collect()
+    assert budgets[0]["peak_resident"] <= budgets[1]["peak_resident"] and budgets[0]["maximal"] == budgets[1]["maximal"]
