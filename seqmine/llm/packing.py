@@ -19,8 +19,8 @@ from pyspark.sql.window import Window
 from seqmine.llm.common import materialize, table, tidy
 
 CAPACITY = 2048
-#: Pieces that share one ranking task at most, about.
-RANK_ROWS = 50_000
+#: Pieces of a length that are ranked together, about: the square root of their number, this many at least.
+RANK_ROWS = 500
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -180,7 +180,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     spark = pieces.sparkSession
     counts = {r["length"]: r["count"] for r in pieces.groupBy("length").count().collect()}  # at most `capacity` rows
     runs = spark.createDataFrame(plan_runs(counts, capacity), "length long, lo long, hi long, first long, offset long")
-    split = spark.createDataFrame([(k, v // RANK_ROWS + 1) for k, v in counts.items()], "length long, buckets long")
+    split = spark.createDataFrame([(k, int(v // max(RANK_ROWS, v**0.5)) + 1) for k, v in counts.items()], "length long, buckets long")
     spread = pieces.join(F.broadcast(split), "length").withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), "buckets")).drop("buckets")
     before = (
         spread.groupBy("length", "bucket").count()
