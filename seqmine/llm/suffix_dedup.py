@@ -22,7 +22,7 @@ from seqmine.llm.common import checked_broadcast, materialize, slices, table, ti
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
 #: Bytes scanned together; strings a block of the transform holds, in bytes; strings of one anchor that go into blocks.
-CHUNK, BLOCK, GROUP = 1 << 17, 1 << 19, 1_000
+CHUNK, BLOCK, GROUP = 1 << 17, 1 << 18, 1_000
 #: Strings of crowded anchors that one task compares; beyond, tasks exchange the hashes of what they hold once.
 CROWD_STRINGS = 20_000
 _POWERS = [np.uint64(1)]

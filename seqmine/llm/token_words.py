@@ -13,7 +13,7 @@ from functools import lru_cache
 import numpy as np
 
 #: Entries in each generation of a worker's cache, and the longest group, in characters, that stays known.
-CACHE_GROUPS, LONGEST = 400_000, 64
+CACHE_GROUPS, LONGEST = 150_000, 64
 #: Characters of texts whose groups are looked up together.
 TOGETHER = 3_000_000
 #: Anything for which case, composition or character class might be judged differently elsewhere.
