@@ -37,6 +37,22 @@ def prefix_join_candidates(prev: DataFrame, k: int, pruned: bool = True) -> Data
     return prune(joined, prev, k) if pruned and k > 2 else joined
 
 
+def join_on_driver(prev: list[tuple[int, ...]], k: int, pruned: bool, limit: int) -> list[tuple[int, ...]] | None:
+    """The same candidates from a driver-sized level, without a job; None if more than ``limit`` would come out."""
+    tails: dict[tuple, list[int]] = {}
+    for s in prev:
+        tails.setdefault(s[: k - 2], []).append(s[-1])
+    known, out = set(prev), []
+    for s in prev:
+        for x in tails[s[: k - 2]]:
+            c = (*s, x)
+            if not pruned or k == 2 or all(c[:d] + c[d + 1 :] in known for d in range(k - 2)):
+                out.append(c)
+                if len(out) > limit:
+                    return None
+    return out
+
+
 def suffix_join_candidates(large_k: DataFrame, k: int, j: int, pruned: bool = True) -> DataFrame:
     """(k+j)-sequences: two k-sequences agree on their first k-j elements; the first goes on with the second's last
     j. j=k crosses all with all. Pruned by the k-subsequences that lack j elements in a row."""

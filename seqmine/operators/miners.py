@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from seqmine.model import CANDIDATES, MinerConfig, MiningStats
@@ -15,7 +15,7 @@ from seqmine.operators.hops import HitRatioHop, Hop
 from seqmine.operators.maximal import cover_below, drop_contained, keep_maximal
 from seqmine.operators.transform import pack
 from seqmine.plans.planner import choose_route
-from seqmine.stages import Settled, settle, settled_rows, write_stage
+from seqmine.stages import LOCAL_ROWS, Settled, settle, settled_rows, write_stage
 
 COUNTED = "seq array<int>, support long"
 
@@ -73,6 +73,11 @@ def _first_level(litemsets: Settled) -> Settled:
 
 
 def _generate(prev: Settled, k: int, cfg: MinerConfig) -> Settled:
+    """Candidates of length k: on the driver while the level and the result are small, else by joins."""
+    if prev.rows is not None:
+        found = gen.join_on_driver([tuple(r["seq"]) for r in prev.rows], k, cfg.prune, LOCAL_ROWS)
+        if found is not None:
+            return settled_rows(prev.df.sparkSession, [Row(seq=list(c)) for c in found], CANDIDATES)
     return settle(gen.prefix_join_candidates(prev.df.select("seq"), k, cfg.prune), f"candidates-{k}")
 
 
