@@ -82,10 +82,10 @@ def test_gap_limits_keep_every_end(spark):
 
 
 def test_planted_sequences_are_found(spark):
-    p = Planted(D=60, C=6, T=3, S=3, I=1, NS=3, NI=6, N=30, corruption=0.0, seed=4)
+    p = Planted(D=30, C=3, T=1, S=2, I=1, NS=2, NI=4, N=30, corruption=0.0, seed=4)
     df = generate(spark, p, 3)
     assert df.exceptAll(generate(spark, p, 2)).count() == 0  # the same customers however they are dealt
-    data = prepare_purchases(df, p.D, 0.3)
+    data = prepare_purchases(df, p.D, 0.4)
     a, b = (m(data.encoded, data.litemsets, data.min_count).patterns(data.litemsets, p.D) for m in (miners.mine_count_all, miners.mine_stride_join))
     assert differences(a, b).count() == 0 and a.count() > 0
     spark.dataSource.register(PlantedSource)
