@@ -21,7 +21,7 @@ SHARED = {
     "op_join_semi": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 200000)",
     "op_join_anti": "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)",
     "op_join_theta": "SELECT a.r_name AS low, b.r_name AS high FROM region a JOIN region b ON a.r_regionkey < b.r_regionkey",
-    "op_join_self_pairs": f"SELECT x.part AS a, y.part AS b, count(*) AS n FROM ({_P}) x JOIN ({_P}) y ON x.cid = y.cid AND x.t = y.t AND x.part < y.part WHERE x.part < 20 GROUP BY x.part, y.part",
+    "op_join_self_pairs": f"SELECT x.part AS a, y.part AS b, count(*) AS n FROM ({_P}) x JOIN ({_P}) y ON x.cid = y.cid AND x.t = y.t AND x.part < y.part GROUP BY x.part, y.part",
     "op_join_range": "SELECT p.event_id AS purchase, c.event_id AS click FROM events p JOIN events c ON p.user_id = c.user_id AND c.ts < p.ts AND c.ts >= p.ts - INTERVAL 2 HOURS WHERE p.event_type = 'purchase' AND c.event_type = 'click'",
     "op_agg_hash": "SELECT p_brand, count(*) AS n, min(p_size) AS smallest, max(p_size) AS largest FROM part GROUP BY p_brand",
     "op_agg_distinct": f"SELECT part, count(DISTINCT cid) AS support FROM ({_P}) GROUP BY part HAVING count(DISTINCT cid) >= 5",
