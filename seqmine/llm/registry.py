@@ -9,6 +9,7 @@ from seqmine.llm.page_diff import op5_page_differencing
 from seqmine.llm.piece_codec import op3_sentencepiece
 from seqmine.llm.quality import op4_quality_resampling
 from seqmine.llm.shingle_join import OP10_SQL, op10_ngram_join
+from seqmine.llm.spot_pairs import op9_spotsigs_pairs
 from seqmine.llm.spotsigs import op9_spotsigs
 from seqmine.llm.suffix_dedup import op6_suffix_dedup
 from seqmine.llm.toxicity import op8_toxicity
@@ -23,6 +24,7 @@ QUERIES = {
     "op7_license_scan": op7_license_scan,
     "op8_toxicity": op8_toxicity,
     "op9_spotsigs": op9_spotsigs,
+    "op9_spotsigs_pairs": op9_spotsigs_pairs,
     "op10_ngram_join": op10_ngram_join,
 }
 ORACLES = {"op1_exact_dedup": OP1_SQL, "op10_ngram_join": OP10_SQL}

@@ -1,8 +1,8 @@
 """Document fingerprints by spot signatures: chains of content words that follow common words.
 
 Each occurrence of a common word (an anchor) and the next content words make one signature; a document's
-fingerprint is the multiset of them. Likeness is the Jaccard value of two multisets; only fingerprints whose
-sizes allow the threshold are compared (see ``size_bands`` and ``likeness_at_least``)."""
+fingerprint is the multiset of them. Likeness is the Jaccard value of two multisets. This module's operator compares
+each document with its edited text and the next document; ``spot_pairs`` compares all, by ``size_bands``."""
 
 from __future__ import annotations
 
@@ -102,8 +102,8 @@ def likeness_at_least(a: np.ndarray, b: np.ndarray, threshold: float) -> bool:
 
 def size_bands(size: int, threshold: float) -> list[int]:
     """Partitions of set sizes a fingerprint takes part in: alike ones differ by less than one band, so its own
-    and the next band always hold both."""
-    band = int(math.log(max(size, 1)) / -math.log(threshold)) if threshold < 1 else size
+    and the next band always hold both (rounding must not put a size on a band's edge below it)."""
+    band = int(math.log(max(size, 1)) / -math.log(threshold) + 1e-9) if threshold < 1 else size
     return [band, band + 1]
 
 
