@@ -31,9 +31,10 @@ def with_ancestors(purchases: DataFrame, taxonomy: DataFrame) -> DataFrame:
 
 
 def drop_redundant_sets(litemsets: DataFrame, closed_taxonomy: DataFrame) -> DataFrame:
-    """Itemsets that hold an item together with its own ancestor say nothing more than without the ancestor."""
+    """Itemsets that hold an item together with its own ancestor say nothing more than without the ancestor. An edge
+    from an item to itself makes it no ancestor."""
     pairs = litemsets.select("items", F.explode("items").alias("item")).join(closed_taxonomy, "item")
-    bad = pairs.where(F.array_contains("items", F.col("ancestor"))).select("items").distinct()
+    bad = pairs.where(F.array_contains("items", F.col("ancestor")) & (F.col("item") != F.col("ancestor"))).select("items").distinct()
     return litemsets.join(bad, "items", "left_anti")
 
 

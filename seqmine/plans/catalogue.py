@@ -117,14 +117,14 @@ def _generated_sql(kind: str) -> str:
 
 def _pairs(workload: str, minsup: str):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        p = prepare(spark, sf_dir, workload, minsup, max_size=1)
+        p = prepare(spark, sf_dir, workload, minsup)
         return _named(counting.count_pairs(p.encoded, p.min_count), p.litemsets).select("pattern", F.col("support").alias("support_count"))
 
     return query
 
 
 def _pairs_sql(workload: str, minsup: str) -> str:
-    return oracles.prelude(workload, minsup, 1, 2) + "\nSELECT pattern, support AS support_count FROM lrg JOIN pat USING (pid) WHERE k = 2"
+    return oracles.prelude(workload, minsup, 3, 2) + "\nSELECT pattern, support AS support_count FROM lrg JOIN pat USING (pid) WHERE k = 2"
 
 
 def _transform(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -199,11 +199,11 @@ UNION ALL SELECT '(nobody)', count(DISTINCT cid) FROM c WHERE item = 'nobody'"""
 
 
 def _taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sequences over types and, above them, one category for all parts of a size class."""
+    """Sequences over brands and, above them, the brands' makers; no element holds a brand with its own maker."""
     edges = read(spark, sf_dir, "part").select(F.col("p_brand").alias("child"), F.substring("p_brand", 1, 7).alias("parent")).distinct()
     bought = extensions.with_ancestors(purchases(spark, sf_dir, "W2"), edges)
     n = customers(spark, sf_dir, "W2").count()
-    p = prepare_purchases(bought, n, "0.95", max_size=1)
+    p = prepare_purchases(bought, n, "0.95", taxonomy=edges)
     return miners.mine_count_all(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, n)
 
 

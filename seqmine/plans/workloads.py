@@ -6,11 +6,12 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 
-from seqmine.operators.litemsets import large_itemsets
+from seqmine.operators.extensions import close_taxonomy, drop_redundant_sets
+from seqmine.operators.litemsets import assign_lids, large_itemsets, mine_litemsets
 from seqmine.operators.sequences import build_positions
 from seqmine.operators.transform import encode
 from seqmine.sources.tables import customers, purchases
-from seqmine.stages import Settled, write_stage
+from seqmine.stages import Settled, settle, write_stage
 from seqmine.support import min_count
 
 
@@ -23,12 +24,15 @@ class Prepared:
     encoded: DataFrame
 
 
-def prepare_purchases(bought: DataFrame, n: int, minsup, **litemset_options) -> Prepared:
+def prepare_purchases(bought: DataFrame, n: int, minsup, taxonomy: DataFrame | None = None, **litemset_options) -> Prepared:
     """Sort, large-itemset and transformation phase. Positions and encoded data are written once: every later pass
-    reads the narrow, filtered form."""
+    reads the narrow, filtered form. taxonomy: edges (child, parent); sets of an item and its ancestor are left out."""
     need = min_count(minsup, n)
     positions = write_stage(build_positions(bought), "positions")
-    sets = large_itemsets(positions, need, **litemset_options)
+    if taxonomy is None:
+        sets = large_itemsets(positions, need, **litemset_options)
+    else:
+        sets = settle(assign_lids(drop_redundant_sets(mine_litemsets(positions, need, **litemset_options), close_taxonomy(taxonomy))), "lids")
     encoded = write_stage(encode(positions, sets), "encoded")
     return Prepared(positions, n, need, sets, encoded)
 

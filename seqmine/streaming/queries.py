@@ -77,7 +77,7 @@ def re_mine(spark: SparkSession, events: DataFrame, minsup: str, sink):
         bought = batch.select(F.col("user_id").alias("cid"), F.date_trunc("week", "ts").alias("t"), F.col("event_type").alias("item"))
         n = bought.agg(F.count_distinct("cid")).first()[0]
         if n:
-            p = prepare_purchases(bought, n, minsup, max_size=1)
+            p = prepare_purchases(bought, n, minsup)
             sink(mine_count_all(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, n), epoch)
 
     return events.writeStream.foreachBatch(refresh)
