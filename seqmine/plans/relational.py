@@ -12,7 +12,7 @@ TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineite
 #: name -> SQL for both engines.
 SHARED = {
     "op_scan_pruned": "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F'",
-    "op_projection_cast": "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT) AS qty, l_extendedprice * (1 - l_discount) AS net FROM lineitem WHERE l_quantity > 45",
+    "op_projection_cast": "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT) AS qty, l_extendedprice * (1 - l_discount) AS net FROM lineitem",
     "op_predicates": "SELECT p_partkey FROM part WHERE (p_size BETWEEN 5 AND 20 AND p_type IN (SELECT max(p_type) FROM part)) OR p_name LIKE 'a%' OR p_brand IS NULL",
     "op_join_inner": "SELECT n_name, count(*) AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name",
     "op_join_left": "SELECT c_custkey, count(o_orderkey) AS orders FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY c_custkey",
@@ -42,7 +42,7 @@ SHARED = {
     "op_set_intersect": "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey AS k FROM supplier",
     "op_set_except": "SELECT n_nationkey AS k FROM nation EXCEPT SELECT s_nationkey AS k FROM supplier",
     "op_string_functions": "SELECT p_partkey, lower(p_name) AS low, length(p_name) AS n, substring(p_brand, 1, 5) AS head, concat_ws('/', p_brand, p_type) AS both_names, trim(p_type) AS kind FROM part",
-    "op_math_functions": "SELECT l_orderkey, l_linenumber, CAST(ceil(l_discount * 10) AS BIGINT) AS up, CAST(floor(l_tax * 10) AS BIGINT) AS down, greatest(l_discount, l_tax) AS more, least(l_discount, l_tax) AS less FROM lineitem WHERE l_quantity < 5",
+    "op_math_functions": "SELECT l_orderkey, l_linenumber, CAST(ceil(l_discount * 10) AS BIGINT) AS up, CAST(floor(l_tax * 10) AS BIGINT) AS down, greatest(l_discount, l_tax) AS more, least(l_discount, l_tax) AS less FROM lineitem",
     "op_case_expression": "SELECT event_type, CAST(sum(CASE WHEN value > 50 THEN 1 ELSE 0 END) AS BIGINT) AS high, count(*) AS n FROM events GROUP BY event_type",
     "op_recursive": "WITH RECURSIVE steps(n, v) AS (SELECT 1 AS n, 1 AS v UNION ALL SELECT n + 1, v * 2 FROM steps WHERE n < 10) SELECT n, v FROM steps",
 }
@@ -73,8 +73,8 @@ SEPARATE = {
         f"SELECT cid, len(b) AS n, list_contains(b, 1) AS has_one, array_to_string(list_sort(b)[1:3], ',') AS head FROM (SELECT cid, list(DISTINCT part) AS b FROM ({_P}) GROUP BY cid)",
     ),
     "op_lateral": (
-        "SELECT c.conv_id, c.turn, w.word FROM conversations c, LATERAL explode(split(c.text, ' ')) AS w(word) WHERE c.turn = 1",
-        "SELECT conv_id, turn, unnest(string_split(text, ' ')) AS word FROM conversations WHERE turn = 1",
+        "SELECT c.conv_id, c.turn, w.word FROM conversations c, LATERAL explode(split(c.text, ' ')) AS w(word)",
+        "SELECT conv_id, turn, unnest(string_split(text, ' ')) AS word FROM conversations",
     ),
     "op_percentile": (
         "SELECT event_type, round(percentile(value, 0.5), 4) AS median FROM events GROUP BY event_type",

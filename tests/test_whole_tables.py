@@ -30,3 +30,15 @@ def test_self_pairs_of_all_parts(spark, tmp_path):
     for t in ("orders", "lineitem"):
         con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
     assert {(a, b): n for a, b, n in con.sql(relational.oracles()["op_join_self_pairs"]).fetchall()} == got
+
+
+def test_projections_and_explode_of_all_rows(spark, tmp_path):
+    lines = "l_orderkey long, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double"
+    spark.createDataFrame([(1, 1, 3.0, 100.0, 0.1, 0.05), (1, 2, 20.0, 100.0, 0.1, 0.05), (2, 1, 46.0, 100.0, 0.1, 0.05)], lines).write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.createDataFrame([(1, 1, "a b"), (1, 2, "c"), (2, 3, "d e")], "conv_id long, turn long, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    con, run = duckdb.connect(), relational.queries()
+    for t in ("lineitem", "conversations"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+    for name, rows in (("op_projection_cast", 3), ("op_math_functions", 3), ("op_lateral", 5)):
+        got = sorted(tuple(r) for r in run[name](spark, str(tmp_path)).collect())
+        assert len(got) == rows and got == sorted(con.sql(relational.oracles()[name]).fetchall())
