@@ -1,10 +1,10 @@
-"""N-gram Jaccard join by T-occurrence search: short inverted lists are merged, long ones probed.
+"""N-gram Jaccard join by a prefix filter and pairwise verification, in place of a merge that counts occurrences.
 
 A pair of sets with Jaccard value t shares at least T elements. Elements are put in one global order, rare ones
 first, by a fixed-size count sketch of the whole corpus. The lists of a set's rarest elements are its short lists:
 a partner has to occur in one of them early enough that T elements can still be shared, so merging those alone
-(a sort by element) finds every candidate. The remaining, long lists are never read: candidates are settled by
-binary probes of one set's elements in the other.
+(a sort by element) finds every candidate. Occurrences are not counted there and the remaining, long lists are never
+read: both texts of a candidate pair are shingled again and one set's elements are looked up in the other.
 
 Equal sets are one set throughout. Where a list only decides which component a set belongs to, it is first
 contracted: its sets are compared with one pivot, and only sets that are still in different components afterwards
