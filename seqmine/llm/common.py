@@ -10,8 +10,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Most rows of a key table that are broadcast; larger ones take a shuffle join.
-BROADCAST_ROWS = 500_000
+#: Most rows and bytes (numbers and strings, before compression) of a key table that is broadcast; larger ones take a
+#: shuffle join.
+BROADCAST_ROWS, BROADCAST_BYTES = 500_000, 24_000_000
 
 
 #: Rows of an Arrow batch where the session has Spark's default of 10,000: whole texts are long.
@@ -39,7 +40,7 @@ def stage_root(spark: SparkSession) -> str:
         if _local_root is None:
             _local_root = "file://" + tempfile.mkdtemp(prefix="corpus-stages-")
         return _local_root
-    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_stages"
+    raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
 
 
 _local_root: str | None = None
@@ -51,13 +52,41 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     _small_batches(spark)
     path = f"{stage_root(spark)}/{name}-{uuid.uuid4().hex}"
+    _stages.append(path)
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def checked_broadcast(small: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """Hint a broadcast if ``small`` (a stage file) has at most ``limit`` narrow rows, else leave a shuffle join."""
-    return F.broadcast(small) if small.count() <= limit else small
+_stages: list[str] = []
+
+
+def drop_stages(spark: SparkSession) -> int:
+    """Delete the stage files that this driver wrote, once the results that read them are written; their number."""
+    jvm, n = spark.sparkContext._jvm, len(_stages)
+    while _stages:
+        path = jvm.org.apache.hadoop.fs.Path(_stages.pop())
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return n
+
+
+def checked_broadcast(small: DataFrame, limit: int = BROADCAST_ROWS, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """Hint a broadcast if ``small`` (a stage file) has at most ``limit`` rows and ``most_bytes`` bytes, else leave a
+    shuffle join. Arrays count eight bytes an element, strings their length."""
+    of = {"array": lambda c: 8 * F.size(c), "string": F.octet_length, "binary": F.octet_length}
+    sizes = [F.coalesce(of[f.dataType.typeName()](F.col(f.name)), F.lit(0)) for f in small.schema if f.dataType.typeName() in of]
+    fixed = 16 + 8 * len(small.columns)
+    rows, more = small.agg(F.count("*"), F.coalesce(F.sum(sum(sizes, F.lit(0)).cast("long")), F.lit(0))).first()
+    return F.broadcast(small) if rows <= limit and rows * fixed + more <= most_bytes else small
+
+
+def free_names(df: DataFrame, *wanted: str) -> list[str]:
+    """The names, made longer where a column of ``df`` has one (in any letter case)."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        out.append(name)
+    return out
 
 
 class Memo(dict):

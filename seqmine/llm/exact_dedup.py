@@ -5,7 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, materialize, table
+from seqmine.llm.common import checked_broadcast, free_names, materialize, table
+
+#: Characters of a normalised text that the prefix hash reads.
+PREFIX = 64
 
 
 def normalised(text: Column) -> Column:
@@ -14,18 +17,30 @@ def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text, F.lit("")), "[\\x09-\\x0D][\\x20\\x09-\\x0D]*|\\x20[\\x20\\x09-\\x0D]+", " ")
 
 
-def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", prefix_chars: int = 64) -> DataFrame:
-    """Groups of two or more equal normalised texts: (text_sha256, keep_id, group_size).
+def _prefix_hash(norm: Column, chars: int) -> Column:
+    return F.xxhash64(F.substring(norm, 1, chars))
+
 
-    Lengths are counted first; rows of a contested length are counted by the hash of their first
-    ``prefix_chars``; only rows contested there are read in full and hashed. Counts are partial aggregates, so
-    a group of any size is one row a task. Null and empty texts are equal; null ids never become keep_id unless
-    all ids of the group are null; rows that repeat a doc_id count as often as they occur."""
+def contested_prefixes(docs: DataFrame, text_col: str = "text", prefix_chars: int = PREFIX) -> DataFrame:
+    """(n, p) of normalised texts that agree with another row's in length and in the hash of the first characters.
+
+    Lengths are counted first; only rows of a contested length are counted by prefix hash. Counts are partial
+    aggregates, so a group of any size is one row a task."""
     norm = normalised(F.col(text_col))
-    sig = materialize(docs.select(F.length(norm).alias("n"), F.xxhash64(F.substring(norm, 1, prefix_chars)).alias("p")).groupBy("n", "p").count(), "dedup-signatures")
+    sig = materialize(docs.select(F.length(norm).alias("n"), _prefix_hash(norm, prefix_chars).alias("p")).groupBy("n", "p").count(), "dedup-signatures")
     lengths = sig.groupBy("n").agg(F.sum("count").alias("rows")).where("rows > 1").select("n")
-    contested = materialize(sig.join(lengths, "n", "left_semi").where("count > 1").select("n", "p"), "dedup-contested")
-    full = docs.select(F.col(id_col).alias("id"), norm.alias("t")).select("id", F.length("t").alias("n"), F.xxhash64(F.substring("t", 1, prefix_chars)).alias("p"), "t")
+    return materialize(sig.join(lengths, "n", "left_semi").where("count > 1").select("n", "p"), "dedup-contested")
+
+
+def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", prefix_chars: int = PREFIX, contested: DataFrame | None = None) -> DataFrame:
+    """Groups of two or more equal normalised texts: (text_sha256, keep_id, group_size).
+
+    Only rows that are contested by length and prefix are read in full and hashed. Null and empty texts are equal; null
+    ids never become keep_id unless all ids of the group are null; rows that repeat a doc_id count as often as they
+    occur; an empty table has no groups."""
+    contested = contested if contested is not None else contested_prefixes(docs, text_col, prefix_chars)
+    norm = normalised(F.col(text_col))
+    full = docs.select(F.col(id_col).alias("id"), norm.alias("t")).select("id", F.length("t").alias("n"), _prefix_hash(F.col("t"), prefix_chars).alias("p"), "t")
     survivors = full.join(checked_broadcast(contested), ["n", "p"], "left_semi")
     return (
         survivors.select("id", F.sha2(F.encode("t", "UTF-8"), 256).alias("text_sha256"))
@@ -50,11 +65,17 @@ def mark_exact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def drop_exact(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose text has no equal text with a smaller doc_id, all columns kept.
-    Rows that repeat a kept doc_id stay together: they are one document."""
-    groups = materialize(exact_groups(docs), "dedup-groups").select(F.col("text_sha256").alias("__sha"), F.col("keep_id").alias("__keep"))
-    keyed = docs.withColumn("__sha", F.sha2(F.encode(normalised(F.col("text")), "UTF-8"), 256))
-    return keyed.join(checked_broadcast(groups), "__sha", "left").where("__keep is null or doc_id <=> __keep").select(*docs.columns)
+    """The rows of ``docs`` whose text has no equal text with a smaller doc_id, all columns kept, whatever their names.
+    Rows that repeat a kept doc_id stay together: they are one document. Full texts are hashed only where length and
+    prefix are contested; other rows join by a key of their own that meets nothing."""
+    contested = contested_prefixes(docs)
+    n, p, some, sha, keep = free_names(docs, "dedup_n", "dedup_p", "dedup_some", "dedup_sha", "dedup_keep")
+    groups = materialize(exact_groups(docs, contested=contested), "dedup-groups").select(F.col("text_sha256").alias(sha), F.col("keep_id").alias(keep))
+    norm = normalised(F.col("text"))
+    keyed = docs.withColumns({n: F.length(norm), p: _prefix_hash(norm, PREFIX)})
+    marked = keyed.join(checked_broadcast(contested).select(F.col("n").alias(n), F.col("p").alias(p), F.lit(True).alias(some)), [n, p], "left")
+    hashed = marked.withColumn(sha, F.when(F.col(some), F.sha2(F.encode(norm, "UTF-8"), 256)).otherwise(F.col(p).cast("string")))
+    return hashed.join(checked_broadcast(groups), sha, "left").where(F.col(keep).isNull() | F.col("doc_id").eqNullSafe(F.col(keep))).select(*docs.columns)
 
 
 def op1_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,8 +5,8 @@ anchor), so equal windows have equal anchors at equal distances. A run of window
 with a hash of the bytes it spans. Equal records are repeats as they stand. Records that share the anchor only
 (edited copies, passages with other surroundings) are compared as text: their strings form blocks whose common
 prefixes come from interval expansion on a Burrows-Wheeler transform, bounded at the window length
-(``suffix_intervals``). Anchors shared by very many different strings have their windows counted by 128-bit hash
-instead, so that no group has to fit into a task."""
+(``suffix_intervals``). Strings of an anchor that very many share are cut into parts with longer anchors first, so
+that no group has to fit into a task."""
 
 from __future__ import annotations
 
@@ -14,17 +14,17 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, materialize, slices, table, tidy
+from seqmine.llm.common import checked_broadcast, free_names, materialize, slices, table, tidy
 
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
 #: Bytes scanned together; strings a block of the transform holds, in bytes; strings of one anchor that go into blocks.
 CHUNK, BLOCK, GROUP = 1 << 17, 1 << 18, 1_000
-#: Strings of crowded anchors that one task compares; beyond, tasks exchange the hashes of what they hold once.
-CROWD_STRINGS = 20_000
+#: Windows in a part of a crowded anchor's strings, in turn; parts of one window have equal strings only.
+STEPS = (40, 10, 1)
 _POWERS = [np.uint64(1)]
 for _ in range(GRAM):
     _POWERS.append(np.uint64(int(_POWERS[-1]) * 0x9E3779B97F4A7C15 % (1 << 64)))
@@ -132,79 +132,8 @@ def _chunk(todo, rows, docs, hash_of):
     )
 
 
-FOUND = "whole boolean, anchor long, span_hash long, row long, doc long, distance int, width int, starts array<long>"
-
-
-def _sorted_records(batches):
-    """Of records sorted by anchor and span: those that occur again as they are (whole), and one of each kind of
-    an anchor with several kinds. Two records are held, whatever the size of a group."""
-
-    def rows():
-        for batch in slices(batches, 1_000):
-            yield from zip(*(c.to_pylist() for c in batch.columns), strict=True)
-
-    out: list[tuple] = []
-    first = None  # the kind's first record while it is the anchor's only kind
-    before = None
-    told = False  # before has gone out as whole
-
-    def flush():
-        cols = list(zip(*out, strict=True))
-        kinds = (pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
-        made = pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [f.split()[0] for f in FOUND.split(", ")])
-        out.clear()
-        return made
-
-    for r in rows():
-        if before is not None and r[0] == before[0] and r[1] == before[1]:
-            if not told:
-                out.append((True, *before))
-            out.append((True, *r))
-            told = True
-        else:
-            told = len(r[6]) > 1
-            if told:
-                out.append((True, *r))
-            if before is not None and r[0] == before[0]:
-                if first is not None:
-                    out.append((False, *first))
-                    first = None
-                out.append((False, *r[:6], r[6][:1]))
-            else:
-                first = (*r[:6], r[6][:1])
-        before = r
-        if len(out) >= 5_000:
-            yield flush()
-    if out:
-        yield flush()
-
-
-def _live(batches):
-    """Drop records of anchors that occur once with one place before Python rows are made of them."""
-    held = None
-    before = None
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        if held is not None:
-            batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
-        key = batch.column(0).to_numpy()
-        many = np.diff(batch.column(6).offsets.to_numpy()) > 1
-        same = np.concatenate([[before is not None and key[0] == before], key[1:] == key[:-1]])
-        keep = same | many
-        keep[:-1] |= same[1:]
-        yield batch.slice(0, len(key) - 1).filter(pa.array(keep[:-1]))
-        held, before = batch.slice(len(key) - 1), key[-2] if len(key) > 1 else before
-    if held is not None:
-        yield held
-
-
-def _repeated_records(batches):
-    return _sorted_records(_live(batches))
-
-
 def _fetch(batches):
-    """The strings of the places asked for: (anchor, row, doc, begin, text bytes) from (row, doc, text, places)."""
+    """The strings of the places asked for, from (row, doc, text, places)."""
     import zstandard
 
     unpack = zstandard.ZstdDecompressor().decompress
@@ -212,16 +141,20 @@ def _fetch(batches):
         out: list[tuple] = []
         for row, doc, text, places in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             data = unpack(text)
-            out += [(p["anchor"], row, doc, p["begin"], data[p["begin"] : p["begin"] + p["width"] + LENGTH]) for p in places]
+            out += [(p["anchor"], row, doc, p["begin"], p["distance"], data[p["begin"] : p["begin"] + p["width"] + LENGTH]) for p in places]
             if len(out) >= 5_000:
                 yield _strings(out)
                 out = []
         yield _strings(out)
 
 
+STRING = "anchor long, row long, doc long, begin long, distance int, string binary"
+
+
 def _strings(rows: list[tuple]) -> pa.RecordBatch:
-    cols = list(zip(*rows, strict=True)) or [[]] * 5
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["anchor", "row", "doc", "begin", "string"])
+    cols = list(zip(*rows, strict=True)) or [[]] * 6
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [f.split()[0] for f in STRING.split(", ")])
 
 
 def _compress(batches):
@@ -242,9 +175,9 @@ def _blocks(batches):
 
     def settle(rows):
         out = []
-        for (_, row, doc, begin, _), hit in zip(rows, repeated_windows([r[4] for r in rows], LENGTH), strict=True):
+        for (_, row, doc, begin, _, _), hit in zip(rows, repeated_windows([r[5] for r in rows], LENGTH), strict=True):
             edges = np.diff(np.concatenate([[0], hit.astype(np.int8), [0]]))
-            out += [(row, doc, begin + a, begin + b + LENGTH - 1) for a, b in zip(np.flatnonzero(edges == 1).tolist(), np.flatnonzero(edges == -1).tolist(), strict=True)]
+            out += [(row, doc, [begin + a], b - a + LENGTH - 1) for a, b in zip(np.flatnonzero(edges == 1).tolist(), np.flatnonzero(edges == -1).tolist(), strict=True)]
         return _spans(out)
 
     for batch in slices(batches):
@@ -256,96 +189,98 @@ def _blocks(batches):
                     yield settle(block)
                     block, size = [], 0
             group.append(r)
-            size += len(r[4])
+            size += len(r[5])
     if block or group:
         yield settle(block + group)
 
 
-SPAN = "row long, doc long, lo long, hi long"
+SPAN = "row long, doc long, starts array<long>, length long"
 
 
 def _spans(rows: list[tuple]) -> pa.RecordBatch:
     cols = list(zip(*rows, strict=True)) or [[]] * 4
-    return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["row", "doc", "lo", "hi"])
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.int64()), strict=True)], ["row", "doc", "starts", "length"])
 
 
-CROWD = SPAN + ", h1 long, h2 long, known boolean"
+PART = "anchor long, span_hash long, row long, doc long, begin long, distance int, string binary"
 
 
-def _crowd(alone: bool):
-    """Of strings of crowded anchors: windows that repeat within the task as spans; and, unless the task is the only
-    one, a 128-bit hash of each other window and of one of each kind that repeats here (known)."""
+def _parts(step: int):
+    """Strings of crowded anchors in parts of at most ``step`` windows. Windows in one part lie between the same two
+    multiples of ``step`` from the anchor, and the bytes that all windows there share are the part's own anchor, so
+    equal windows meet again."""
 
     def run(batches):
         import xxhash
 
-        rows, docs, begins, n, parts = [], [], [], [], []
+        hash_of = xxhash.xxh3_64_intdigest
+        names = [f.split()[0] for f in PART.split(", ")]
         for batch in slices(batches):
-            _, r, d, b, strings = (c.to_pylist() for c in batch.columns)
-            rows += r
-            docs += d
-            begins += b
-            n += [len(s) - LENGTH + 1 for s in strings]
-            parts.append(b"".join([xxhash.xxh3_128_digest(s[k : k + LENGTH]) for s in strings for k in range(len(s) - LENGTH + 1)]))
-        if not rows:
-            return
-        n = np.array(n)
-        kinds = np.frombuffer(b"".join(parts), np.dtype((np.void, 16)))
-        owner = np.repeat(np.arange(len(n)), n)
-        lo = np.repeat(begins, n) + np.arange(len(kinds)) - np.repeat(np.cumsum(n) - n, n)
-        _, first, inverse, count = np.unique(kinds, return_index=True, return_inverse=True, return_counts=True)
-        again = count[inverse] > 1
-        # Runs of repeated windows of a string are one span.
-        start = np.flatnonzero(again & ~(np.concatenate([[False], again[:-1]]) & np.concatenate([[False], owner[1:] == owner[:-1]])))
-        end = np.flatnonzero(again & ~(np.concatenate([again[1:], [False]]) & np.concatenate([owner[1:] == owner[:-1], [False]])))
-        rows, docs = np.array(rows), np.array(docs)
-        none = pa.nulls(len(start), pa.int64())
-        yield pa.RecordBatch.from_arrays([pa.array(rows[owner[start]]), pa.array(docs[owner[start]]), pa.array(lo[start]), pa.array(lo[end] + LENGTH), none, none, pa.array(np.ones(len(start), bool))], _CROWD_NAMES)
-        if alone:
-            return
-        halves = kinds.view("<i8").reshape(-1, 2)
-        for k in range(0, len(first), 20_000):
-            at = first[k : k + 20_000]
-            yield pa.RecordBatch.from_arrays([pa.array(v) for v in (rows[owner[at]], docs[owner[at]], lo[at], lo[at] + LENGTH, halves[at, 0].copy(), halves[at, 1].copy(), again[at])], _CROWD_NAMES)
+            out: list[tuple] = []
+            for anchor, row, doc, begin, distance, s in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                at, windows = 0, len(s) - LENGTH + 1
+                while at < windows:
+                    low = (distance - at) // step * step
+                    last = min(windows - 1, distance - low)
+                    core = s[distance - low : distance - low - step + 1 + LENGTH]
+                    part = s[at : last + LENGTH]
+                    out.append((hash_of(core, seed=(anchor ^ low * 0x9E3779B97F4A7C15) % 2**64) - 2**63, hash_of(part) - 2**63, row, doc, begin + at, distance - at, part))
+                    at = last + 1
+            cols = list(zip(*out, strict=True)) or [[]] * 7
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
 
     return run
 
 
-_CROWD_NAMES = [f.split()[0] for f in CROWD.split(", ")]
+def _kinds(rows: DataFrame, begin: Column, *more: str) -> DataFrame:
+    """(anchor, span_hash): how often, and one place. Combined in every task before it is shuffled, so a passage that
+    a third of all documents hold is a row a task."""
+    first = [F.first(c).alias(c) for c in ("row", "doc", *more)]
+    return rows.withColumn("begin", begin).groupBy("anchor", "span_hash").agg(F.sum("times").alias("times"), F.first("begin").alias("begin"), *first)
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
-    """(row, doc, lo, hi): byte spans of ``docs`` (row, doc, text) covered by repeated strings; spans may overlap."""
+    """(row, doc, starts, length): places of ``docs`` (row, doc, text) covered by repeated strings; they may overlap.
+
+    Every kind of record that shares its anchor with another kind has one string in a block of the transform. An
+    anchor with more than ``GROUP`` strings is cut into parts with longer anchors of their own, step by step down to
+    single windows, and the parts go into blocks."""
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    records = docs.mapInArrow(tidy(_records), RECORD).repartition(n, "anchor").sortWithinPartitions("anchor", "span_hash")
-    found = materialize(records.mapInArrow(tidy(_repeated_records), FOUND), "repeats-records")
-    whole = found.where("whole").select("row", "doc", F.explode("starts").alias("lo"), "width").select("row", "doc", "lo", (F.col("lo") + F.col("width") + LENGTH).alias("hi"))
-    mixed = found.where("not whole").select("anchor", "row", "doc", F.col("starts")[0].alias("begin"), "width")
-    places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "width")).alias("places")), "repeats-places")
-    on = ["row", "doc"]
-    texts = docs.mapInArrow(tidy(_compress), "row long, doc long, text binary").join(places, on)
-    kind = "anchor long, row long, doc long, begin long, string binary"
-    strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(tidy(_fetch), kind), "repeats-strings")
-    crowded = materialize(strings.groupBy("anchor").count().where(F.col("count") > GROUP).select("anchor"), "repeats-crowded")
-    calm = strings.join(checked_broadcast(crowded), "anchor", "left_anti").select("anchor", "row", "doc", "begin", "string")
-    near = calm.repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(tidy(_blocks), SPAN)
-    packed = materialize(strings.join(checked_broadcast(crowded), "anchor", "left_semi").select("anchor", "row", "doc", "begin", "string"), "repeats-crowd")
-    tasks = 1 + packed.count() // CROWD_STRINGS
-    dealt = packed.coalesce(1) if tasks == 1 else packed.repartitionByRange(tasks, "anchor", "row", "begin")
-    hashed = materialize(dealt.mapInArrow(tidy(_crowd(tasks == 1)), CROWD), "repeats-windows")
-    again = hashed.where("h1 is not null").groupBy("h1", "h2").count().where(F.col("count") > 1).select("h1", "h2")
-    across = hashed.where("not known").join(again, ["h1", "h2"])
-    counted = hashed.where("h1 is null").select("row", "doc", "lo", "hi").unionByName(across.select("row", "doc", "lo", "hi"))
-    return whole.unionByName(near).unionByName(counted)
+    records = materialize(docs.mapInArrow(tidy(_records), RECORD), "repeats-records")
+    kinds = _kinds(records.withColumn("times", F.size("starts")), F.col("starts")[0], "distance", "width")
+    live = kinds.groupBy("anchor").agg(F.sum("times").alias("in_all"), F.count("*").alias("kinds")).where("in_all > 1").select("anchor", "kinds")
+    found = materialize(kinds.join(live, "anchor"), "repeats-kinds")
+    again = materialize(found.where("times > 1").select("anchor", "span_hash"), "repeats-again")
+    spans = records.join(checked_broadcast(again), ["anchor", "span_hash"], "left_semi").select("row", "doc", "starts", (F.col("width") + LENGTH).cast("long").alias("length"))
+    mixed = found.where("kinds > 1")
+    places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "distance", "width")).alias("places")), "repeats-places")
+    texts = docs.mapInArrow(tidy(_compress), "row long, doc long, text binary").join(places, ["row", "doc"])
+    strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(tidy(_fetch), STRING), "repeats-strings")
+    names = [f.split()[0] for f in STRING.split(", ")]
+    for step in STEPS:
+        crowded = materialize(strings.groupBy("anchor").count().where(F.col("count") > GROUP).select("anchor"), "repeats-crowded")
+        calm = strings.join(checked_broadcast(crowded), "anchor", "left_anti").select(names)
+        spans = spans.unionByName(calm.repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(tidy(_blocks), SPAN))
+        if crowded.isEmpty():
+            break
+        parts = materialize(strings.join(checked_broadcast(crowded), "anchor", "left_semi").select(names).mapInArrow(tidy(_parts(step)), PART), "repeats-parts")
+        kept = _kinds(parts.withColumn("times", F.lit(1)), F.col("begin")).select("anchor", "span_hash", "times", *(F.col(c).alias(f"first_{c}") for c in ("row", "doc", "begin")))
+        known = materialize(parts.join(kept, ["anchor", "span_hash"]), "repeats-known")
+        spans = spans.unionByName(known.where("times > 1").select("row", "doc", F.array("begin").alias("starts"), F.length("string").cast("long").alias("length")))
+        strings = known.where("row = first_row and doc = first_doc and begin = first_begin").select(names)
+    return spans
 
 
 def _merge(batches):
     """(row, doc, spans): overlapping and touching spans of a document become one; flat list lo, hi, lo, hi, ..."""
-    for batch in batches:
+    for batch in slices(batches):
         out = []
-        for los, his in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-            lo, hi = np.array(los), np.array(his)
+        for found in batch.column(2).to_pylist():
+            sizes = [len(f["starts"]) for f in found]
+            lo = np.concatenate([np.array(f["starts"], np.int64) for f in found])
+            hi = lo + np.repeat(np.array([f["length"] for f in found], np.int64), sizes)
             order = np.argsort(lo, kind="stable")
             lo, hi = lo[order], np.maximum.accumulate(hi[order])
             gap = np.flatnonzero(lo[1:] > hi[:-1])
@@ -353,14 +288,15 @@ def _merge(batches):
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.list_(pa.int64()))], ["row", "doc", "spans"])
 
 
-def rows_with_spans(docs: DataFrame) -> DataFrame:
-    """``docs`` with a column __spans (null: nothing repeats). Rows that repeat with id and text count as repeats
-    of one another and have the same spans."""
-    keyed = docs.withColumn("__row", F.xxhash64("doc_id", "text")).withColumn("__doc", F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)))
-    spans = repeated_spans(keyed.select(F.col("__row").alias("row"), F.col("__doc").alias("doc"), "text"))
-    merged = materialize(spans.groupBy("row", "doc").agg(F.collect_list("lo").alias("los"), F.collect_list("hi").alias("his")).mapInArrow(tidy(_merge), "row long, doc long, spans array<long>"), "repeats-spans")
-    small = checked_broadcast(merged.select(F.col("row").alias("__row"), F.col("doc").alias("__doc"), F.col("spans").alias("__spans")))
-    return keyed.join(small, ["__row", "__doc"], "left").select(*docs.columns, "__spans")
+def rows_with_spans(docs: DataFrame) -> tuple[DataFrame, str]:
+    """``docs`` with one more column, and that column's name: a row's spans (null: nothing repeats). Rows that repeat
+    with id and text count as repeats of one another and have the same spans."""
+    row, doc, spans = free_names(docs, "repeats_row", "repeats_doc", "repeats_spans")
+    keyed = docs.withColumn(row, F.xxhash64("doc_id", "text")).withColumn(doc, F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)))
+    found = repeated_spans(keyed.select(F.col(row).alias("row"), F.col(doc).alias("doc"), "text"))
+    merged = materialize(found.groupBy("row", "doc").agg(F.collect_list(F.struct("starts", "length")).alias("found")).mapInArrow(tidy(_merge), "row long, doc long, spans array<long>"), "repeats-spans")
+    small = checked_broadcast(merged.select(F.col("row").alias(row), F.col("doc").alias(doc), F.col("spans").alias(spans)))
+    return keyed.join(small, [row, doc], "left").select(*docs.columns, spans), spans
 
 
 def _cut(data: bytes, spans: list[int] | None) -> tuple[bytes, int]:
@@ -392,23 +328,26 @@ def _digest(batches):
 def measure_repeats(docs: DataFrame) -> DataFrame:
     """Per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256. Null text counts as empty; texts
     shorter than the window keep all; null ids are documents like others."""
-    return rows_with_spans(docs.select("doc_id", "text")).select("doc_id", "text", "__spans").mapInArrow(tidy(_digest), OUT)
+    rows, spans = rows_with_spans(docs.select("doc_id", "text"))
+    return rows.select("doc_id", "text", spans).mapInArrow(tidy(_digest), OUT)
 
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """``docs`` with the repeated bytes cut out of text (characters cut in two are dropped) and, where the column
-    exists, n_chars brought up to date; all rows and columns stay."""
+    exists, n_chars brought up to date; all rows and columns stay, whatever their names. Null and short texts stay as
+    they are; repeated rows lose the same bytes; an empty table gives none."""
 
     names = docs.columns
+    rows, found = rows_with_spans(docs)
 
     def clean(batches):
         for batch in batches:
             texts = []
-            for text, spans in zip(batch.column("text").to_pylist(), batch.column("__spans").to_pylist(), strict=True):
+            for text, spans in zip(batch.column("text").to_pylist(), batch.column(found).to_pylist(), strict=True):
                 texts.append(text if not spans else _cut(text.encode("utf-8", "replace"), spans)[0].decode("utf-8", "ignore"))
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in names], names)
 
-    cleaned = rows_with_spans(docs).mapInArrow(tidy(clean), docs.schema)
+    cleaned = rows.mapInArrow(tidy(clean), docs.schema)
     return cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else cleaned
 
 

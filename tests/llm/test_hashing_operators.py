@@ -39,7 +39,8 @@ def test_exact_dedup(spark):
         for i in ids:
             r = got[(i, sha)]
             assert (r["keep_id"], r["group_size"], r["kept"]) == (keep, len(ids), i == keep)
-    left = exact_dedup.drop_exact(frame(spark, rows).selectExpr("*", "1 AS n", "2 AS p", "3 AS id")).collect()
+    left = exact_dedup.drop_exact(frame(spark, rows).selectExpr("*", "1 AS n", "2 AS p", "3 AS id", "4 AS dedup_sha", "5 AS DEDUP_KEEP")).collect()
+    assert {(r["dedup_sha"], r["DEDUP_KEEP"]) for r in left} == {(4, 5)}
     assert sorted(str(r["doc_id"]) for r in left) == sorted(["0", "2", "3", "4", "6", "6", "7", "8", "9", "10", "100"]) and left[0]["n"] == 1
     assert exact_dedup.mark_exact(frame(spark, [])).collect() == []
 
@@ -210,7 +211,6 @@ def brute_repeats(rows, least=200):
 def test_repeats(spark, monkeypatch, crowded):
     if crowded:
         monkeypatch.setattr(suffix_dedup, "GROUP", 5)
-        monkeypatch.setattr(suffix_dedup, "CROWD_STRINGS", 40)
     rnd = random.Random(5)
     word = lambda n: "".join(rnd.choice("abcdeé fgh ") for _ in range(n))
     shared = [word(rnd.randint(150, 900)) for _ in range(8)]
@@ -225,8 +225,9 @@ def test_repeats(spark, monkeypatch, crowded):
 def test_repeats_removed_from_documents(spark):
     passage = "".join(chr(97 + k * k % 26) + str(k) for k in range(120))
     rows = [(1, "left " + passage + " right", "en", 5), (2, "other " + passage, None, None), (3, None, "de", 0)]
-    df = spark.createDataFrame(rows, "doc_id long, text string, row string, n_chars long")
+    df = spark.createDataFrame(rows, "doc_id long, text string, row string, n_chars long").selectExpr("*", "7 AS repeats_row", "8 AS Repeats_Spans", "9 AS starts")
     got = {r["doc_id"]: r for r in suffix_dedup.remove_repeats(df).collect()}
     assert got[1]["text"] == "left right" or passage[:100] not in got[1]["text"]
+    assert {tuple(r)[-3:] for r in got.values()} == {(7, 8, 9)}
     assert got[1]["n_chars"] == len(got[1]["text"]) and got[1]["row"] == "en" and got[3]["text"] is None
     assert suffix_dedup.measure_repeats(frame(spark, [])).collect() == []
