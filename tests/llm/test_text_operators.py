@@ -1,7 +1,9 @@
 """Piece codec, quality, pages, licences, toxicity, fingerprints."""
 
 import hashlib
+import os
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -98,6 +100,69 @@ def test_pages(spark):
     assert page_diff.extract_main_text(spark.createDataFrame([], "page_id long, url string, html string")).collect() == []
 
 
+def brute_pages(rows):
+    """Main texts by definition: every page against the nearest distinct pages of its host, one after another."""
+    read = {}
+    for i, url, page in rows:
+        host, path = page_diff.split_url(url or "")
+        read[i] = (host, path, blocks(page or ""))
+    out = {}
+    for i, (host, path, mine) in read.items():
+        lines = tuple(b.text for b in mine)
+        kinds = {}
+        for h, p, found in read.values():
+            if h == host:
+                t = tuple(b.text for b in found)
+                kinds[t] = min(kinds.get(t, p), p)
+        order = sorted(kinds, key=kinds.get)
+        at, own = order.index(lines), kinds[lines]
+        left, right = [*reversed(order[:at])][: page_diff.REACH], order[at + 1 :][: page_diff.REACH]
+        like = lambda t: len(os.path.commonprefix([own, kinds[t]]))
+        votes, met, seen = Counter(), 0, 0
+        while (left or right) and met < page_diff.MEETINGS:
+            other = left.pop(0) if left and (not right or like(left[0]) >= like(right[0])) else right.pop(0)
+            seen += 1
+            both = set(lines) & set(other)
+            places = [k for k, x in enumerate(lines) if x in both]
+            found = page_diff.common_lines([hash(lines[k]) for k in places], [hash(x) for x in other if x in both])
+            met += bool(found)
+            votes.update(places[k] for k in found)
+        gone = {k for k, v in votes.items() if v >= min(page_diff.VOTES, seen)}
+        article = any(b.content and not b.dropped for b in mine)
+        out[i] = "\n".join(b.text for k, b in enumerate(mine) if not b.dropped and (b.content or (not article and k not in gone)))
+    return out
+
+
+def test_pages_against_brute_force(spark):
+    rnd = random.Random(6)
+    menus = [f"<div>{m}</div>" for m in ("Start here", "All topics", "Old news", "Write to us", "Imprint", "Terms of use")]
+    rows = []
+    for k in range(1150):
+        body = f"<p>story {k} of {rnd.random()}</p>" + (f"<p>quoted {rnd.randint(0, 300)}</p>" if k % 3 else "")
+        body = f"<article>{body}</article>" if k % 4 == 0 else body
+        page = "".join(rnd.sample(menus, rnd.randint(0, 2))) + body + rnd.choice(menus)
+        host = "big.org" if k < 900 else f"s{k % 40}.org"
+        rows.append((k, f"http://{host}/{rnd.choice('abc')}/{k:04}", page))
+    rows += [(2000 + k, f"http://big.org/b/copy{k}", rows[5][2]) for k in range(150)]  # more copies than are looked at
+    expected = brute_pages(rows)
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        for parts in (3, 17):
+            spark.conf.set("spark.sql.shuffle.partitions", parts)
+            got = page_diff.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+            assert {r["page_id"]: r["text"] for r in got} == expected
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert sum(r["n_shared"] for r in got) > 1000 and all(r["n_lines"] >= r["n_shared"] + r["n_markup"] for r in got)
+
+
+def test_pages_edge_cases(spark):
+    rows = [(None, "http://a.com/x", "<p>one"), (1, "http://a.com/x", "<p>one"), (2, "http://a.com/x", "<p>" + "long text " * 40_000), (3, "::::", None)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").selectExpr("*", "1 AS row", "2 AS page", "3 AS shared", "4 AS host")
+    got = {r["page_id"]: r for r in page_diff.extract_main_text(df).collect()}
+    assert [got[i]["n_chars"] for i in (None, 1, 2, 3)] == [3, 3, 10 * 40_000 - 1, 0]
+
+
 def test_blocks_of_broken_pages():
     page = '<title>t</title><script>var a="</p>";</script><header>x</header><main><div class="ad">q<p>z</div><article><h1>T&eacute;</h1><p>a<br>b<p class=notice>n<p title="a>b">c &lt;d</article><div id="comments"><p>hey</div></main><footer>f'
     assert [b.text for b in blocks(page) if b.content and not b.dropped] == ["Té", "a b", "c <d"]
