@@ -1,9 +1,10 @@
 """Quality by importance resampling: hashed n-gram models of target and raw text, drawn by Gumbel top-k.
 
 Target text is what the labels call good; raw text is the whole corpus. A document's importance weight is the
-likelihood ratio of the two models; the k documents with the largest weight plus Gumbel noise are the sample
-without replacement that the weights ask for. k is the number of documents on the good side of a boundary that
-labelled rows calibrate."""
+likelihood ratio of the two models over all its n-grams; the k documents with the largest log weight plus standard
+Gumbel noise are the sample without replacement that the weights ask for. So the noise decides between documents whose
+weights differ by a few units, and only k says how many stay: given, or as many as weigh no less than the least good
+labelled row beyond the best cut between good and bad ones."""
 
 from __future__ import annotations
 
@@ -19,8 +20,8 @@ from pyspark.sql import functions as F
 from seqmine.llm.common import Memo, checked_broadcast, materialize, slices, table, tidy
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample
 
-#: Buckets of the hashed n-grams; n-grams a weight counts for and that a text's mean is drawn towards zero by.
-BUCKETS, EFFECTIVE, SHRINK = 1 << 14, 200.0, 4.0
+#: Buckets of the hashed n-grams.
+BUCKETS = 1 << 14
 _TOKEN = re.compile(r"\w+|[^\w\s]")
 _REPEAT = zlib.crc32(b"<repeat>")
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -92,7 +93,7 @@ class Importance:
                 weights, sizes = [], []
                 for text in batch.column(0).to_pylist():
                     b = made.buckets(text or "")
-                    weights.append(EFFECTIVE * float(ratio[b].sum()) / (len(b) + SHRINK))
+                    weights.append(float(ratio[b].sum()))
                     sizes.append(len(b))
                 yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(weights, pa.float64()), pa.array(sizes, pa.int64())], ["doc_id", *more, "log_weight", "n_grams"])
 
@@ -105,8 +106,8 @@ def _log_model(counts: np.ndarray) -> np.ndarray:
 
 def fit(docs: DataFrame, labels: DataFrame, limit: int = LABEL_ROWS) -> Importance:
     """Raw model over all documents; target model and boundary from at most ``limit`` labelled rows. The boundary
-    is midway in the widest stretch of weights with the best balanced accuracy. Without labelled rows of both
-    kinds, all is kept."""
+    is the least weight of a good row beyond the cut with the best balanced accuracy. Without labelled rows of both
+    kinds, all is kept. Null texts count as empty, null labels as unlabelled; rows that repeat count as often."""
     sample = materialize(labelled_sample(docs, labels, "quality", None, limit), "quality-sample")
     model = Importance(_log_model(bucket_counts(sample.where("y = 1"))) - _log_model(bucket_counts(docs)), float("-inf"))
     rows = model.weigh(sample, ("y",)).select("log_weight", "y").collect()  # at most `limit` rows
@@ -120,7 +121,7 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = LABEL_ROWS) -> Importan
         # Cuts as good as the best up to a tenth of a per cent of the rejected class; the lowest of them keeps most.
         cut = int(np.flatnonzero(gain >= gain.max() - 0.001)[0])
         if 0 < cut < len(w):
-            model.boundary = float((w[cut - 1] + w[cut]) / 2)
+            model.boundary = float(w[cut:][good[cut:]].min(initial=w[-1]))
     return model
 
 
@@ -162,7 +163,8 @@ def resample(weights: DataFrame, k: int | None = None, boundary: float = 0.0, se
 
 
 def judge(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, log_weight, n_grams, gumbel_key, kept for every row of ``docs``."""
+    """doc_id, log_weight, n_grams, gumbel_key, kept for every row of ``docs``, null ids included. Empty and null texts
+    weigh 0; rows that repeat an id and text have one key and stay or go together; an empty table gives no rows."""
     model = fit(docs, labels)
     return resample(model.weigh(docs), boundary=model.boundary)
 

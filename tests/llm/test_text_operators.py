@@ -1,8 +1,11 @@
 """Piece codec, quality, pages, licences, toxicity, fingerprints."""
 
 import hashlib
+import math
 import os
 import random
+import re
+import zlib
 from collections import Counter
 
 import numpy as np
@@ -82,6 +85,54 @@ def test_quality(spark):
     assert quality.judge(docs.limit(0), labels).collect() == [] and all(r["kept"] for r in quality.judge(docs, labels.limit(0)).collect())
 
 
+def brute_buckets(text):
+    """Buckets of all n-grams, one after another in plain integers."""
+    tokens = re.findall(r"\w+|[^\w\s]", text)
+    shapes, words = [], []
+    for k, t in enumerate(tokens):
+        words.append(zlib.crc32(t.lower().encode()))
+        if k and words[k] == words[k - 1]:
+            shapes.append(zlib.crc32(b"<repeat>"))
+        elif t.isupper() and len(t) > 1:
+            shapes.append(zlib.crc32(b"X"))
+        elif t.isdigit():
+            shapes.append(zlib.crc32(b"9"))
+        elif not t[0].isalnum():
+            shapes.append(zlib.crc32(t.encode()))
+        else:
+            shapes.append(zlib.crc32((("X" if t[0].isupper() else "x") + str(min(len(t), 12) // 3)).encode()))
+    codes = [3 * w for w in words] + [5 * a + 7919 * b for a, b in zip(words, words[1:], strict=False)]
+    codes += [11 * a + 104729 * b for a, b in zip(shapes, shapes[1:], strict=False)] + [13 * a + 7907 * b + 15485863 * c for a, b, c in zip(shapes, shapes[1:], shapes[2:], strict=False)]
+    return [(c * 0x9E3779B97F4A7C15 % 2**64) >> 50 for c in codes]
+
+
+def test_quality_against_brute_force(spark):
+    rnd = random.Random(8)
+    words = "river stone green home bread The hand FREE 12 é , ! cash cash".split()
+    docs = [(k, " ".join(rnd.choice(words[: 8 if k % 3 else 13]) for _ in range(rnd.randint(0, 40)))) for k in range(400)]
+    labels = [(k, int(k % 3 != 0), 0) for k in range(0, 400, 2)]
+    noise = {r[0]: r[1] for r in spark.createDataFrame(docs, KIND).selectExpr("doc_id", "(pmod(xxhash64(doc_id, 11), 4503599627370496) + 0.5) / 4503599627370496").collect()}
+    found = {i: Counter(brute_buckets(t)) for i, t in docs}
+    target, raw = Counter(), Counter()
+    for i, c in found.items():
+        raw += c
+        if i % 2 == 0 and i % 3:
+            target += c
+    model = lambda c, b: math.log((c[b] + 1) / (c.total() + quality.BUCKETS))
+    weight = {i: sum(n * (model(target, b) - model(raw, b)) for b, n in c.items()) for i, c in found.items()}
+    marked = sorted((weight[i], q) for i, q, _ in labels)
+    gains = [sum(q == 0 for _, q in marked[:k]) / sum(q == 0 for _, q in marked) - sum(q for _, q in marked[:k]) / sum(q for _, q in marked) for k in range(len(marked) + 1)]
+    cut = next(k for k, g in enumerate(gains) if g >= max(gains) - 0.001)
+    boundary = min(w for w, q in marked[cut:] if q)
+    keys = {i: w - math.log(-math.log(float(noise[i]))) for i, w in weight.items()}
+    k = sum(w >= boundary - 1e-9 for w in weight.values())
+    expected = set(sorted(keys, key=keys.get)[-k:])
+    got = quality.judge(spark.createDataFrame(docs, KIND), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")).collect()
+    assert all(abs(r["log_weight"] - weight[r["doc_id"]]) < 1e-6 and abs(r["gumbel_key"] - keys[r["doc_id"]]) < 1e-6 for r in got)
+    assert {r["doc_id"] for r in got if r["kept"]} == expected
+    assert expected != {i for i, w in weight.items() if w >= boundary - 1e-9}  # the draw decides near the border
+
+
 def test_gumbel_top_k(spark):
     rows = [(k, float(k % 3), 10) for k in range(2000)] + [(5, 2.0, 10)]
     got = quality.resample(spark.createDataFrame(rows, "doc_id long, log_weight double, n_grams long"), k=500).collect()
