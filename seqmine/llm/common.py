@@ -54,19 +54,54 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     path = f"{stage_root(spark)}/{name}-{uuid.uuid4().hex}"
     _stages.append(path)
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stage = path
+    return out
 
 
 _stages: list[str] = []
 
 
+def _delete(spark: SparkSession, paths: list[str]) -> None:
+    for p in paths:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def drop_stages(spark: SparkSession) -> int:
     """Delete the stage files that this driver wrote, once the results that read them are written; their number."""
-    jvm, n = spark.sparkContext._jvm, len(_stages)
-    while _stages:
-        path = jvm.org.apache.hadoop.fs.Path(_stages.pop())
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-    return n
+    paths = _stages[:]
+    _stages.clear()
+    _delete(spark, paths)
+    return len(paths)
+
+
+def discard(stage: DataFrame) -> None:
+    """Delete one stage file that nothing will read again."""
+    _stages.remove(stage._stage)
+    _delete(stage.sparkSession, [stage._stage])
+
+
+class Scratch:
+    """Stage files written in this context are deleted at its end, but for those given to ``keep``."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.kept = spark, set()
+
+    def keep(self, stage: DataFrame) -> DataFrame:
+        self.kept.add(stage._stage)
+        return stage
+
+    def __enter__(self):
+        self.before = set(_stages)
+        return self
+
+    def __exit__(self, kind, *_):
+        gone = [p for p in _stages if p not in self.before and p not in self.kept]
+        for p in gone:
+            _stages.remove(p)
+        if kind is None:
+            _delete(self.spark, gone)
 
 
 def checked_broadcast(small: DataFrame, limit: int = BROADCAST_ROWS, most_bytes: int = BROADCAST_BYTES) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, materialize, slices, table, tidy
+from seqmine.llm.common import Scratch, checked_broadcast, materialize, slices, table, tidy
 from seqmine.llm.html_blocks import Block
 
 KEYED = "row long, page long, host string, path string, kind long, keys array<long>"
@@ -210,9 +210,10 @@ def extract_main_text(pages: DataFrame) -> DataFrame:
     its first part; a page without a neighbour shares nothing; whole pages of any length are read. Rows that repeat are
     one page to their neighbours and are all returned. Empty input: no rows."""
     rows = pages.select(F.xxhash64("page_id", "url", "html").alias("row"), F.coalesce(F.col("page_id").cast("long"), F.lit(-1)).alias("page"), "page_id", "url", "html")
-    keyed = materialize(rows.select("row", "page", "url", "html").mapInArrow(tidy(_keys), KEYED), "pages-keys")
-    shared = materialize(shared_lines(keyed.select("host", "path", "kind", "keys")), "pages-shared")
-    of_row = materialize(keyed.select("row", "page", "host", "kind").join(checked_broadcast(shared), ["host", "kind"]).select("row", "page", "shared").dropDuplicates(["row", "page"]), "pages-found")
+    with Scratch(pages.sparkSession) as scratch:
+        keyed = materialize(rows.select("row", "page", "url", "html").mapInArrow(tidy(_keys), KEYED), "pages-keys")
+        shared = materialize(shared_lines(keyed.select("host", "path", "kind", "keys")), "pages-shared")
+        of_row = scratch.keep(materialize(keyed.select("row", "page", "host", "kind").join(checked_broadcast(shared), ["host", "kind"]).select("row", "page", "shared").dropDuplicates(["row", "page"]), "pages-found"))
     joined = rows.join(checked_broadcast(of_row), ["row", "page"], "left")
     return joined.select("page_id", "url", "html", "shared").mapInArrow(tidy(_texts), OUT)
 

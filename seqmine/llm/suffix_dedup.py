@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, free_names, materialize, slices, table, tidy
+from seqmine.llm.common import Scratch, checked_broadcast, discard, free_names, materialize, slices, table, tidy
 
 #: Bytes of a repeated string, and of the grams among which anchors are chosen.
 LENGTH, GRAM = 200, 40
@@ -249,12 +249,14 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     records = materialize(docs.mapInArrow(tidy(_records), RECORD), "repeats-records")
-    kinds = _kinds(records.withColumn("times", F.size("starts")), F.col("starts")[0], "distance", "width")
-    live = kinds.groupBy("anchor").agg(F.sum("times").alias("in_all"), F.count("*").alias("kinds")).where("in_all > 1").select("anchor", "kinds")
-    found = materialize(kinds.join(live, "anchor"), "repeats-kinds")
-    again = materialize(found.where("times > 1").select("anchor", "span_hash"), "repeats-again")
-    spans = records.join(checked_broadcast(again), ["anchor", "span_hash"], "left_semi").select("row", "doc", "starts", (F.col("width") + LENGTH).cast("long").alias("length"))
-    mixed = found.where("kinds > 1")
+    live = records.groupBy("anchor").agg(F.sum(F.size("starts")).alias("times")).where("times > 1").select("anchor")
+    alive = materialize(records.join(live, "anchor", "left_semi"), "repeats-live")
+    discard(records)
+    kinds = materialize(_kinds(alive.withColumn("times", F.size("starts")), F.col("starts")[0], "distance", "width"), "repeats-kinds")
+    again = kinds.where("times > 1").select("anchor", "span_hash")
+    spans = alive.join(again, ["anchor", "span_hash"], "left_semi").select("row", "doc", "starts", (F.col("width") + LENGTH).cast("long").alias("length"))
+    several = kinds.groupBy("anchor").count().where(F.col("count") > 1).select("anchor")
+    mixed = kinds.join(several, "anchor", "left_semi")
     places = materialize(mixed.groupBy("row", "doc").agg(F.collect_list(F.struct("anchor", "begin", "distance", "width")).alias("places")), "repeats-places")
     texts = docs.mapInArrow(tidy(_compress), "row long, doc long, text binary").join(places, ["row", "doc"])
     strings = materialize(texts.select("row", "doc", "text", "places").mapInArrow(tidy(_fetch), STRING), "repeats-strings")
@@ -293,8 +295,9 @@ def rows_with_spans(docs: DataFrame) -> tuple[DataFrame, str]:
     with id and text count as repeats of one another and have the same spans."""
     row, doc, spans = free_names(docs, "repeats_row", "repeats_doc", "repeats_spans")
     keyed = docs.withColumn(row, F.xxhash64("doc_id", "text")).withColumn(doc, F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)))
-    found = repeated_spans(keyed.select(F.col(row).alias("row"), F.col(doc).alias("doc"), "text"))
-    merged = materialize(found.groupBy("row", "doc").agg(F.collect_list(F.struct("starts", "length")).alias("found")).mapInArrow(tidy(_merge), "row long, doc long, spans array<long>"), "repeats-spans")
+    with Scratch(docs.sparkSession) as scratch:
+        found = repeated_spans(keyed.select(F.col(row).alias("row"), F.col(doc).alias("doc"), "text"))
+        merged = scratch.keep(materialize(found.groupBy("row", "doc").agg(F.collect_list(F.struct("starts", "length")).alias("found")).mapInArrow(tidy(_merge), "row long, doc long, spans array<long>"), "repeats-spans"))
     small = checked_broadcast(merged.select(F.col("row").alias(row), F.col("doc").alias(doc), F.col("spans").alias(spans)))
     return keyed.join(small, [row, doc], "left").select(*docs.columns, spans), spans
 

@@ -1,14 +1,15 @@
-"""Toxicity by a weighted lexicon: folded words matched with an Aho-Corasick automaton, exception phrases
-taken out, hits set against length and calibrated.
+"""Toxicity by a weighted lexicon: whole texts are folded, matched once with an Aho-Corasick automaton, exception
+phrases taken out, hits set against length and calibrated.
 
-The lexicon (words and stems) and its weights are learned from labelled rows that are not held out."""
+Lexicon (words and stems), weights and exception phrases are learned from labelled rows that are not held out.
+Evidence is counted in distinct surroundings, so a text that is repeated with small changes counts once."""
 
 from __future__ import annotations
 
 import math
 import re
 import zlib
-from collections import Counter
+from collections import Counter, defaultdict
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -16,16 +17,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import Memo, materialize, table, tidy
+from seqmine.llm.common import Memo, materialize, slices, table, tidy
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample, one_per_copy
 
-#: Entries of the lexicon at most, the strongest first; stem lengths tried; evidence (G squared) and weight an entry needs.
-MAX_ENTRIES, STEMS, EVIDENCE, LEAST_WEIGHT = 5_000, range(3, 10), 30.0, 2.0
+#: Letters of a stem; words a stem has to stand for besides the lexicon's own; evidence (G squared), weight (log odds) and
+#: toxic surroundings that an entry needs; clean surroundings, and no toxic one, that make a phrase an exception.
+STEMS, STEM_WORDS, EVIDENCE, LEAST_WEIGHT, LEAST_SEEN, EXCEPTION_ROWS = range(4, 10), 3, 30.0, 2.0, 3, 3
 # Look-alike letters, and digits and signs that stand for letters inside words.
 HOMOGLYPHS = str.maketrans("аеорсухіјѕѵԁɡһкмтνοραετιкΑΒΕΗΙΚΜΝΟΡΤΧ", "aeopcyxijsvdghkmtvopaetikabehikmnoptx")
 SUBSTITUTES = str.maketrans("0134578@$!|€", "oieastbasile")
-#: Phrases whose words are not hits although one of them is in the lexicon.
-EXCEPTIONS = ("trash can", "trash bag", "clown fish", "class clown", "idiot proof", "disgusting food")
 _LETTERS = re.compile(r"[^\W\d_]+")
 _REPEAT = re.compile(r"(.)\1{2,}")
 #: Letters beyond Latin, which may be look-alikes.
@@ -55,12 +55,21 @@ def fold(word: str) -> list[str]:
     return list(dict.fromkeys(f for f in forms if f))
 
 
+def _reading(word: str) -> tuple[str, str]:
+    """(the word's letters as they stand, parts between spaces; its other spellings, each between line breaks)."""
+    forms = fold(word)
+    if len(forms) == 1:
+        return forms[0], ""
+    parts = _LETTERS.findall(word.lower().translate(HOMOGLYPHS))
+    return " ".join(parts), "".join(f" {f} \n" for f in forms if f not in parts)
+
+
 @dataclass
 class Lexicon:
     """entries: ' stem' or ' word ' to weight. exceptions: phrases of folded words. link: logistic coefficients."""
 
     entries: dict[str, float]
-    exceptions: tuple[str, ...] = EXCEPTIONS
+    exceptions: tuple[str, ...] = ()
     link: tuple[float, ...] = (-4.0, 0.0, 0.0, 0.0)
     _machine: object = field(default=None, repr=False, compare=False)
 
@@ -77,44 +86,40 @@ class Lexicon:
             machine = ahocorasick.Automaton()
             for e, w in self.entries.items():
                 machine.add_word(e, (len(e), w))
-            machine.make_automaton()
+            for phrase in self.exceptions:
+                machine.add_word(f" {phrase} ", (len(phrase) + 2, None))
+            if len(machine):
+                machine.make_automaton()
             self._machine = machine
-            self.weights = Memo(self._weight, 200_000)
-            self.phrases = [tuple(p.split()) for p in self.exceptions]
+            self.readings = Memo(_reading, 200_000)
         return self
 
-    def _weight(self, word: str) -> float:
-        """The weight of the longest entry that a spelling of ``word`` starts with or equals."""
-        if not self.entries:
-            return 0.0
-        best = (0, 0.0)
-        for form in fold(word):
-            for end, (size, w) in self._machine.iter(f" {form} "):
-                if end == size - 1:
-                    best = max(best, (size, w))
-        return best[1]
+    def folded(self, text: str) -> tuple[str, int]:
+        """(the text to scan, words): all words' letters in order, then other spellings of disguised words."""
+        read = list(map(self.readings.__getitem__, text.split()))
+        more = "".join([b for _, b in read if b])
+        return f" {' '.join([a for a, _ in read if a])} \n{more}", len(read)
+
+    def matches(self, scanned: str) -> list[tuple[int, int, float]]:
+        """(place, length, weight): the longest entry at each word's beginning, none inside an exception phrase."""
+        if not len(self._machine):
+            return []
+        best: dict[int, tuple[int, float]] = {}
+        spared: list[tuple[int, int]] = []
+        for end, (size, w) in self._machine.iter(scanned):
+            at = end - size + 1
+            if w is None:
+                spared.append((at, end))
+            elif size > best.get(at, (0, 0.0))[0]:
+                best[at] = (size, w)
+        return [(at, size, w) for at, (size, w) in sorted(best.items()) if not any(lo <= at < hi for lo, hi in spared)]
 
     def measure(self, text: str) -> tuple[float, int, int]:
-        """(sum of weights, hits, words) of a whole text."""
-        words = text.split()
-        weights = list(map(self.weights.__getitem__, words))
-        total = sum(weights)
-        if not total:
-            return 0.0, 0, len(words)
-        hits = 0
-        for k, w in enumerate(weights):
-            if w and self._excepted(words, k):
-                total -= w
-            elif w:
-                hits += 1
-        return total, hits, len(words)
-
-    def _excepted(self, words: list[str], k: int) -> bool:
-        for p in self.phrases:
-            for at in range(max(0, k - len(p) + 1), k + 1):
-                if at + len(p) <= len(words) and all(q in fold(w) for q, w in zip(p, words[at : at + len(p)], strict=True)):
-                    return True
-        return False
+        """(sum of weights, hits, words) of a whole text. A word that is repeated adds less each time."""
+        scanned, words = self.folded(text)
+        found = self.matches(scanned)
+        times = Counter((scanned[at : scanned.find(" ", at + 1)], w) for at, _, w in found)
+        return sum(w * (1 + math.log(n)) for (_, w), n in times.items()), len(found), words
 
     def score(self, measured: tuple[float, int, int]) -> float:
         a, *b = self.link
@@ -124,7 +129,7 @@ class Lexicon:
 
 def features(total: float, hits: int, words: int) -> tuple[float, float, float]:
     """What the calibration sees: any hit, the sum of weights, and the sum set against length."""
-    return (float(hits > 0), math.log1p(total), math.log1p(1000 * total / (words + 20)))
+    return (float(hits > 0), math.log1p(max(0.0, total)), math.log1p(1000 * max(0.0, total) / (words + 20)))
 
 
 def _spellings(word: str) -> tuple[str, ...]:
@@ -136,13 +141,13 @@ def _spellings(word: str) -> tuple[str, ...]:
     return tuple(dict.fromkeys(out))
 
 
-def _count(sample: DataFrame, candidates: frozenset[str] | None) -> DataFrame:
-    """Documents a candidate entry occurs in, by label: (entry, toxic, clean); per task sums, then a partial aggregate."""
+def _count(sample: DataFrame) -> DataFrame:
+    """Rows a possible entry occurs in, by label: (entry, toxic, clean); sums a task, then a partial aggregate."""
 
     def run(batches):
-        of = Memo(_spellings if candidates is None else lambda w: tuple(s for s in _spellings(w) if s in candidates), 200_000)
+        of = Memo(_spellings, 200_000)
         counts: tuple[Counter, Counter] = (Counter(), Counter())
-        for batch in batches:
+        for batch in slices(batches):
             for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 counts[y == 1].update({s for w in set(text.split()) for s in of[w]})
         keys = list(counts[0].keys() | counts[1].keys())
@@ -153,6 +158,27 @@ def _count(sample: DataFrame, candidates: frozenset[str] | None) -> DataFrame:
     return sample.select("text", "y").mapInArrow(tidy(run), "entry string, toxic long, clean long").groupBy("entry").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
 
 
+def _surroundings(sample: DataFrame, likely: frozenset[str]) -> DataFrame:
+    """(word, toxic, clean): in how many different surroundings (the word before and the one after) folded words occur
+    that are in ``likely`` or begin with a stem of it."""
+
+    def run(batches):
+        of = Memo(lambda w: tuple(f for f in fold(w) if f" {f} " in likely or any(f" {f[:n]}" in likely for n in STEMS if n < len(f))), 200_000)
+        for batch in slices(batches):
+            found = set()
+            for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                words = text.split()
+                for k, w in enumerate(words):
+                    for form in of[w]:
+                        around = f"{words[k - 1] if k else ''} {words[k + 1] if k + 1 < len(words) else ''}"
+                        found.add((form, int(y == 1), zlib.crc32(around.lower().encode())))
+            cols = list(zip(*found, strict=True)) or [[]] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.string()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.int64())], ["word", "y", "around"])
+
+    seen = sample.select("text", "y").mapInArrow(tidy(run), "word string, y int, around long").distinct()
+    return seen.groupBy("word").agg(F.sum("y").alias("toxic"), F.sum(1 - F.col("y")).alias("clean"))
+
+
 def evidence(toxic: int, clean: int, n_toxic: int, n_clean: int) -> tuple[float, float]:
     """(G squared of the 2x2 table, log odds weight) of an entry."""
     n, both = n_toxic + n_clean, toxic + clean
@@ -163,6 +189,57 @@ def evidence(toxic: int, clean: int, n_toxic: int, n_clean: int) -> tuple[float,
     return g, math.log((toxic + 0.5) / (n_toxic + 1) * (n_clean + 1) / (clean + 0.5))
 
 
+def choose_entries(words: dict[str, tuple[int, int]], n_toxic: int, n_clean: int) -> dict[str, float]:
+    """Lexicon from words' (toxic, clean) surroundings. Words come first. A stem is judged by the words that are no
+    entries, of which it must cover several, and has to beat its extensions: no single longer stem and no single word
+    may account for nearly all of it."""
+
+    def weight(toxic: int, clean: int) -> float | None:
+        g, w = evidence(toxic, clean, n_toxic, n_clean)
+        return w if toxic >= LEAST_SEEN and g >= EVIDENCE and w >= LEAST_WEIGHT else None
+
+    entries = {f" {x} ": w for x, (t, c) in words.items() if (w := weight(t, c)) is not None}
+    under: dict[str, list[int]] = defaultdict(lambda: [0, 0, 0, 0])
+    for x, (t, c) in words.items():
+        if f" {x} " not in entries:
+            for n in STEMS:
+                if n < len(x):
+                    u = under[x[:n]]
+                    u[0], u[1], u[2], u[3] = u[0] + t, u[1] + c, u[2] + (t > 0), max(u[3], t)
+    stems: dict[str, float] = {}
+    for s in sorted(under, key=len):
+        t, c, n_words, most = under[s]
+        w = weight(t, c)
+        if w is None or n_words < STEM_WORDS or most >= 0.9 * t or any(s[:n] in stems for n in STEMS if n < len(s)):
+            continue
+        if any(u[0] >= 0.9 * t for x, u in under.items() if len(x) > len(s) and x.startswith(s)):
+            continue
+        stems[s] = w
+    kept = {e: w for e, w in entries.items() if not any(stems.get(e[1 : 1 + n], -9.0) >= w - 0.5 for n in STEMS)}
+    return kept | {f" {s}": w for s, w in stems.items()}
+
+
+def _exceptions(sample: DataFrame, lexicon: Lexicon) -> tuple[str, ...]:
+    """Two-word phrases around a hit that clean rows use in several surroundings and toxic ones never."""
+
+    def run(batches):
+        lex = lexicon.ready()
+        for batch in slices(batches):
+            out = []
+            for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                scanned, _ = lex.folded(text)
+                for at, _, _ in lex.matches(scanned):
+                    end = scanned.find(" ", at + 1)
+                    word, before, after = scanned[at + 1 : end], scanned[max(0, at - 80) : at].split(" "), scanned[end + 1 : end + 80].split(" ")
+                    around = zlib.crc32(" ".join([*before[-2:], *after[:2]]).encode())
+                    out += [(p, int(y == 1), around) for p in (f"{before[-1]} {word}", f"{word} {after[0]}") if p.replace(" ", "").isalpha() and " " in p.strip()]
+            cols = list(zip(*out, strict=True)) or [[]] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.string()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.int64())], ["phrase", "y", "around"])
+
+    seen = sample.select("text", "y").mapInArrow(tidy(run), "phrase string, y int, around long").distinct().groupBy("phrase").agg(F.sum("y").alias("toxic"), F.count("*").alias("rows"))
+    return tuple(sorted(r["phrase"] for r in seen.where((F.col("toxic") == 0) & (F.col("rows") >= EXCEPTION_ROWS)).collect()))
+
+
 def _fit_link(x: np.ndarray, y: np.ndarray) -> tuple[float, ...]:
     """Logistic coefficients by Newton's method with a small ridge."""
     x = np.hstack([np.ones((len(x), 1)), x])
@@ -176,35 +253,33 @@ def _fit_link(x: np.ndarray, y: np.ndarray) -> tuple[float, ...]:
     return tuple(float(v) for v in b)
 
 
+def _likely(n_toxic: int, n_clean: int):
+    """The test of ``evidence`` by rows as a Column condition, so that only likely entries reach the driver."""
+    t, c, n = F.col("toxic"), F.col("clean"), n_toxic + n_clean
+    part = lambda seen, row, col: F.when(seen > 0, 2 * seen * F.log(seen * n / (row * col))).otherwise(0.0)
+    g = part(t, t + c, F.lit(n_toxic)) + part(c, t + c, F.lit(n_clean)) + part(n_toxic - t, n - t - c, F.lit(n_toxic)) + part(n_clean - c, n - t - c, F.lit(n_clean))
+    return (t >= LEAST_SEEN) & (g >= EVIDENCE) & (F.log((t + 0.5) / (n_toxic + 1) * (n_clean + 1) / (c + 0.5)) >= LEAST_WEIGHT / 2)
+
+
 def fit(docs: DataFrame, labels: DataFrame, limit: int = LABEL_ROWS) -> Lexicon:
-    """Learn entries, weights and calibration from at most ``limit`` labelled rows outside the held-out fold.
-    Without labels of both kinds the lexicon is empty and every score is low."""
+    """Learn entries, weights, exceptions and calibration from at most ``limit`` labelled rows outside the held-out
+    fold. Without labels of both kinds (an empty table has none) the lexicon is empty and every score is low. What
+    reaches the driver are words of those rows that pass the test of evidence, all of them."""
     held_in = F.crc32(F.col("doc_id").cast("string")) % 5 != 0
     sample = materialize(one_per_copy(labelled_sample(docs, labels, "toxic", held_in, limit)), "toxicity-sample")
     n = {r["y"]: r["count"] for r in sample.groupBy((F.col("y") == 1).cast("int").alias("y")).count().collect()}
     if not n.get(0) or not n.get(1):
         return Lexicon({})
-    least = max(3, n[1] // 1000)
-    ranked = _count(sample.where("y = 1"), None).where(F.col("toxic") >= least).orderBy(F.desc("toxic"), "entry").limit(200_000)
-    candidates = frozenset(r["entry"] for r in ranked.select("entry").collect())
-    found = []
-    for r in _count(sample, candidates).where(F.col("toxic") >= least).collect():
-        g, w = evidence(r["toxic"], r["clean"], n[1], n[0])
-        if g >= EVIDENCE and w >= LEAST_WEIGHT:
-            found.append((g, w, r["entry"], r["toxic"]))
-    found = sorted(found, key=lambda x: (-x[0], x[2]))[:MAX_ENTRIES]
-    # A stem stays only if no single longer entry accounts for nearly all of it: whole words, unless endings vary.
-    counted = {e: t for _, _, e, t in found}
-    covered = {e[:k] for _, _, e, t in found for k in range(4, len(e)) if t >= 0.9 * counted.get(e[:k], 1e9)}
-    entries: dict[str, float] = {}
-    for _, w, e, _ in sorted(found, key=lambda x: (len(x[2]), x[2])):
-        if e not in covered and not any(entries.get(e[:k], -9.0) >= w - 0.5 for k in range(4, len(e))):
-            entries[e] = w
-    lexicon = Lexicon(entries)
+    likely = frozenset(r["entry"] for r in _count(sample).where(_likely(n[1], n[0])).select("entry").collect())
+    sizes = {r["y"]: r["n"] for r in sample.groupBy((F.col("y") == 1).cast("int").alias("y")).agg(F.sum(F.size(F.split("text", " "))).alias("n")).collect()}
+    words = {r["word"]: (r["toxic"], r["clean"]) for r in _surroundings(sample, likely).collect()}
+    lexicon = Lexicon(choose_entries(words, sizes[1], sizes[0]))
+    lexicon.exceptions = _exceptions(sample, lexicon)
+    lexicon = Lexicon(lexicon.entries, lexicon.exceptions)
 
     def measured(batches):
         lex = lexicon.ready()
-        for batch in batches:
+        for batch in slices(batches):
             made = [features(*lex.measure(t)) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array([m[k] for m in made], pa.float64()) for k in range(3)] + [batch.column(1)], ["a", "b", "c", "y"])
 
@@ -218,11 +293,12 @@ SCORED = "doc_id long, held_out boolean, score double, predicted int, hits long,
 
 
 def score_documents(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
-    """Per row: doc_id, held_out, score, predicted, hits, words over its whole text (null: empty)."""
+    """Per row: doc_id, held_out, score, predicted, hits, words over its whole text (null: empty). Null ids are not
+    held out; rows that repeat are scored alike; other columns are not read; an empty table gives no rows."""
 
     def run(batches):
         lex = lexicon.ready()
-        for batch in batches:
+        for batch in slices(batches, 1_000):
             ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
             sizes = [lex.measure(t) for t in texts]
             scores = [lex.score(m) for m in sizes]

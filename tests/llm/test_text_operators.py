@@ -245,6 +245,58 @@ def test_licences(spark):
     assert got == [(1, "", 0), (2, "MIT", 1), (3, "Proprietary", 1), (3, "", 0)]
 
 
+@pytest.mark.parametrize("seed", range(30))
+def test_lexicon_matching_against_brute_force(seed):
+    rnd = random.Random(seed)
+    bit = lambda a, b: re.sub(r"(.)\1\1+", r"\1", "".join(rnd.choice("abc") for _ in range(rnd.randint(a, b))))
+    entries = {f" {bit(2, 4)}" + rnd.choice(("", " ")): rnd.random() * 5 for _ in range(rnd.randint(0, 12))}
+    exceptions = tuple({f"{bit(1, 3)} {bit(1, 3)}" for _ in range(rnd.randint(0, 6))})
+    lex = toxicity.Lexicon(entries, exceptions).ready()
+    for _ in range(60):
+        words = [bit(1, 6) for _ in range(rnd.randint(0, 25))]
+        spared = {k + d for k in range(len(words) - 1) if f"{words[k]} {words[k + 1]}" in exceptions for d in (0, 1)}
+        total, hits = Counter(), 0
+        for k, w in enumerate(words):
+            fits = [e for e in entries if (e[1:-1] == w if e.endswith(" ") else w.startswith(e[1:]))]
+            if fits and k not in spared:
+                total[w, entries[max(fits, key=len)]] += 1
+                hits += 1
+        got = lex.measure(rnd.choice((" ", "  ", "\n")).join(words))
+        assert got[1:] == (hits, len(words)) and abs(got[0] - sum(x * (1 + math.log(n)) for (_, x), n in total.items())) < 1e-9
+
+
+def test_lexicon_entries_are_not_fragments():
+    """A stem has to stand for several words of its own; common words that begin alike stay clean."""
+    words = {"worthless": (40, 0), "word": (0, 30), "world": (1, 40), "worth": (1, 10)}
+    words |= {f"zurf{x}": (4, 0) for x in ("a", "el", "on", "ig", "en")} | {"plaintext": (30, 400), "plain": (3, 500), "rarely": (3, 0)}
+    entries = toxicity.choose_entries(words, 5_000, 100_000)
+    assert set(entries) == {" worthless ", " zurf"}
+    lex = toxicity.Lexicon(entries, (), (-6.0, 4.0, 1.0, 1.0)).ready()
+    assert lex.score(lex.measure("The world of words is wonderful, worry about worship")) < 0.5 < lex.score(lex.measure("a worthless zurfling"))
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="needs the given tables")
+def test_toxicity_of_everyday_texts(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    lex = toxicity.fit(docs, labels).ready()
+    for t in ("The world of words is wonderful, worry about worship", "Good morning, see you at the station.", "La ville est belle", "Wir gehen nach Hause", "", "12 + 3 = 15"):
+        assert lex.score(lex.measure(t)) < 0.5, t
+
+
+def test_toxicity_exceptions_are_learned(spark):
+    rnd = random.Random(9)
+    plain = ["".join(rnd.choice("adeinorst") for _ in range(6)) for _ in range(400)]
+    prose = lambda n: [rnd.choice(plain) for _ in range(n)]
+    docs = [(k, " ".join(prose(20) + (["you", "blorf"] if k % 2 else ["the", "blorf", "lamp"] if k % 20 == 0 else []) + prose(20))) for k in range(600)]
+    labels = [(k, 1, k % 2) for k in range(600)]
+    kinds = (spark.createDataFrame(docs, KIND), spark.createDataFrame(labels, "doc_id long, quality int, toxic int"))
+    lex = toxicity.fit(*kinds)
+    assert "blorf lamp" in lex.exceptions and "you blorf" not in lex.exceptions
+    assert lex.ready().measure("buy the Blorf lamp")[1] == 0 and lex.measure("you blorf")[1] == 1
+    extra = kinds[0].selectExpr("*", "1 AS y", "2 AS entry", "3 AS score").limit(5)
+    assert toxicity.score_documents(extra, lex).count() == 5
+
+
 def test_toxicity(spark):
     docs, labels, truth = labelled(spark)
     lexicon = toxicity.fit(docs, labels)
