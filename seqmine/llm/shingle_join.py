@@ -1,10 +1,11 @@
-"""N-gram Jaccard join by a prefix filter and pairwise verification, in place of a merge that counts occurrences.
+"""N-gram Jaccard join by T-occurrence search: short inverted lists are merged and counted, long ones probed.
 
 A pair of sets with Jaccard value t shares at least T elements. Elements are put in one global order, rare ones
-first, by a fixed-size count sketch of the whole corpus. The lists of a set's rarest elements are its short lists:
-a partner has to occur in one of them early enough that T elements can still be shared, so merging those alone
-(a sort by element) finds every candidate. Occurrences are not counted there and the remaining, long lists are never
-read: both texts of a candidate pair are shingled again and one set's elements are looked up in the other.
+first, by a fixed-size count sketch of the whole corpus. So a set's lists are split in short ones, those of its rarest
+elements, and the rest, which are long; the split is made such that a partner has to occur ``depth`` times in the short
+ones. Their lists are merged by element and size band, occurrences are counted for each pair, and only pairs that occur
+often enough, and early enough that T can still be reached, go on. For those the remaining elements are looked up by
+binary search in the partner's sorted set.
 
 Equal sets are one set throughout. Where a list only decides which component a set belongs to, it is first
 contracted: its sets are compared with one pivot, and only sets that are still in different components afterwards
@@ -25,7 +26,7 @@ from seqmine.llm.common import checked_broadcast, components, materialize, slice
 #: Words in a shingle, and the similarity that links two documents, as a fraction.
 WORDS, SIMILAR = 5, (75, 100)
 #: The sketch has 2**bits counters: bits grow with the corpus between these bounds.
-SKETCH_BITS = (16, 21)
+SKETCH_BITS = (16, 22)
 #: 64-bit words of a set's bitmap: bits that one set has and another lacks are elements they do not share.
 BITMAP = 32
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
@@ -55,10 +56,29 @@ def needed(a, b, similar: tuple[int, int] = SIMILAR):
     return -((-p * (a + b)) // (p + q))
 
 
-def prefix_length(n: int, similar: tuple[int, int] = SIMILAR) -> int:
-    """How many of a set's rarest elements are its short lists: a partner that misses all of them lacks T."""
+def depth(n):
+    """Occurrences in the short lists that a set of n elements asks of a partner (if T is not less); more for larger
+    sets, where the lists this adds are few against those there are."""
+    return 1 + n // 40
+
+
+def short_lists(n: int, similar: tuple[int, int] = SIMILAR) -> int:
+    """How many of a set's rarest elements are its short lists. Any partner shares T >= n * t elements, of which at
+    most the others are missed, so ``depth(n)`` of them are met here; and the first ones that a pair shares are the
+    first ones for both."""
+    p, q = similar
+    return min(n, n - -((-p * n) // q) + depth(n)) if n else 0
+
+
+def size_edges(similar: tuple[int, int] = SIMILAR, largest: int = 1 << 40) -> list[int]:
+    """Least sizes of the bands 1, 2, ...: a partner is in a set's own or the next band, above or below."""
     p, q = similar
-    return n - -((-p * n) // q) + 1 if n else 0
+    out, num, den = [], 1, 1
+    while (edge := -(-num // den)) <= largest:
+        if not out or edge > out[-1]:
+            out.append(edge)
+        num, den = num * q, den * p
+    return out
 
 
 def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
@@ -68,7 +88,7 @@ def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
     size = min(1 << bits, 1 << 14)
 
     def count(batches):
-        total = np.zeros(1 << bits, np.int64)
+        total = np.zeros(1 << bits, np.uint32)
         for batch in slices(batches):
             for text in batch.column(0).to_pylist():
                 np.add.at(total, (shingles(text or "") >> np.uint64(64 - bits)).astype(np.int64), 1)
@@ -103,7 +123,7 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
             for text in batch.column(1).to_pylist():
                 s = shingles(text or "")
                 digest = np.frombuffer(xxhash.xxh3_128_digest(s.tobytes()), "<i8")
-                order = np.lexsort((s, hot[(s >> np.uint64(64 - bits)).astype(np.int64)]))[: prefix_length(len(s), similar)]
+                order = np.lexsort((s, hot[(s >> np.uint64(64 - bits)).astype(np.int64)]))[: short_lists(len(s), similar)]
                 n.append(len(s))
                 s1.append(int(digest[0]))
                 s2.append(int(digest[1]))
@@ -223,6 +243,25 @@ def verify(docs: DataFrame, pairs: DataFrame, similar: tuple[int, int] = SIMILAR
     return materialize(both.select("a", "ta", "b", "tb").mapInArrow(tidy(_probe(similar)), "a long, b long"), "join-links")
 
 
+def _merged_lists(lists: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """(a, b): pairs of different components that occur in enough short lists. ``lists``: key, meta, id, part, band,
+    bits. Lists are merged by (key, band): the smaller set in its own band, the larger one in that and the one below.
+    Bitmaps show pairs that lack too many of each other's elements before they are counted."""
+    p, q = similar
+    size, place = F.shiftright("meta", 32), F.col("meta").bitwiseAND(F.lit(_PLACE))
+    rows = lists.select("key", "id", "part", "band", "bits", size.alias("n"), place.alias("at"))
+    x = rows.select("key", "band", *(F.col(c).alias(f"{c}_x") for c in ("id", "part", "bits", "n", "at")))
+    y = rows.select("key", F.explode(F.array("band", F.col("band") - 1)).alias("band"), *(F.col(c).alias(f"{c}_y") for c in ("id", "part", "bits", "n", "at")))
+    lacks = lambda a, b: sum((F.bit_count(F.col(a)[k].bitwiseAND(F.bitwise_not(F.col(b)[k]))) for k in range(BITMAP)), F.lit(0))
+    both = F.col("n_x") + F.col("n_y")
+    reachable = lambda left: (p + q) * left >= p * both
+    first = (F.col("n_x") < F.col("n_y")) | ((F.col("n_x") == F.col("n_y")) & (F.col("id_x") < F.col("id_y")))
+    met = x.join(y, ["key", "band"]).where(first & (F.col("part_x") != F.col("part_y")) & reachable(F.col("n_x")) & reachable(F.least(F.col("n_x") - lacks("bits_x", "bits_y"), F.col("n_y") - lacks("bits_y", "bits_x"))))
+    counted = met.groupBy("id_x", "id_y", "n_x", "n_y").agg(F.count("*").alias("met"), F.max(F.least(F.col("n_x") - F.col("at_x"), F.col("n_y") - F.col("at_y"))).alias("reach"))
+    enough = F.least(1 + F.floor(F.col("n_x") / 40), 1 + F.floor(F.col("n_y") / 40), F.ceil(p * both / (p + q)))
+    return counted.where((F.col("met") >= enough) & reachable(F.col("reach"))).select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b"))
+
+
 def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of ``docs`` (doc_id, text; others ignored).
 
@@ -244,28 +283,19 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.
     placed = live.join(checked_broadcast(met), live["id"] == met["node"], "left").select("key", "meta", "id", F.coalesce("component", "id").alias("part"))
     apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("key")
-    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits").dropDuplicates(["id"])
+    edges = F.array(*(F.lit(e).cast("long") for e in size_edges(similar)))
+    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits", F.size(F.filter(edges, lambda e: e <= F.col("n"))).alias("band")).dropDuplicates(["id"])
     rest = materialize(placed.join(apart, "key", "left_semi"), "join-apart")
     few = materialize(bitmaps.join(checked_broadcast(materialize(rest.select("id").distinct(), "join-apart-ids")), "id", "left_semi"), "join-bitmaps")
-    rest = rest.join(few, "id")
-    size, place = lambda c: F.shiftright(c, 32), lambda c: F.col(c).bitwiseAND(F.lit(_PLACE))
-    p, q = similar
-    x, y = rest.select("key", F.col("id").alias("a"), F.col("meta").alias("ma"), F.col("part").alias("pa"), F.col("bits").alias("ba")), rest.select("key", F.col("id").alias("b"), F.col("meta").alias("mb"), F.col("part").alias("pb"), F.col("bits").alias("bb"))
-    lacks = lambda a, b: sum((F.bit_count(F.col(a)[k].bitwiseAND(F.bitwise_not(F.col(b)[k]))) for k in range(BITMAP)), F.lit(0))
-    across = x.join(y, "key").where(
-        (F.col("pa") < F.col("pb"))
-        & ((p + q) * F.least(size("ma") - place("ma"), size("mb") - place("mb")) >= p * (size("ma") + size("mb")))
-        & ((p + q) * F.least(size("ma") - lacks("ba", "bb"), size("mb") - lacks("bb", "ba")) >= p * (size("ma") + size("mb")))
-    )
-    more = verify(docs, across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), similar)
+    more = verify(docs, _merged_lists(rest.join(few, "id"), similar), similar)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")
     narrow = sets.select("doc_id", "n", "s1", "s2").join(checked_broadcast(groups), ["s1", "s2", "n"], "left").withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")))
     return narrow.join(checked_broadcast(final), F.col("rep") == F.col("node"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
 
 
 def drop_linked(docs: DataFrame) -> DataFrame:
-    """One document of each component stays, the one with the smallest doc_id; all columns kept. Rows without a
-    doc_id stay."""
+    """One document of each component stays, the one with the smallest doc_id; all columns kept, whatever their names.
+    Rows without a doc_id stay; rows that repeat one stay or go together; an empty table gives none."""
     gone = materialize(linked_components(docs).where("doc_id <> component_id").select("doc_id").distinct(), "join-gone")
     return docs.join(checked_broadcast(gone), "doc_id", "left_anti").select(*docs.columns)
 

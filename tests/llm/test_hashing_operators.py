@@ -156,6 +156,35 @@ def test_ngram_join(spark):
     assert shingle_join.linked_components(frame(spark, [])).collect() == []
 
 
+def test_ngram_join_of_long_texts_and_one_common_shingle(spark):
+    """Sets that need many occurrences, chains of edits around the border, and many unlinked sets that share a shingle."""
+    rnd = random.Random(4)
+    rows, k = [], 0
+    for _ in range(12):
+        base = [str(rnd.random()) for _ in range(rnd.choice([90, 200, 400]))]
+        for _ in range(9):
+            w, k = list(base), k + 1
+            for _ in range(rnd.randint(0, len(w) // 25)):
+                w[rnd.randrange(len(w))] = str(rnd.random())
+            rows.append((k, " ".join(w[rnd.randint(0, len(w) // 5) :])))
+    rows += [(1000 + j, "in one and the same words " + " ".join(str(rnd.random()) for _ in range(rnd.randint(1, 40)))) for j in range(150)]
+    rows += [(2000 + j, "a b c d e f g h i j k l m n o p q r s t u v w x y z"[: 2 * rnd.randint(1, 26)]) for j in range(60)]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.linked_components(frame(spark, rows).selectExpr("*", "1 AS key", "2 AS n", "3 AS part")).collect()}
+    assert got == brute_components(rows)
+
+
+@pytest.mark.parametrize("similar", [(75, 100), (60, 100), (9, 10)])
+def test_short_lists_and_size_bands(similar):
+    p, q = similar
+    edges = shingle_join.size_edges(similar, 10**6)
+    band = lambda n: sum(e <= n for e in edges)
+    for n in [*range(1, 400), 999, 1000, 12345, 400_000]:
+        largest = n * q // p
+        assert band(largest) <= band(n) + 1
+        short = shingle_join.short_lists(n, similar)
+        assert short == n or short - (n - shingle_join.needed(n, -(-n * p // q), similar)) >= shingle_join.depth(n)
+
+
 @pytest.mark.skipif(not os.path.isdir(DATA), reason="needs the given tables")
 def test_ngram_join_on_the_given_table(spark):
     rows = [tuple(r) for r in given(spark).collect()]
