@@ -29,6 +29,8 @@ ANCHORS = (
 CHAIN, STEP = 2, 1
 #: Words after an anchor from which on every word is one.
 GAP = 8
+#: Bytes of text in a range of ids, about, and ids sampled (over the whole table) to place the ranges.
+RANGE_BYTES, SAMPLED_KEYS = 64 << 20, 500_000
 _CONTENT = 1 << 32
 
 
@@ -127,13 +129,16 @@ def fingerprint_with_next(docs: DataFrame, maker: SpotSigs | None = None) -> Dat
     """Each whole text's fingerprint, that of its edited text (the last third replaced by the next document's
     beginning, by descending doc_id, the first after the last), and the likenesses.
 
-    Documents are dealt by ranges of doc_id; the first of each range also goes to the range before it, so every
-    text moves once (compressed) and no task holds more than a range. Null text counts as empty; null ids come
+    Documents are dealt by ranges of doc_id, as many as the bytes ask for and each a partition of its own; the first of
+    each range also goes to the range before it, so every text moves once (compressed) and no task holds more than a
+    range. Null text counts as empty; null ids come
     last; rows that repeat an id follow one another by text. One document is its own next. Empty input: no rows."""
     spark = docs.sparkSession
-    n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism)
     keys = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("key"), F.coalesce("text", F.lit("")).alias("text"), "doc_id")
-    cuts = sorted({int(x) for x in (keys.approxQuantile("key", [k / n for k in range(1, n)], 0.1 / n) if n > 1 else [])})
+    rows, size = keys.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()
+    n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism, 1 + size // RANGE_BYTES)
+    some = np.sort(keys.select("key").sample(min(1.0, SAMPLED_KEYS / max(1, rows)), 5).toArrow().column(0).to_numpy())
+    cuts = np.unique(some[[len(some) * k // n for k in range(1, n)]]).tolist() if len(some) else []
 
     def place(batches):
         bounds = np.array(cuts, np.int64)
@@ -188,7 +193,7 @@ def fingerprint_with_next(docs: DataFrame, maker: SpotSigs | None = None) -> Dat
         if out:
             yield _batch(out)
 
-    dealt = keys.mapInArrow(tidy(deal), "bucket int, edge int, key long, doc_id long, packed binary").repartition(n, "bucket")
+    dealt = keys.mapInArrow(tidy(deal), "bucket int, edge int, key long, doc_id long, packed binary").repartitionById(n, "bucket")
     return dealt.sortWithinPartitions("bucket", "edge", F.desc("key"), "packed").mapInArrow(tidy(compare), OUT)
 
 

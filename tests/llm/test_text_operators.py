@@ -321,6 +321,42 @@ def brute_fingerprints(rows):
     return out
 
 
+def brute_signatures(text):
+    """Numbered chains (anchor, content words) by the rule, with words instead of hashes."""
+    words = [w for w in ("".join(c for c in x.lower() if c.isalnum()) for x in text.split()) if w]
+    found, last = [], -1
+    for k, w in enumerate(words):
+        common = w in spotsigs.ANCHORS
+        if common:
+            last = k
+        if common or k - last > spotsigs.GAP:
+            after = [x for x in words[k + 1 :] if x not in spotsigs.ANCHORS][: spotsigs.CHAIN]
+            if len(after) == spotsigs.CHAIN:
+                found.append((w, *after))
+    if not found:
+        found = [("", words[k], words[min(k + 1, len(words) - 1)]) for k in range(max(1, len(words) - 1))] if words else []
+    seen = Counter()
+    out = set()
+    for f in found:
+        out.add((f, seen[f]))
+        seen[f] += 1
+    return out
+
+
+@pytest.mark.parametrize("seed", range(20))
+def test_signatures_against_brute_force(seed):
+    rnd, made = random.Random(seed), spotsigs.SpotSigs()
+    letters = "the of is on River stone, bread x1 & || 漢字 Green lamp door roof wall hill tree".split()
+    texts = [" ".join(rnd.choice(letters if rnd.random() < 0.6 else letters[4:]) for _ in range(rnd.randint(0, 60))) for _ in range(25)] + ["", "the", "stone", "the of is"]
+    brute = [brute_signatures(t) for t in texts]
+    mine = [made.signatures(t) for t in texts]
+    assert [len(m) for m in mine] == [len(b) for b in brute]
+    for i in range(len(texts)):
+        for j in range(i):
+            union = brute[i] | brute[j]
+            assert spotsigs.likeness(mine[i], mine[j]) == (len(brute[i] & brute[j]) / len(union) if union else 1.0)
+
+
 def test_fingerprints(spark):
     rnd = random.Random(6)
     rows = [(rnd.randrange(10**6), " ".join(rnd.choice("the of river stone bread and Haus der 漢字 | && x1".split()) for _ in range(rnd.randint(0, 80)))) for _ in range(150)]
