@@ -37,9 +37,17 @@ def count_missing_prefixes(answers: DataFrame, known: DataFrame, encoded: DataFr
 
 
 def supporters(patterns: Settled, sequences: DataFrame) -> DataFrame:
-    """(cid, pattern): who supports what. ``patterns``: pattern, elements; ``sequences``: cid, elems of (t, items)."""
+    """(cid, pattern): who supports what. ``patterns``: pattern, elements; ``sequences``: cid, elems of (t, items).
+
+    A few patterns are broadcast to the customers; many are dealt by the first item of their first element, and a
+    customer goes where the items it holds are."""
     items = sequences.select("cid", F.col("elems.items").alias("sets"))
-    return items.crossJoin(patterns.hinted().select("pattern", "elements")).where(contains_sets(F.col("sets"), F.col("elements"))).select("cid", "pattern")
+    if patterns.rows is not None:
+        met = items.crossJoin(patterns.hinted().select("pattern", "elements"))
+    else:
+        routed = items.select("cid", "sets", F.explode(F.array_distinct(F.flatten("sets"))).alias("first"))
+        met = routed.join(patterns.df.select("pattern", "elements", F.col("elements")[0][0].alias("first")), "first")
+    return met.where(contains_sets(F.col("sets"), F.col("elements"))).select("cid", "pattern")
 
 
 def support_of(queries: Settled, sequences: DataFrame) -> DataFrame:

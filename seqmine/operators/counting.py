@@ -9,7 +9,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqmine.functions.containment import contains_ids
-from seqmine.operators.transform import pack
 from seqmine.stages import Settled
 
 COUNTED = "seq array<int>, support long"
@@ -59,8 +58,11 @@ def count_trie(packed: DataFrame, candidates: Settled) -> DataFrame:
 
 
 def count_nested(packed: DataFrame, candidates: Settled) -> DataFrame:
-    """Reference: every customer against every candidate."""
-    return packed.crossJoin(F.broadcast(candidates.df)).where(contains_ids(F.col("elems"), F.col("seq"))).groupBy("seq").agg(F.count("*").alias("support"))
+    """Reference: every customer against every candidate, which are broadcast if their number allows and dealt by their
+    first id otherwise, so that no customer meets candidates it cannot hold."""
+    if candidates.rows is None:
+        return count_partitioned(packed, candidates)
+    return packed.crossJoin(candidates.hinted()).where(contains_ids(F.col("elems"), F.col("seq"))).groupBy("seq").agg(F.count("*").alias("support"))
 
 
 def count_partitioned(packed: DataFrame, candidates: Settled) -> DataFrame:
@@ -121,6 +123,3 @@ def count(encoded: DataFrame, packed: DataFrame, candidates: Settled, k: int, st
         return count_partitioned(packed, candidates)
     return count_join(encoded, candidates.df, k)
 
-
-def packed_form(encoded: DataFrame) -> DataFrame:
-    return pack(encoded)

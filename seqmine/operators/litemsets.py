@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from seqmine.stages import Settled, settle
+from seqmine.stages import Settled, settle, settled_rows, write_stage
 
 
 def _set_candidates(large: DataFrame, size: int) -> DataFrame:
@@ -25,28 +25,30 @@ def _set_candidates(large: DataFrame, size: int) -> DataFrame:
 def mine_litemsets(positions: DataFrame, min_count: int, max_size: int | None = None, unit: str = "customer", method: str = "levelwise") -> DataFrame:
     """(items, support) of all itemsets with at least ``min_count`` customers (or transactions).
 
-    An itemset has to lie inside one transaction; a customer counts once however often that happens. Every level is
-    one pass over the occurrences of the level before, with the candidates broadcast when their number allows."""
+    An itemset has to lie inside one transaction; a customer counts once however often that happens. Large items are
+    written once, and so are each level's occurrences, which the next level extends; candidates are broadcast when their
+    number allows."""
     if method == "fpgrowth":
         return _by_fpgrowth(positions, min_count, unit)
     owner = ["cid"] if unit == "customer" else ["cid", "pos"]
     single = positions.select(*owner, "item").distinct().groupBy("item").agg(F.count("*").alias("support")).where(F.col("support") >= min_count)
     level = settle(single.select(F.array("item").alias("items"), "support"), "litemsets")
     found = [level]
-    items = positions.select("cid", "pos", "item").join(level.hinted().select(F.col("items")[0].alias("item")), "item", "left_semi")
-    occurrences = items.select("cid", "pos", F.array("item").alias("items"))
-    size = 2
+    size, items, occurrences = 2, None, None
     while level.n >= 2 and (max_size is None or size <= max_size):
-        candidates = settle(_set_candidates(level.df.select("items"), size), "litemset-candidates")
-        if not candidates.n:
+        if size == 2:  # every pair of large items is a candidate
+            items = write_stage(positions.select("cid", "pos", "item").join(level.hinted().select(F.col("items")[0].alias("item")), "item", "left_semi"), "large-items")
+            occurrences = items.select("cid", "pos", F.array("item").alias("items"))
+        elif not (candidates := _candidates(level, size)).n:
             break
         grown = occurrences.join(items, ["cid", "pos"]).where(F.col("item") > F.element_at("items", -1)).select("cid", "pos", F.concat("items", F.array("item")).alias("items"))
-        occurrences = grown.join(candidates.hinted(), "items", "left_semi")
+        occurrences = write_stage(grown if size == 2 else grown.join(candidates.hinted(), "items", "left_semi"), f"itemsets-{size}")
         counted = occurrences.select(*owner, "items").distinct().groupBy("items").agg(F.count("*").alias("support")).where(F.col("support") >= min_count)
-        level = settle(counted, "litemsets")
+        level = settle(counted, "litemsets", level.n**2 if size == 2 else candidates.n)
         if not level.n:
             break
         found.append(level)
+        occurrences = occurrences.join(level.hinted().select("items"), "items", "left_semi")
         size += 1
     out = found[0].df
     for more in found[1:]:
@@ -54,6 +56,19 @@ def mine_litemsets(positions: DataFrame, min_count: int, max_size: int | None =
     return out
 
 
+def _candidates(level: Settled, size: int) -> Settled:
+    """Sets of ``size`` from the level below: on the driver where it is small, else by joins."""
+    if level.rows is None:
+        return settle(_set_candidates(level.df.select("items"), size), "litemset-candidates")
+    known = {tuple(r["items"]) for r in level.rows}
+    tails: dict[tuple, list[str]] = {}
+    for s in known:
+        tails.setdefault(s[:-1], []).append(s[-1])
+    joined = [(*s, x) for s in known for x in tails[s[:-1]] if x > s[-1]]
+    out = [(list(c),) for c in joined if all(c[:d] + c[d + 1 :] in known for d in range(size - 2))]
+    return settled_rows(level.df.sparkSession, out, "items array<string>")
+
+
 def _by_fpgrowth(positions: DataFrame, min_count: int, unit: str) -> DataFrame:
     """Sets with enough transactions are a superset of those with enough customers; the superset is recounted."""
     from pyspark.ml.fpm import FPGrowth
@@ -78,4 +93,13 @@ def assign_lids(litemsets: DataFrame) -> DataFrame:
 
 
 def large_itemsets(positions: DataFrame, min_count: int, **kw) -> Settled:
-    return settle(assign_lids(mine_litemsets(positions, min_count, **kw)), "lids")
+    return settle_lids(mine_litemsets(positions, min_count, **kw))
+
+
+def settle_lids(litemsets: DataFrame) -> Settled:
+    """``assign_lids``, on the driver where the itemsets are few."""
+    found = settle(litemsets.select("items", "support"), "litemsets")
+    if found.rows is None:
+        return settle(assign_lids(found.df), "lids")
+    order = sorted(found.rows, key=lambda r: (len(r["items"]), r["items"]))
+    return settled_rows(found.df.sparkSession, [(k, r["items"], r["support"]) for k, r in enumerate(order, 1)], "lid int, items array<string>, support long")

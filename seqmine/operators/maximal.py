@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from seqmine.model import render
 from seqmine.operators.candidates import deletions
-from seqmine.stages import Settled, settle
+from seqmine.stages import LOCAL_ROWS, Settled, settle, settled_rows
 
 
 def with_elements(large: DataFrame, litemsets: DataFrame) -> DataFrame:
@@ -50,6 +50,35 @@ def keep_maximal_atomic(levels: dict[int, Settled]) -> DataFrame:
     return out
 
 
+PATTERNS = "pattern string, elements array<array<string>>, k int, n_items int, support_count long"
+
+
+def maximal_on_driver(levels: dict[int, Settled], litemsets: Settled, complete: bool) -> Settled | None:
+    """``keep_maximal`` without a job, where all levels are on the driver and few; else None."""
+    if litemsets.rows is None or any(v.rows is None for v in levels.values()) or sum(v.n for v in levels.values()) > LOCAL_ROWS:
+        return None
+    items = {r["lid"]: tuple(r["items"]) for r in litemsets.rows}
+    large = {tuple(items[x] for x in r["seq"]): r["support"] for v in levels.values() for r in v.rows}
+    size = lambda s: sum(map(len, s))
+
+    def smaller(s):
+        for i, e in enumerate(s):
+            for j in range(len(e)):
+                yield s[:i] + ((e[:j] + e[j + 1 :],) if len(e) > 1 else ()) + s[i + 1 :]
+
+    if complete:
+        inside = {d for s in large for d in smaller(s)}
+    else:
+        inside, cover = set(), set()
+        for n in range(max(map(size, large), default=0), 0, -1):
+            inside |= cover
+            cover = {d for s in cover | {s for s in large if size(s) == n} for d in smaller(s)}
+            if len(inside) > 50 * LOCAL_ROWS:
+                return None
+    rows = [("".join(f"({' '.join(e)})" for e in s), [list(e) for e in s], len(s), size(s), n) for s, n in large.items() if s not in inside]
+    return settled_rows(litemsets.df.sparkSession, rows, PATTERNS)
+
+
 def keep_maximal(large: DataFrame, litemsets: Settled, complete: bool) -> DataFrame:
     """(pattern, elements, k, n_items, support_count) contained in no other sequence at the level of itemsets, shorter,
     equally long or single ones.

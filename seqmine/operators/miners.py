@@ -12,7 +12,7 @@ from seqmine.model import CANDIDATES, MinerConfig, MiningStats
 from seqmine.operators import candidates as gen
 from seqmine.operators import counting
 from seqmine.operators.hops import HitRatioHop, Hop
-from seqmine.operators.maximal import cover_below, drop_contained, keep_maximal
+from seqmine.operators.maximal import cover_below, drop_contained, keep_maximal, maximal_on_driver
 from seqmine.operators.transform import pack
 from seqmine.plans.planner import choose_route
 from seqmine.stages import LOCAL_ROWS, Settled, settle, settled_rows, write_stage
@@ -38,7 +38,8 @@ class Mined:
 
     def patterns(self, litemsets: Settled, n_customers: int) -> DataFrame:
         """(pattern, k, n_items, support_count, support): the maximal answer."""
-        found = keep_maximal(self.large(), litemsets, self.complete)
+        few = maximal_on_driver(self.levels, litemsets, self.complete)
+        found = few.df if few is not None else keep_maximal(self.large(), litemsets, self.complete)
         return found.select("pattern", "k", "n_items", "support_count", F.round(F.col("support_count") / n_customers, 6).alias("support"))
 
 
@@ -62,14 +63,16 @@ class _Data:
         if not candidates.n:
             return settled_rows(spark, [], COUNTED)
         counted = counting.count(self.encoded, self.packed, candidates, k, self.cfg.counting)
-        return settle(counted.where(F.col("support") >= self.min_count).select("seq", "support"), f"large-{k}")
+        return settle(counted.where(F.col("support") >= self.min_count).select("seq", "support"), f"large-{k}", candidates.n)
 
-    def pairs(self) -> Settled:
-        return settle(counting.count_pairs(self.encoded, self.min_count), "large-2")
+    def pairs(self, n_first: int) -> Settled:
+        return settle(counting.count_pairs(self.encoded, self.min_count), "large-2", n_first**2)
 
 
 def _first_level(litemsets: Settled) -> Settled:
-    return settle(litemsets.df.select(F.array(F.col("lid").cast("int")).alias("seq"), "support"), "large-1")
+    if litemsets.rows is not None:
+        return settled_rows(litemsets.df.sparkSession, [([r["lid"]], r["support"]) for r in litemsets.rows], COUNTED)
+    return settle(litemsets.df.select(F.array(F.col("lid").cast("int")).alias("seq"), "support"), "large-1", litemsets.n)
 
 
 def _generate(prev: Settled, k: int, cfg: MinerConfig) -> Settled:
@@ -97,7 +100,7 @@ def mine_count_all(encoded: DataFrame, litemsets: Settled, min_count: int, cfg:
         _longer_than(cfg, k)
         began = time.time()
         if k == 2 and cfg.counting == "auto" and not cfg.reuse_occurrences:
-            n, large = levels[1].n ** 2, data.pairs()
+            n, large = levels[1].n ** 2, data.pairs(levels[1].n)
         else:
             cands = _generate(levels[k - 1], k, cfg)
             n = cands.n
@@ -105,7 +108,7 @@ def mine_count_all(encoded: DataFrame, litemsets: Settled, min_count: int, cfg:
                 before = occ if occ is not None else counting.occurrences(encoded, levels[1].df, 1)
                 occ = write_stage(counting.extend_occurrences(encoded, before, cands.hinted(), k), f"occ-{k}")
                 counted = occ.groupBy("seq").agg(F.count("*").alias("support")).where(F.col("support") >= min_count)
-                large = settle(counted, f"large-{k}")
+                large = settle(counted, f"large-{k}", n)
                 occ = occ.join(large.hinted().select("seq"), "seq", "left_semi")
             else:
                 large = data.count(cands, k)
@@ -118,30 +121,62 @@ def mine_count_all(encoded: DataFrame, litemsets: Settled, min_count: int, cfg:
 
 
 class _Backward:
-    """Descending over lengths: sequences inside longer large ones are dropped, the rest of the skipped ones counted."""
+    """Descending over lengths: sequences inside longer large ones are dropped, the rest of the skipped ones counted.
+
+    What the longer ones contain at the present length is a set on the driver while it is small, else a frame."""
 
     def __init__(self, data: _Data, stats: MiningStats, levels: dict[int, Settled]):
         self.data, self.stats, self.levels = data, stats, levels
         self.answer: dict[int, Settled] = {}
-        self.cover: Settled | None = None
+        self.cover: set[tuple[int, ...]] | Settled = set()
         self.cover_k = 0
 
+    @property
+    def _spark(self):
+        return self.data.encoded.sparkSession
+
+    def _frame(self) -> DataFrame:
+        return settled_rows(self._spark, [(list(s),) for s in self.cover], CANDIDATES).df if isinstance(self.cover, set) else self.cover.df
+
+    def _step_down(self) -> None:
+        if isinstance(self.cover, set):
+            below = {s[:d] + s[d + 1 :] for s in self.cover for d in range(len(s))}
+            self.cover = below if len(below) <= LOCAL_ROWS else Settled(settled_rows(self._spark, [(list(s),) for s in below], CANDIDATES).df, len(below), None)
+        else:
+            self.cover = settle(cover_below(self.cover.df, self.cover_k), "cover")
+        self.cover_k -= 1
+
+    def _outside(self, source: Settled, k: int) -> Settled:
+        if not source.n or (isinstance(self.cover, set) and not self.cover):
+            return source
+        if isinstance(self.cover, set) and source.rows is not None:
+            return settled_rows(self._spark, [r for r in source.rows if tuple(r["seq"]) not in self.cover], source.df.schema)
+        cover = self.cover.hinted() if isinstance(self.cover, Settled) else F.broadcast(self._frame())
+        return settle(drop_contained(source.df, cover), f"left-{k}", source.n)
+
+    def add(self, large: Settled, k: int) -> None:
+        if not large.n:
+            return
+        while self.cover_k > k:
+            self._step_down()
+        if isinstance(self.cover, set) and large.rows is not None:
+            self.cover |= {tuple(r["seq"]) for r in large.rows}
+        else:
+            self.cover = settle(large.df.select("seq").unionByName(self._frame()).distinct(), "cover")
+        self.cover_k = k
+
     def visit(self, k: int, candidates: Settled | None) -> None:
         """``candidates``: generated and uncounted sequences of length k, or None if k was counted."""
         began = time.time()
-        while self.cover is not None and self.cover_k > k:  # pass what is contained down to this length
-            self.cover = settle(cover_below(self.cover.df, self.cover_k), "cover")
-            self.cover_k -= 1
+        while self.cover_k > k:  # pass what is contained down to this length
+            self._step_down()
         source = self.levels[k] if candidates is None else candidates
-        left = source if self.cover is None or not source.n else settle(drop_contained(source.df, self.cover.hinted()), f"left-{k}")
+        left = self._outside(source, k)
         large = left if candidates is None else self.data.count(left, k)
         self.stats.add(phase="backward", k=k, n_candidates=source.n, n_after_delete=left.n, counted=candidates is not None and left.n > 0, n_large=large.n, resident_candidates=left.n, seconds=time.time() - began)
         if large.n:
             self.answer[k] = large
-        grown = large.df.select("seq") if self.cover is None else large.df.select("seq").unionByName(self.cover.df).distinct()
-        if large.n:
-            self.cover = settle(grown, "cover")
-            self.cover_k = k
+        self.add(large, k)
 
 
 def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg: MinerConfig | None = None, hop: Hop | None = None) -> Mined:
@@ -162,7 +197,7 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
         pick = hop.next_length(last, hit) if last > 1 or cfg.literal_first_hop else 2
         seed = levels.get(k - 1) or waiting[k - 1]
         if k == 2 and pick == 2 and cfg.counting == "auto":
-            n, cands, large = levels[1].n ** 2, None, data.pairs()
+            n, cands, large = levels[1].n ** 2, None, data.pairs(levels[1].n)
         else:
             cands = _generate(seed, k, cfg)
             n, large = cands.n, None
@@ -193,7 +228,7 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
 def _settle_gap(data: _Data, stats: MiningStats, levels: dict, waiting: dict, low: int, high: int) -> None:
     """Count the skipped lengths between two counted ones, longest first, without those inside longer large ones."""
     step = _Backward(data, stats, levels)
-    step.cover, step.cover_k = settle(levels[high].df.select("seq"), "cover"), high
+    step.add(levels[high], high)
     for k in range(high - 1, low, -1):
         if k in waiting:
             step.visit(k, waiting.pop(k))
@@ -218,7 +253,7 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
             break
         cands = None if k == 2 and cfg.counting == "auto" else _generate(levels[k - 1], k, cfg)
         n = levels[1].n ** 2 if cands is None else cands.n
-        levels[k] = data.pairs() if cands is None else data.count(cands, k)
+        levels[k] = data.pairs(levels[1].n) if cands is None else data.count(cands, k)
         stats.add(phase="init", k=k, n_candidates=n, n_after_delete=n, counted=True, n_large=levels[k].n, resident_candidates=n)
     levels = {k: v for k, v in levels.items() if v.n}
     waiting: dict[int, Settled] = {}
@@ -231,16 +266,15 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
             began = time.time()
             route = cfg.route
             if route != "split":
-                joined = settle(gen.suffix_join_candidates(levels[k].df.select("seq"), k, step), f"candidates-{k + step}")
+                joined = settle(gen.suffix_join_candidates(levels[k].df.select("seq"), k, step), f"candidates-{k + step}", levels[k].n ** 2)
                 route = choose_route(levels[k].n, levels[step].n, joined.n) if route == "auto" else route
             n_occ = 0
             if route == "split":
                 left = counting.occurrences(encoded, levels[k].df, k)
-                emitted = write_stage(gen.split_join_candidates(left, right), "split")
-                n_occ = emitted.count()
-                counted = emitted.groupBy("seq").agg(F.count("*").alias("support"))
-                n = counted.count()
-                large = settle(counted.where(F.col("support") >= min_count), f"large-{k + step}")
+                emitted = gen.split_join_candidates(left, right).groupBy("seq").agg(F.count("*").alias("support"))
+                counted = write_stage(emitted, "split")
+                n, n_occ = counted.agg(F.count("*"), F.coalesce(F.sum("support"), F.lit(0))).first()
+                large = settle(counted.where(F.col("support") >= min_count), f"large-{k + step}", n)
             else:
                 n, large = joined.n, data.count(joined, k + step)
             stats.add(phase="forward", k=k + step, n_candidates=n, n_after_delete=n, counted=True, n_large=large.n, n_occurrences=n_occ, resident_candidates=n, seconds=time.time() - began)
@@ -269,6 +303,3 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
         if length in levels or length in waiting:
             backward.visit(length, waiting.get(length))
     return Mined(backward.answer or {1: settled_rows(spark, [], COUNTED)}, stats, False)
-
-
-CANDIDATE_SCHEMA = CANDIDATES

@@ -7,11 +7,11 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 
 from seqmine.operators.extensions import close_taxonomy, drop_redundant_sets
-from seqmine.operators.litemsets import assign_lids, large_itemsets, mine_litemsets
+from seqmine.operators.litemsets import large_itemsets, mine_litemsets, settle_lids
 from seqmine.operators.sequences import build_positions
 from seqmine.operators.transform import encode
 from seqmine.sources.tables import customers, purchases
-from seqmine.stages import Settled, settle, write_stage
+from seqmine.stages import Settled, write_stage
 from seqmine.support import min_count
 
 
@@ -32,7 +32,7 @@ def prepare_purchases(bought: DataFrame, n: int, minsup, taxonomy: DataFrame | N
     if taxonomy is None:
         sets = large_itemsets(positions, need, **litemset_options)
     else:
-        sets = settle(assign_lids(drop_redundant_sets(mine_litemsets(positions, need, **litemset_options), close_taxonomy(taxonomy))), "lids")
+        sets = settle_lids(drop_redundant_sets(mine_litemsets(positions, need, **litemset_options), close_taxonomy(taxonomy)))
     encoded = write_stage(encode(positions, sets), "encoded")
     return Prepared(positions, n, need, sets, encoded)
 

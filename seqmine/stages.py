@@ -6,8 +6,11 @@ import tempfile
 import uuid
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
 #: Rows up to which a frame of candidates or patterns is held as a local relation (and may be broadcast).
 LOCAL_ROWS = 20_000
@@ -25,16 +28,29 @@ def stage_root(spark: SparkSession) -> str:
         if _local_root is None:
             _local_root = "file://" + tempfile.mkdtemp(prefix="seqmine-stages-")
         return _local_root
-    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_stages"
+    raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+
+
+_written: list[str] = []
 
 
 def write_stage(df: DataFrame, name: str) -> DataFrame:
     """Write and re-read ``df``: lineage ends at files that every executor can read."""
     path = f"{stage_root(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    _written.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def drop_stages(spark: SparkSession) -> int:
+    """Delete the stage files that this driver wrote, once the results that read them are written; their number."""
+    n = len(_written)
+    while _written:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(_written.pop())
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return n
+
+
 @dataclass
 class Settled:
     """A frame whose rows are known: ``rows`` is None where it was too large for the driver."""
@@ -48,15 +64,21 @@ class Settled:
         return F.broadcast(self.df) if self.rows is not None else self.df
 
 
-def settle(df: DataFrame, name: str = "frame") -> Settled:
-    """Run ``df`` once. At most LOCAL_ROWS rows come to the driver; beyond that it becomes a stage file."""
+def settle(df: DataFrame, name: str = "frame", at_most: int | None = None) -> Settled:
+    """Run ``df`` once. Where ``at_most`` says that it fits, its rows come straight to the driver; else it becomes a
+    stage file, and at most LOCAL_ROWS rows are read back from there."""
     spark = df.sparkSession
-    rows = df.limit(LOCAL_ROWS + 1).collect()
-    if len(rows) <= LOCAL_ROWS:
-        return Settled(spark.createDataFrame(rows, df.schema), len(rows), rows)
+    if at_most is not None and at_most <= LOCAL_ROWS:
+        return settled_rows(spark, df.collect(), df.schema)
     staged = write_stage(df, name)
-    return Settled(staged, staged.count(), None)
+    rows = staged.limit(LOCAL_ROWS + 1).collect()
+    return settled_rows(spark, rows, df.schema) if len(rows) <= LOCAL_ROWS else Settled(staged, staged.count(), None)
 
 
 def settled_rows(spark: SparkSession, rows: list, schema) -> Settled:
-    return Settled(spark.createDataFrame(rows, schema), len(rows), rows)
+    """Rows that the driver holds, as a local relation (its size is known to the optimizer)."""
+    kind = schema if isinstance(schema, T.StructType) else T.StructType.fromDDL(schema)
+    make = Row(*kind.names)
+    rows = [r if isinstance(r, Row) else make(*r) for r in rows]
+    columns = [pa.array([r[k] for r in rows], to_arrow_type(f.dataType)) for k, f in enumerate(kind)]
+    return Settled(spark.createDataFrame(pa.Table.from_arrays(columns, names=kind.names), kind), len(rows), rows)
