@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from seqmine.llm.common import table, tidy
+from seqmine.llm.common import slices, table, tidy
 
 UNKNOWN = "unknown"
 # Short notices of licence families, as their texts print them.
@@ -70,6 +70,36 @@ LOOKALIKES = (
     "Released last year, the film was licensed for all regions.",
     "A common creative international team won the attribution dispute.",
 )
+# Other wordings of the same families and of sentences that are no notices. The classifier never trains on
+# them: its threshold is calibrated here.
+HELD_APART: dict[str, tuple[str, ...]] = {
+    "MIT": ("This project is distributed under the terms of the MIT license, see LICENSE.", "MIT License. Copyright (c) 2019 the contributors.", "Use of this source code is governed by an MIT-style license"),
+    "Apache-2.0": ("This file is licensed to you under the Apache License, Version 2.0 by the contributors.", "Apache License 2.0, see http://www.apache.org/licenses/LICENSE-2.0", "You may obtain a copy of the Apache License at the address below"),
+    "GPL-3.0": ("This package is distributed under the terms of the GNU General Public License version 3.", "You should have received a copy of the GNU General Public License along with this program.", "Released under GNU GPL-3.0-or-later, the General Public License."),
+    "LGPL": ("You can use this library under the GNU Lesser General Public License, version 2.1 or later.", "See the GNU Lesser General Public License for more details."),
+    "AGPL-3.0": ("This server is free software under the GNU Affero General Public License version 3.", "See the GNU Affero General Public License for details."),
+    "BSD": ("This code is released under the BSD license, with redistribution in source and binary forms permitted.", "Licensed under the 3-Clause BSD License, see LICENSE file"),
+    "MPL-2.0": ("This file is available under the Mozilla Public License, version 2.0.", "If a copy of the MPL was not distributed with this file, see the Mozilla Public License."),
+    "CC-BY-NC": ("Content is available under a Creative Commons Attribution-NonCommercial 4.0 license.", "Text under CC BY-NC 4.0 unless noted."),
+    "CC-BY": ("Content is available under a Creative Commons Attribution 4.0 International License unless noted.", "Data licensed CC BY 4.0"),
+    "CC-BY-SA": ("Text is available under the Creative Commons Attribution-ShareAlike 4.0 International License.", "Images licensed CC BY-SA 4.0"),
+    "CC0": ("Dedicated to the public domain under CC0 1.0.", "The author waived all copyright under CC0 1.0 Universal"),
+    "ISC": ("Permission to use, copy, modify and distribute this software for any purpose is granted with or without fee.",),
+    "Unlicense": ("This is free and unencumbered software in the public domain.",),
+    "Proprietary": ("Copyright 2021. All rights reserved worldwide.", "Confidential and proprietary. Unauthorized copying is strictly prohibited."),
+}
+APART_LOOKALIKES = (
+    "The general told the public that version 3 of the plan was free.",
+    "Permission was granted to copy the old file in the library.",
+    "He lost his license and the right to work.",
+    "The source of the notice is the city's public records.",
+    "A free copy of the book is included with every purpose-built box.",
+    "Rights of way are reserved for walkers in the common.",
+    "The foundation released a statement under strict terms and conditions.",
+    "Creative people share work with an international team.",
+    "The binary star redistributed its mass to other forms.",
+    "Software without restriction may be used by any person with a file.",
+)
 _STOP = frozenset("a an and any are as at be by can following for from in is it its last may of on or provided shall that the this to under use was were will with you".split())
 _WORD = re.compile(r"[a-z0-9]+(?:[.\-][a-z0-9]+)*")
 #: Share of a template's word pairs a paragraph must hold for the template to confirm its family.
@@ -120,14 +150,14 @@ class LicenceModel:
         return family, float(p[k]), covered >= CONFIRM
 
 
-def _examples(seed: int) -> list[tuple[set[str], str]]:
+def _examples(seed: int, notices: dict[str, tuple[str, ...]], lookalikes: tuple[str, ...]) -> list[tuple[set[str], str]]:
     """Notices and lookalikes with words lost and other words around them; deterministic."""
     rnd = random.Random(seed)
-    filler = [w for s in LOOKALIKES for w in words_of(s)]
+    filler = [w for s in lookalikes for w in words_of(s)]
     syllables = "ta re on ti er an des le mo sch ien ver que los".split()
     invent = lambda: "".join(rnd.choice(syllables) for _ in range(rnd.randint(1, 4)))
     out = []
-    for family, texts in [*TEMPLATES.items(), (UNKNOWN, LOOKALIKES)]:
+    for family, texts in [*notices.items(), (UNKNOWN, lookalikes)]:
         for text in texts:
             base = words_of(text)
             for k in range(24):
@@ -142,8 +172,9 @@ def _examples(seed: int) -> list[tuple[set[str], str]]:
 
 
 def train(seed: int = 7, rounds: int = 400, rate: float = 2.0, ridge: float = 1e-3) -> LicenceModel:
-    """Softmax regression by full-batch gradient steps; the threshold is the least with 99 % precision on fresh examples."""
-    data, fresh = _examples(seed), _examples(seed + 1)
+    """Softmax regression by full-batch gradient steps on the templates; the threshold is the least with 99 % precision
+    on the wordings held apart."""
+    data, fresh = _examples(seed, TEMPLATES, LOOKALIKES), _examples(seed + 1, HELD_APART, APART_LOOKALIKES)
     families = [*TEMPLATES, UNKNOWN]
     vocabulary = {g: i for i, g in enumerate(sorted({g for texts in TEMPLATES.values() for t in texts for g in grams(words_of(t))}))}
     x, y = np.zeros((len(data), len(vocabulary)), np.float32), np.zeros((len(data), len(families)), np.float32)
@@ -174,22 +205,57 @@ def train(seed: int = 7, rounds: int = 400, rate: float = 2.0, ridge: float = 1e
     return model
 
 
-SCANNED = "doc_id long, families string, n_notices long, n_confirmed long, probability double"
+def paragraphs(text: str) -> list[list[str]]:
+    """Runs of lines that are not blank."""
+    out: list[list[str]] = [[]]
+    for line in text.split("\n"):
+        if line.strip():
+            out[-1].append(line)
+        elif out[-1]:
+            out.append([])
+    return out if out[-1] else out[:-1]
+
+
+def notices(text: str, model: LicenceModel) -> list[tuple[str, float, bool]]:
+    """(family, probability, confirmed) of each notice of a whole text.
+
+    A paragraph is judged as a whole and line by line. If a template confirms the whole, but no line of that family by
+    itself, the paragraph is one notice, wrapped over its lines; confirmed lines are notices of their own. What no
+    template confirms is a suspicion, and is left out where the paragraph has a confirmed notice of that family."""
+    found: list[tuple[str, float, bool]] = []
+    for lines in paragraphs(text):
+        if model.content.isdisjoint(_WORD.findall("\n".join(lines).lower())):
+            continue
+        here = [c for line in lines if (c := model.classify(line))[0] != UNKNOWN]
+        if len(lines) > 1:
+            whole = model.classify(" ".join(lines))
+            if whole[2] and not any(ok and f == whole[0] for f, _, ok in here):
+                here.append(whole)
+        sure = {f for f, _, ok in here if ok}
+        found += [c for c in here if c[2] or c[0] not in sure]
+    return found
+
+
+SCANNED = "doc_id long, families string, suspected string, n_notices long, n_confirmed long, probability double"
 
 
 def scan_documents(docs: DataFrame, model: LicenceModel) -> DataFrame:
-    """Per row: the licence families of its paragraphs (sorted, comma-separated; empty if none), the number of
-    notices, how many a template confirms, and the highest probability (0 if none). Paragraphs are lines of the
-    whole text; null text counts as empty."""
+    """Per row: the licence families that a template confirms and those only suspected (sorted, comma-separated; empty
+    if none), the number of notices, how many are confirmed, and the highest probability (0 if none).
+
+    Null text counts as empty; null ids stay null; rows that repeat are scanned alike; other columns are not read; an
+    empty table gives no rows. Families that fit equally come in the order of the templates."""
 
     def run(batches):
-        for batch in batches:
-            rows: list[list] = [[], [], [], []]
+        for batch in slices(batches, 1_000):
+            rows: list[list] = [[], [], [], [], []]
             for text in batch.column(1).to_pylist():
-                found = [c for line in (text or "").split("\n") if line and (c := model.classify(line))[0] != UNKNOWN]
-                for col, v in zip(rows, (",".join(sorted({f for f, _, _ in found})), len(found), sum(ok for _, _, ok in found), max((p for _, p, _ in found), default=0.0)), strict=True):
+                found = notices(text or "", model)
+                sure = {f for f, _, ok in found if ok}
+                values = (",".join(sorted(sure)), ",".join(sorted({f for f, _, _ in found} - sure)), len(found), sum(ok for _, _, ok in found), max((p for _, p, _ in found), default=0.0))
+                for col, v in zip(rows, values, strict=True):
                     col.append(v)
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(rows[0], pa.string()), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.int64()), pa.array(rows[3], pa.float64())], ["doc_id", "families", "n_notices", "n_confirmed", "probability"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(rows[0], pa.string()), pa.array(rows[1], pa.string()), pa.array(rows[2], pa.int64()), pa.array(rows[3], pa.int64()), pa.array(rows[4], pa.float64())], [f.split()[0] for f in SCANNED.split(", ")])
 
     return docs.select("doc_id", "text").mapInArrow(tidy(run), SCANNED)
 

@@ -233,16 +233,56 @@ def test_common_lines(seed):
     assert len(found) == best[-1][-1] and all(any(y == a[i] for y in rest) for i in found)
 
 
+# Wordings that neither train nor calibrate the classifier.
+UNSEEN = {
+    "MIT": ("Available under the MIT license.", "This software is provided under the MIT License, see the file COPYING"),
+    "Apache-2.0": ("Code samples are licensed under the Apache 2.0 License.", "Distributed under the Apache License, Version 2.0"),
+    "GPL-3.0": ("It may be copied under the GNU General Public License, version 3 or later.",),
+    "BSD": ("Redistributions in source and binary forms, with or without modification, are permitted under the BSD license.",),
+    "CC-BY-NC": ("Photographs: Creative Commons Attribution-NonCommercial 4.0.",),
+    "CC-BY-SA": ("Licensed under a Creative Commons Attribution-ShareAlike 4.0 license.",),
+    "Proprietary": ("(c) 2018 The Company. All rights reserved.",),
+}
+CLEAN = ("The library opens to the public at nine.", "Her driving license expired.", "A general notice in the common room.", "The team shared its work without any fee.", "In 2020 version 4.0 was free.", "The rights were sold in all countries.")
+
+
 def test_licences(spark):
     model = license_scan.train()
     for family, texts in license_scan.TEMPLATES.items():
         for t in texts:
             assert model.classify(t)[0::2] == (family, True)
-    for t in (*license_scan.LOOKALIKES, "", "the and of", "Permission"):
-        assert model.classify(t)[0] == license_scan.UNKNOWN
-    rows = [(1, None), (2, "Some prose.\nReleased under the MIT License.\nmore"), (3, "x " * 9000 + "\nAll rights reserved."), (3, "")]
-    got = [(r["doc_id"], r["families"], r["n_confirmed"]) for r in license_scan.scan_documents(spark.createDataFrame(rows, KIND), model).collect()]
-    assert got == [(1, "", 0), (2, "MIT", 1), (3, "Proprietary", 1), (3, "", 0)]
+    for t in (*license_scan.LOOKALIKES, *license_scan.APART_LOOKALIKES, *CLEAN, "", "the and of", "Permission"):
+        assert model.classify(t)[0] == license_scan.UNKNOWN, t
+    for wordings, recall in ((license_scan.HELD_APART, 0.7), (UNSEEN, 0.7)):  # measured figures are in the README
+        given = [(f, model.classify(t)[0]) for f, texts in wordings.items() for t in texts]
+        taken = [(f, g) for f, g in given if g != license_scan.UNKNOWN]
+        assert all(f == g for f, g in taken) and len(taken) >= recall * len(given)
+    rows = [(1, None), (2, "Some prose.\nReleased under the MIT License.\nmore"), (3, "x " * 9000 + "\nAll rights reserved."), (3, ""), (None, "All rights reserved.\n\nAll rights reserved.")]
+    df = spark.createDataFrame(rows, KIND).selectExpr("*", "1 AS families", "2 AS probability")
+    got = [(r["doc_id"], r["families"], r["n_confirmed"]) for r in license_scan.scan_documents(df, model).collect()]
+    assert got == [(1, "", 0), (2, "MIT", 1), (3, "Proprietary", 1), (3, "", 0), (None, "Proprietary", 2)]
+    assert license_scan.scan_documents(df.limit(0), model).collect() == []
+
+
+def test_wrapped_licence_is_one_notice():
+    model = license_scan.train()
+    text = license_scan.TEMPLATES["MIT"][2].split()
+    wrapped = "\n".join("# " + " ".join(text[k : k + 7]) for k in range(0, len(text), 7))
+    assert [(f, ok) for f, _, ok in license_scan.notices(f"prose before\n\n{wrapped}\n\nprose after", model)] == [("MIT", True)]
+    both = f"{wrapped}\n\nAll rights reserved.\nLicensed under CC BY 4.0."
+    assert sorted(f for f, _, ok in license_scan.notices(both, model) if ok) == ["CC-BY", "MIT", "Proprietary"]
+
+
+def test_licence_probabilities_against_brute_force():
+    model, rnd = license_scan.train(), random.Random(3)
+    words = [w for w in model.vocabulary if " " not in w] + "stone river 12 the of".split()
+    for _ in range(200):
+        text = " ".join(rnd.choice(words) for _ in range(rnd.randint(0, 25)))
+        tokens = re.findall(r"[a-z0-9]+(?:[.\-][a-z0-9]+)*", text)
+        seen = {w for w in tokens if w not in license_scan._STOP} | {f"{a} {b}" for a, b in zip(tokens, tokens[1:], strict=False) if not (a in license_scan._STOP and b in license_scan._STOP)}
+        z = [float(model.bias[k]) + sum(float(model.weights[i][k]) for g, i in model.vocabulary.items() if g in seen) for k in range(len(model.families))]
+        total = sum(math.exp(x - max(z)) for x in z)
+        assert np.allclose(model.probabilities(license_scan.grams(license_scan.words_of(text))), [math.exp(x - max(z)) / total for x in z], atol=1e-4)
 
 
 @pytest.mark.parametrize("seed", range(30))
