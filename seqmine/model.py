@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 PURCHASES = T.StructType([T.StructField("cid", T.LongType()), T.StructField("t", T.TimestampType()), T.StructField("item", T.StringType())])
 SEQ = T.ArrayType(T.IntegerType(), False)
 CANDIDATES = T.StructType([T.StructField("seq", SEQ, False)])
-LARGE = T.StructType([T.StructField("k", T.IntegerType(), False), T.StructField("seq", SEQ, False), T.StructField("support", T.LongType(), True)])
 LITEMSETS = "lid int, items array<string>, support long"
 
 
@@ -19,14 +18,13 @@ LITEMSETS = "lid int, items array<string>, support long"
 class MinerConfig:
     """Settings that all miners share.
 
-    counting: auto, trie, join, nested or partitioned. maximal: return maximal patterns only. max_len: stop after
-    this length (raises if something longer may be large and ``strict``). max_resident_candidates: candidates that may
-    wait uncounted before the newest length is counted. interleave: settle a gap as soon as its upper end is counted.
+    counting: auto, trie, join, nested or partitioned. max_len: a longer sequence that may be large raises.
+    max_resident_candidates: candidates that may wait uncounted before the newest length is counted; a forward phase that
+    makes more at once than that, which counting cannot help, is over budget. interleave: settle a gap as soon as its upper end is counted.
     literal_first_hop: apply the hop policy from length 1 on instead of always counting length 2. route: how
     StrideJoin's forward phase counts (split, suffix, auto)."""
 
     counting: str = "auto"
-    maximal: bool = True
     max_len: int = 64
     max_resident_candidates: int | None = 20_000
     interleave: bool = False
@@ -60,6 +58,7 @@ class MiningStats:
     algorithm: str
     passes: list[PassStats] = field(default_factory=list)
     forced_counts: int = 0
+    over_budget: bool = False
 
     def add(self, **kw) -> PassStats:
         self.passes.append(PassStats(**kw))

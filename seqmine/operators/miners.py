@@ -65,6 +65,9 @@ class _Data:
         counted = counting.count(self.encoded, self.packed, candidates, k, self.cfg.counting)
         return settle(counted.where(F.col("support") >= self.min_count).select("seq", "support"), f"large-{k}", candidates.n)
 
+    def longest(self) -> int:
+        return self.packed.agg(F.coalesce(F.max(F.size("elems")), F.lit(0))).first()[0]
+
     def pairs(self, n_first: int) -> Settled:
         return settle(counting.count_pairs(self.encoded, self.min_count), "large-2", n_first**2)
 
@@ -183,6 +186,7 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
     """Generate every length, count only those the hop policy picks, then settle the skipped ones from the longest
     down. Candidates grown from uncounted ones are supersets, so nothing is lost.
 
+    No sequence is longer than the longest customer, so a hop beyond that ends in counting from there downwards.
     If more candidates wait than ``max_resident_candidates``, the newest length is counted at once. With ``interleave`` a
     gap is settled as soon as its upper end is counted, which frees its candidates."""
     cfg, hop = cfg or MinerConfig(), hop or HitRatioHop()
@@ -190,11 +194,15 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
     levels: dict[int, Settled] = {1: _first_level(litemsets)}
     waiting: dict[int, Settled] = {}
     stats.add(phase="forward", k=1, n_candidates=levels[1].n, counted=False, n_large=levels[1].n)
-    last, hit, k, top = 1, 1.0, 2, 1
+    last, hit, k, top, longest = 1, 1.0, 2, 1, None
     while levels[last].n:
         _longer_than(cfg, k)
         began = time.time()
         pick = hop.next_length(last, hit) if last > 1 or cfg.literal_first_hop else 2
+        if pick > k and longest is None:
+            longest = data.longest()
+        if longest is not None and k > longest:
+            break
         seed = levels.get(k - 1) or waiting[k - 1]
         if k == 2 and pick == 2 and cfg.counting == "auto":
             n, cands, large = levels[1].n ** 2, None, data.pairs(levels[1].n)
@@ -277,6 +285,7 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
                 large = settle(counted.where(F.col("support") >= min_count), f"large-{k + step}", n)
             else:
                 n, large = joined.n, data.count(joined, k + step)
+            stats.over_budget |= cfg.max_resident_candidates is not None and n > cfg.max_resident_candidates
             stats.add(phase="forward", k=k + step, n_candidates=n, n_after_delete=n, counted=True, n_large=large.n, n_occurrences=n_occ, resident_candidates=n, seconds=time.time() - began)
             if not large.n:
                 top = k + step - 1

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from seqmine.stages import numbered
+
 
 def build_positions(purchases: DataFrame) -> DataFrame:
     """(cid, pos, t, item): items of equal timestamps are one transaction; positions count a customer's transactions
@@ -22,7 +24,6 @@ def build_sequences(purchases: DataFrame) -> DataFrame:
 
 
 def item_dictionary(purchases: DataFrame, min_count: int = 1) -> DataFrame:
-    """(item, iid, support): contiguous numbers, most supported item first, of items that enough customers bought.
-    Numbers are given after the filter, so the one ordered partition holds frequent items only."""
+    """(item, iid, support): contiguous numbers, most supported item first, of items that enough customers bought."""
     frequent = purchases.select("cid", "item").distinct().groupBy("item").agg(F.count("*").alias("support")).where(F.col("support") >= min_count)
-    return frequent.select("item", F.row_number().over(Window.orderBy(F.desc("support"), "item")).alias("iid"), "support")
+    return numbered(frequent, "iid", F.desc("support"), "item").select("item", "iid", "support")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,10 +13,10 @@ from seqmine.operators import apps, candidates, counting, extensions, maximal, m
 from seqmine.operators.hops import FactorHop, FixedLengths, UnitHop
 from seqmine.operators.litemsets import mine_litemsets
 from seqmine.operators.sequences import build_positions, build_sequences, item_dictionary
-from seqmine.operators.transform import pack
-from seqmine.plans import oracles, relational
+from seqmine.operators.transform import pack, repack
+from seqmine.plans import experiments, oracles, relational
 from seqmine.plans.workloads import prepare, prepare_purchases
-from seqmine.sources.generator import PRESETS, Planted, generate
+from seqmine.sources.generator import PRESETS, generate
 from seqmine.sources.tables import customers, purchases, read
 from seqmine.stages import settle
 from seqmine.stats import describe_dataset
@@ -22,7 +24,12 @@ from seqmine.streaming import queries as streams
 from seqmine.support import min_count
 
 #: workload -> (support of its queries, largest itemset looked for by the oracle, longest sequence likewise).
-SETTINGS = {"W1": ("0.90", 4, 4), "W2": ("0.50", 2, 3), "W5": ("0.95", 3, 8), "W6": ("0.80", 3, 5), "W7": ("0.10", 2, 9)}
+SETTINGS = {"W1": ("0.90", 4, 4), "W2": ("0.50", 2, 3), "W3": ("0.05", 3, 3), "W4": ("0.003", 3, 4), "W5": ("0.95", 3, 8), "W6": ("0.80", 3, 5), "W7": ("0.10", 2, 9), "W8": ("0.35", 6, 4)}
+#: Lower supports, where sequences are longer and elements larger: query suffix -> (workload, as above).
+LOWER = {"w1_85": ("W1", "0.85", 4, 4), "w1_80": ("W1", "0.80", 4, 4), "w2_45": ("W2", "0.45", 3, 3), "w4_20": ("W4", "0.002", 4, 4), "w6_50": ("W6", "0.50", 3, 6)}
+MINERS = {"count_all": miners.mine_count_all, "length_skip": miners.mine_length_skip, "stride_join": miners.mine_stride_join}
+#: Classes of documents, each mined for itself: label -> (support, largest itemset, longest sequence) of the oracle.
+CLASSES = {"toxic=1": ("0.5", 5, 4), "toxic=0": ("0.5", 4, 4)}
 
 
 def _answer(miner, workload: str, minsup: str, **kw):
@@ -136,8 +143,14 @@ def _transform(spark: SparkSession, sf_dir: str) -> DataFrame:
 _TRANSFORM_SQL = oracles.prelude("W1", "0.90", 4, 1) + ", b AS (SELECT cid, t, dense_rank() OVER (PARTITION BY cid ORDER BY t) AS pos FROM (SELECT DISTINCT cid, t FROM p))\nSELECT cid, pos, string_agg(x, '|' ORDER BY x) AS itemsets FROM (SELECT DISTINCT b.cid, b.pos, array_to_string(lit.items, ' ') AS x FROM ev JOIN lit USING (lid) JOIN b USING (cid, t)) GROUP BY cid, pos"
 
 
+def _repacked(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Positions without gaps after transactions without a large itemset vanished."""
+    p = prepare(spark, sf_dir, "W4", "0.025")
+    return repack(p.encoded).join(p.litemsets.hinted(), "lid").select("cid", "pos", F.array_join("items", " ").alias("itemset"))
+
+
 def _dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
-    p = prepare(spark, sf_dir, "W4", "0.01")
+    p = prepare(spark, sf_dir, "W4", "0.025")
     return customers(spark, sf_dir, "W4").join(p.encoded.select("cid").distinct(), "cid", "left_anti")
 
 
@@ -199,7 +212,8 @@ UNION ALL SELECT '(nobody)', count(DISTINCT cid) FROM c WHERE item = 'nobody'"""
 
 
 def _taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sequences over brands and, above them, the brands' makers; no element holds a brand with its own maker."""
+    """Sequences over brands and, above them, the brands' makers (the first seven characters); sets of a brand with its
+    own maker are left out. One-character numbers make a brand its own maker, which is no ancestor."""
     edges = read(spark, sf_dir, "part").select(F.col("p_brand").alias("child"), F.substring("p_brand", 1, 7).alias("parent")).distinct()
     bought = extensions.with_ancestors(purchases(spark, sf_dir, "W2"), edges)
     n = customers(spark, sf_dir, "W2").count()
@@ -207,6 +221,49 @@ def _taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return miners.mine_count_all(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, n)
 
 
+def _taxonomy_sql() -> str:
+    """The definitions over purchases that hold each brand's maker as well; a set with a brand and its own maker is
+    redundant, and so left out before sequences are formed and before patterns are compared."""
+    both = f"SELECT cid, t, item FROM ({oracles.PURCHASES['W2']}) UNION SELECT cid, t, substring(item, 1, 7) FROM ({oracles.PURCHASES['W2']})"
+    sql = oracles.maximal("W2", "0.95", 4, 5).replace(f"({oracles.PURCHASES['W2']})", f"({both})", 1)
+    lit = "lit AS (SELECT CAST(row_number() OVER (ORDER BY len(s), s) AS INT) AS lid, s AS items, support FROM ("
+    at = sql.index(lit) + len(lit)
+    end = sql.index("),\nev AS", at)
+    kept = "len(list_filter(s, lambda x: length(x) > 7 AND list_contains(s, substring(x, 1, 7)))) = 0"
+    sets = sql[at : end - 1]
+    return sql[:at] + f"SELECT * FROM ({sets}) WHERE {kept})" + sql[end:]
+
+
+_TAXONOMY_SQL = _taxonomy_sql()
+
+
+def _classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Maximal sequences of words over the lines of the documents of each class."""
+    out = None
+    for c, (minsup, *_) in CLASSES.items():
+        p = prepare(spark, sf_dir, f"W9:{c}", minsup)
+        rows = miners.mine_count_all(p.encoded, p.litemsets, p.min_count).patterns(p.litemsets, p.n).select(F.lit(c).alias("class"), "*")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def _maximal_itemset(spark: SparkSession, sf_dir: str, workload: str, minsup: str, complete: bool = True) -> DataFrame:
+    """The maximal phase by joins, at the level of itemsets."""
+    p = prepare(spark, sf_dir, workload, minsup)
+    mine = miners.mine_count_all if complete else miners.mine_length_skip
+    return maximal.keep_maximal(mine(p.encoded, p.litemsets, p.min_count).large(), p.litemsets, complete).select("pattern", "k", "n_items", "support_count")
+
+
+def _prefix_span(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same large sequences from an independent algorithm, Spark's own pattern growth."""
+    from pyspark.ml.fpm import PrefixSpan
+
+    sequences = build_sequences(purchases(spark, sf_dir, "W7")).select(F.col("elems.items").alias("sequence"))
+    n = customers(spark, sf_dir, "W7").count()
+    found = PrefixSpan(minSupport=(min_count("0.10", n) - 0.5) / n, maxPatternLength=64).findFrequentSequentialPatterns(sequences)
+    return found.select(render(F.transform("sequence", lambda e: F.array_sort(e))).alias("pattern"), F.col("freq").alias("support_count"))
+
+
 def _item_constrained(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = prepare(spark, sf_dir, "W7", "0.10")
     found = maximal.keep_maximal(miners.mine_count_all(p.encoded, p.litemsets, p.min_count).large(), p.litemsets, True)
@@ -261,11 +318,11 @@ def _agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _generator(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Achieved customers, transactions and means of each preset, scaled down."""
+    """Achieved customers, transactions, means and bytes of each preset, with its published pools, for the fewest customers
+    of the published scale-up, 25,000 (means do not depend on them)."""
     out = None
     for name, preset in PRESETS.items():
-        p = Planted(**{**preset.__dict__, "D": 500, "NS": 200, "NI": 500, "N": 1000})
-        row = describe_dataset(build_positions(generate(spark, p, 4))).select(F.lit(name).alias("dataset"), "*")
+        row = describe_dataset(build_positions(generate(spark, replace(preset, D=25_000)))).select(F.lit(name).alias("dataset"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -280,6 +337,7 @@ QUERIES: dict = {
     "litemsets_fpgrowth_type": _itemsets("W1", "0.85", method="fpgrowth"),
     "transform_type": _transform,
     "transform_dropped_customers": _dropped,
+    "transform_repacked": _repacked,
     "pairs_first_last_brand": _pairs("W2", "0.45"),
     "pairs_partkey": _pairs("W4", "0.003"),
     **{f"count_{s}_w7": _counted(s) for s in ("join", "trie", "nested", "partitioned")},
@@ -288,17 +346,22 @@ QUERIES: dict = {
     "candidates_suffix_join": _generated("suffix"),
     "candidates_split_join": _generated("split"),
     **{f"large_all_{w.lower()}": _large_all(w, SETTINGS[w][0]) for w in SETTINGS},
-    **{f"count_all_{w.lower()}": _answer(miners.mine_count_all, w, SETTINGS[w][0]) for w in SETTINGS},
-    **{f"length_skip_{w.lower()}": _answer(miners.mine_length_skip, w, SETTINGS[w][0]) for w in ("W1", "W2", "W6", "W7")},
-    **{f"stride_join_{w.lower()}": _answer(miners.mine_stride_join, w, SETTINGS[w][0]) for w in ("W1", "W2", "W6", "W7")},
+    **{f"{m}_{w.lower()}": _answer(mine, w, SETTINGS[w][0]) for m, mine in MINERS.items() for w in SETTINGS},
+    **{f"{m}_{name}": _answer(mine, w, minsup) for m, mine in MINERS.items() for name, (w, minsup, *_) in LOWER.items()},
+    "classes_w9": lambda spark, sf_dir: _classes(spark, sf_dir),
+    "maximal_itemset_w6": lambda spark, sf_dir: _maximal_itemset(spark, sf_dir, "W6", "0.80"),
+    "maximal_incomplete_w6": lambda spark, sf_dir: _maximal_itemset(spark, sf_dir, "W6", "0.80", complete=False),
+    "prefix_span_w7": lambda spark, sf_dir: _prefix_span(spark, sf_dir),
     "length_skip_unit_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=UnitHop()),
     "length_skip_double_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2)),
-    "length_skip_hundred_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(100), cfg=MinerConfig(max_resident_candidates=200)),
+    "length_skip_hundred_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(100)),
+    "length_skip_hundred_budget_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(100), cfg=MinerConfig(max_resident_candidates=200)),
     "length_skip_fixed_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FixedLengths((1, 2, 4, 6))),
     "length_skip_budget_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2), cfg=MinerConfig(max_resident_candidates=10)),
     "length_skip_interleaved_w7": _answer(miners.mine_length_skip, "W7", "0.10", hop=FactorHop(2), cfg=MinerConfig(interleave=True)),
     **{f"stride_join_step{s}_w7": _answer(miners.mine_stride_join, "W7", "0.10", step=s) for s in (1, 2, 3)},
     **{f"stride_join_{r}_w7": _answer(miners.mine_stride_join, "W7", "0.10", cfg=MinerConfig(route=r)) for r in ("suffix", "auto")},
+    "stride_join_interleaved_w7": _answer(miners.mine_stride_join, "W7", "0.10", step=3, cfg=MinerConfig(interleave=True)),
     "count_all_reuse_w7": _answer(miners.mine_count_all, "W7", "0.10", cfg=MinerConfig(reuse_occurrences=True)),
     "count_all_unpruned_w7": _answer(miners.mine_count_all, "W7", "0.10", cfg=MinerConfig(prune=False)),
     "maximal_atomic_w7": lambda spark, sf_dir: _maximal_atomic(spark, sf_dir),
@@ -313,6 +376,7 @@ QUERIES: dict = {
     "generator_profile": _generator,
     "mining_stats_w7": _stats,
     "miners_agree_w6": _agreement,
+    **experiments.queries(),
     **relational.queries(),
     **streams.QUERIES,
 }
@@ -330,12 +394,13 @@ ORACLES: dict[str, str] = {
     "sort_phase_orders": _sort_sql("W1"),
     "sort_phase_events": _sort_sql("W6"),
     "item_dictionary_type": f"SELECT item, CAST(row_number() OVER (ORDER BY support DESC, item) AS INT) AS iid, support FROM (SELECT item, count(DISTINCT cid) AS support FROM ({oracles.PURCHASES['W1']}) GROUP BY item)",
-    "describe_dataset": f"WITH b AS (SELECT cid, t, count(DISTINCT item) AS items FROM ({oracles.PURCHASES['W4']}) GROUP BY cid, t) SELECT count(DISTINCT cid) AS customers, count(*) AS transactions, CAST(sum(items) AS BIGINT) AS item_rows, round(count(*) / count(DISTINCT cid), 6) AS mean_transactions, round(sum(items) / count(*), 6) AS mean_items FROM b",
+    "describe_dataset": f"WITH b AS (SELECT cid, t, count(*) AS items, sum(strlen(item)) AS bytes FROM (SELECT DISTINCT cid, t, item FROM ({oracles.PURCHASES['W4']})) GROUP BY cid, t) SELECT count(DISTINCT cid) AS customers, count(*) AS transactions, CAST(sum(items) AS BIGINT) AS item_rows, CAST(sum(bytes) AS BIGINT) AS item_bytes, round(count(*) / count(DISTINCT cid), 6) AS mean_transactions, round(sum(items) / count(*), 6) AS mean_items FROM b",
     "litemsets_customer_type": oracles.litemsets("W1", "0.85", 5),
     "litemsets_transaction_type": oracles.litemsets("W1", "0.85", 5, "transaction"),
     "litemsets_fpgrowth_type": oracles.litemsets("W1", "0.85", 5),
     "transform_type": _TRANSFORM_SQL,
-    "transform_dropped_customers": oracles.prelude("W4", "0.01", 2, 1) + f"\nSELECT o_custkey AS cid FROM ({oracles.POPULATION['W4']}) WHERE o_custkey NOT IN (SELECT cid FROM ev)",
+    "transform_dropped_customers": oracles.prelude("W4", "0.025", 2, 1) + f"\nSELECT o_custkey AS cid FROM ({oracles.POPULATION['W4']}) WHERE o_custkey NOT IN (SELECT cid FROM ev)",
+    "transform_repacked": oracles.prelude("W4", "0.025", 2, 1) + "\nSELECT cid, dense_rank() OVER (PARTITION BY cid ORDER BY t) AS pos, array_to_string(lit.items, ' ') AS itemset FROM ev JOIN lit USING (lid)",
     "pairs_first_last_brand": _pairs_sql("W2", "0.45"),
     "pairs_partkey": _pairs_sql("W4", "0.003"),
     **{f"count_{s}_w7": _W7_COUNTS for s in ("join", "trie", "nested", "partitioned")},
@@ -344,8 +409,14 @@ ORACLES: dict[str, str] = {
     "candidates_suffix_join": _generated_sql("suffix"),
     "candidates_split_join": _generated_sql("split"),
     **{f"large_all_{w.lower()}": oracles.large(w, *SETTINGS[w]) for w in SETTINGS},
-    **{f"{m}_{w.lower()}": oracles.maximal(w, *SETTINGS[w]) for m in ("count_all", "length_skip", "stride_join") for w in SETTINGS if f"{m}_{w.lower()}" in QUERIES},
+    **{f"{m}_{w.lower()}": oracles.maximal(w, *SETTINGS[w]) for m in MINERS for w in SETTINGS},
+    **{f"{m}_{name}": oracles.maximal(*how) for m in MINERS for name, how in LOWER.items()},
     **{n: _W7 for n in QUERIES if n.endswith("_w7") and n.startswith(("length_skip_", "stride_join_", "count_all_"))},
+    "classes_w9": "\nUNION ALL ".join(f"SELECT '{c}' AS class, * FROM ({oracles.maximal(f'W9:{c}', *how)})" for c, how in CLASSES.items()),
+    "maximal_itemset_w6": f"SELECT pattern, k, n_items, support_count FROM ({oracles.maximal('W6', *SETTINGS['W6'])})",
+    "maximal_incomplete_w6": f"SELECT pattern, k, n_items, support_count FROM ({oracles.maximal('W6', *SETTINGS['W6'])})",
+    "prefix_span_w7": oracles.prelude("W7", "0.10", 2, 9) + "\nSELECT pattern, support AS support_count FROM lrg JOIN pat USING (pid)",
+    "taxonomy_patterns": _TAXONOMY_SQL,
     "maximal_atomic_w7": oracles.maximal_atomic("W7", "0.10", 9),
     "prefix_ratio_w7": _RATIO,
     "prefix_ratio_recount_w7": _RATIO,
@@ -355,6 +426,7 @@ ORACLES: dict[str, str] = {
     "gap_patterns": _gap_sql(),
     "item_constrained": f"SELECT pattern, k, support_count FROM ({_W7}) WHERE contains(pattern, 'system')",
     "miners_agree_w6": "SELECT '' AS pattern, CAST(0 AS INT) AS k, CAST(0 AS INT) AS n_items, CAST(0 AS BIGINT) AS support_count, CAST(0 AS DOUBLE) AS support, '' AS only_in WHERE false",
+    **experiments.oracles(),
     **relational.oracles(),
     **streams.ORACLES,
 }

@@ -11,8 +11,11 @@ PURCHASES = {
     "W5": "SELECT user_id AS cid, date_trunc('day', ts) AS t, event_type AS item FROM events WHERE event_type IN ('purchase', 'click')",
     "W6": "SELECT user_id AS cid, date_trunc('week', ts) AS t, event_type AS item FROM events WHERE event_type IN ('purchase', 'error')",
     "W7": "SELECT conv_id AS cid, turn AS t, role AS item FROM conversations",
+    "W8": "SELECT doc_id AS cid, t, item FROM (SELECT doc_id, t, unnest(list_distinct(string_split(lower(line), ' '))) AS item FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS t FROM documents)) WHERE regexp_full_match(item, '[a-z]+')",
 }
-POPULATION = {w: ("SELECT DISTINCT user_id FROM events" if w in ("W5", "W6") else "SELECT DISTINCT conv_id FROM conversations" if w == "W7" else "SELECT DISTINCT o_custkey FROM orders") for w in PURCHASES}
+for _class in ("toxic=1", "toxic=0"):
+    PURCHASES[f"W9:{_class}"] = f"SELECT * FROM ({PURCHASES['W8']}) WHERE cid IN (SELECT doc_id FROM labels WHERE {_class})"
+POPULATION = {w: f"SELECT DISTINCT doc_id FROM labels WHERE {w[3:]}" if w.startswith("W9:") else "SELECT DISTINCT doc_id FROM documents" if w == "W8" else ("SELECT DISTINCT user_id FROM events" if w in ("W5", "W6") else "SELECT DISTINCT conv_id FROM conversations" if w == "W7" else "SELECT DISTINCT o_custkey FROM orders") for w in PURCHASES}
 
 
 def prelude(workload: str, minsup: str, max_size: int, max_len: int, unit: str = "customer") -> str:
@@ -87,3 +90,18 @@ best AS (SELECT pid, seq FROM lrg WHERE seq NOT IN (SELECT seq FROM cut) AND len
 SELECT pattern, CAST(s.i AS INT) AS k, h.support AS head_support, m.support AS more_support, round(m.support / h.support, 6) AS ratio
 FROM (SELECT pid, seq, unnest(range(1, len(seq))) AS i FROM best) s JOIN pat USING (pid) JOIN lrg h ON h.seq = s.seq[1:s.i] JOIN lrg m ON m.seq = s.seq[1:s.i + 1]"""
     return prelude(workload, minsup, 1, max_len) + tail
+
+
+def passes(workload: str, minsup: str, max_size: int, max_len: int) -> str:
+    """Of the miner that counts every length: candidates, large sequences, and its wasted work of each pass; candidates
+    of length 2 are all pairs, longer ones joined on all but the last element and pruned by their deletions."""
+    parts = ["c2 AS (SELECT count(*) * count(*) AS n FROM g1)"]
+    for k in range(3, max_len + 1):
+        head = " AND ".join(f"a.seq[{i}] = b.seq[{i}]" for i in range(1, k - 1))
+        checks = " AND ".join(f"list_concat(seq[1:{d - 1}], seq[{d + 1}:]) IN (SELECT seq FROM g{k - 1})" for d in range(1, k + 1))
+        parts.append(f"c{k} AS (SELECT count(*) AS n FROM (SELECT list_append(a.seq, b.seq[{k - 1}]) AS seq FROM g{k - 1} a JOIN g{k - 1} b ON {head}) WHERE {checks})")
+    rows = " UNION ALL ".join(f"SELECT {k} AS k, (SELECT n FROM c{k}) AS n_candidates, (SELECT count(*) FROM g{k}) AS n_large, (SELECT count(*) FROM best WHERE k = {k}) AS n_maximal" for k in range(2, max_len + 1))
+    best = maximal(workload, minsup, max_size, max_len)
+    return best[: best.rindex("\nSELECT")] + ",\n" + ",\n".join(parts) + f""",
+best AS (SELECT k FROM lrg JOIN pat USING (pid) WHERE pattern NOT IN (SELECT pattern FROM sub))
+SELECT CAST(k AS INT) AS k, n_candidates, n_large, n_large - n_maximal AS n_not_maximal, n_candidates - n_large AS n_small FROM ({rows}) WHERE n_candidates > 0"""

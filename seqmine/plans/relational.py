@@ -40,7 +40,7 @@ SHARED = {
     "op_topk_per_group": "SELECT * FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS place FROM customer) WHERE place <= 3",
     "op_set_union": "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey AS k FROM supplier",
     "op_set_intersect": "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey AS k FROM supplier",
-    "op_set_except": "SELECT n_nationkey AS k FROM nation EXCEPT SELECT s_nationkey AS k FROM supplier",
+    "op_set_except": "SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey AS k FROM orders WHERE o_orderpriority = '1-URGENT'",
     "op_string_functions": "SELECT p_partkey, lower(p_name) AS low, length(p_name) AS n, substring(p_brand, 1, 5) AS head, concat_ws('/', p_brand, p_type) AS both_names, trim(p_type) AS kind FROM part",
     "op_math_functions": "SELECT l_orderkey, l_linenumber, CAST(ceil(l_discount * 10) AS BIGINT) AS up, CAST(floor(l_tax * 10) AS BIGINT) AS down, greatest(l_discount, l_tax) AS more, least(l_discount, l_tax) AS less FROM lineitem",
     "op_case_expression": "SELECT event_type, CAST(sum(CASE WHEN value > 50 THEN 1 ELSE 0 END) AS BIGINT) AS high, count(*) AS n FROM events GROUP BY event_type",

@@ -65,18 +65,22 @@ def customer(p: Planted, pools: Pools, cid: int) -> list[tuple[int, int, str]]:
     rng = np.random.default_rng((p.seed, cid))
     n = max(1, rng.poisson(p.C))
     baskets: list[set[int]] = [set() for _ in range(n)]
-    room = [max(1, rng.poisson(p.T)) for _ in range(n)]
+    room = [max(1, int(r)) for r in rng.poisson(p.T, n)]
+    held, wanted = 0, sum(room)
     for _ in range(8 * n):
-        if all(len(b) >= r for b, r in zip(baskets, room, strict=True)):
+        if held >= wanted:
             break
         k = min(int(np.searchsorted(pools.weights, rng.random())), p.NS - 1)
-        seq = [s for s in pools.sequences[k] if rng.random() >= pools.corruption[k]] if pools.corruption[k] > 0 else list(pools.sequences[k])
-        if not seq or len(seq) > n:
+        lost = pools.corruption[k]
+        seq = pools.sequences[k][rng.random(len(pools.sequences[k])) >= lost] if lost > 0 else pools.sequences[k]
+        if not len(seq) or len(seq) > n:
             continue
         for at, s in zip(sorted(rng.choice(n, len(seq), replace=False)), seq, strict=True):
-            items = [i for i in pools.sets[s] if pools.corruption[k] == 0 or rng.random() >= pools.corruption[k]]
             if len(baskets[at]) < room[at] or rng.random() < 0.5:
-                baskets[at].update(int(i) for i in items)
+                items = pools.sets[s]
+                before = len(baskets[at])
+                baskets[at].update((items[rng.random(len(items)) >= lost] if lost > 0 else items).tolist())
+                held += len(baskets[at]) - before
     return [(cid, t, f"i{i}") for t, b in enumerate(baskets, 1) for i in sorted(b)]
 
 

@@ -6,7 +6,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Columns each workload needs; Parquet scans read no others.
-WORKLOADS = ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8")
+WORKLOADS = ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8", "W9:toxic=1", "W9:toxic=0")
+#: A word of W8: Latin letters between spaces.
+WORD = "(?<![^ ])[a-z]+(?![^ ])"
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,7 +27,7 @@ def _orders(spark: SparkSession, sf_dir: str, item: str) -> DataFrame:
 
 
 def purchases(spark: SparkSession, sf_dir: str, workload: str) -> DataFrame:
-    """Purchases of a workload W1 to W8; ``t`` is of any orderable type."""
+    """Purchases of a workload W1 to W8, or of a class, as in W9:toxic=1; ``t`` is of any orderable type."""
     if workload in ("W1", "W2", "W3", "W4"):
         return _orders(spark, sf_dir, {"W1": "type", "W2": "brand", "W3": "both", "W4": "partkey"}[workload])
     if workload in ("W5", "W6"):
@@ -36,11 +38,17 @@ def purchases(spark: SparkSession, sf_dir: str, workload: str) -> DataFrame:
         return read(spark, sf_dir, "conversations").select(F.col("conv_id").alias("cid"), F.col("turn").alias("t"), F.col("role").alias("item"))
     if workload == "W8":
         lines = read(spark, sf_dir, "documents").select(F.col("doc_id").alias("cid"), F.posexplode(F.split("text", "\n")).alias("t", "line"))
-        return lines.select("cid", F.col("t").cast("long").alias("t"), F.explode(F.array_distinct(F.split(F.lower("line"), " "))).alias("item")).where("item rlike '^[a-z]+$'")
+        words = F.regexp_extract_all(F.lower("line"), F.lit(WORD), 0)
+        return lines.select("cid", F.col("t").cast("long").alias("t"), F.explode(F.array_distinct(words)).alias("item"))
+    if workload.startswith("W9:"):  # W8 of the documents with one label
+        return purchases(spark, sf_dir, "W8").join(customers(spark, sf_dir, workload), "cid", "left_semi")
     raise ValueError(workload)
 
 
 def customers(spark: SparkSession, sf_dir: str, workload: str) -> DataFrame:
     """Distinct cids of the population, customers without purchases included."""
+    if workload.startswith("W9:"):
+        column, value = workload[3:].split("=")
+        return read(spark, sf_dir, "labels").where(F.col(column) == int(value)).select(F.col("doc_id").alias("cid")).distinct()
     table, key = {"W5": ("events", "user_id"), "W6": ("events", "user_id"), "W7": ("conversations", "conv_id"), "W8": ("documents", "doc_id")}.get(workload, ("orders", "o_custkey"))
     return read(spark, sf_dir, table).select(F.col(key).alias("cid")).distinct()

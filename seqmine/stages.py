@@ -82,3 +82,15 @@ def settled_rows(spark: SparkSession, rows: list, schema) -> Settled:
     rows = [r if isinstance(r, Row) else make(*r) for r in rows]
     columns = [pa.array([r[k] for r in rows], to_arrow_type(f.dataType)) for k, f in enumerate(kind)]
     return Settled(spark.createDataFrame(pa.Table.from_arrays(columns, names=kind.names), kind), len(rows), rows)
+
+
+def numbered(df: DataFrame, name: str, *order) -> DataFrame:
+    """``df`` with a column ``name``: 1, 2, ... in the given order. Ranges are sorted by themselves and numbered from the
+    rows before them, so no task holds all rows; a number a range reaches the driver."""
+    spark = df.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    staged = write_stage(df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn(name, F.monotonically_increasing_id()), "numbered")
+    part, low = F.shiftright(name, 33), F.col(name).bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = sorted(tuple(r) for r in staged.groupBy(part.alias("part")).count().collect())
+    before = settled_rows(spark, [(p, sum(c for _, c in sizes[:k])) for k, (p, _) in enumerate(sizes)], "numbered_part long, numbered_before long")
+    return staged.join(before.hinted(), part == F.col("numbered_part")).withColumn(name, (low + F.col("numbered_before") + 1).cast("int")).drop("numbered_part", "numbered_before")

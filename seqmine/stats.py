@@ -20,19 +20,23 @@ def linearity(relative: DataFrame, size: str = "size") -> DataFrame:
 
 
 def describe_dataset(positions: DataFrame) -> DataFrame:
-    """Customers, transactions, rows, and the mean number of transactions a customer and items a transaction."""
-    per = positions.groupBy("cid", "pos").agg(F.count("*").alias("items"))
-    return per.agg(F.count_distinct("cid").alias("customers"), F.count("*").alias("transactions"), F.sum("items").alias("item_rows")).select(
-        "customers", "transactions", "item_rows", F.round(F.col("transactions") / F.col("customers"), 6).alias("mean_transactions"), F.round(F.col("item_rows") / F.col("transactions"), 6).alias("mean_items")
+    """Customers, transactions, rows, bytes of the items' names, and the mean number of transactions a customer and items
+    a transaction."""
+    per = positions.groupBy("cid", "pos").agg(F.count("*").alias("items"), F.sum(F.octet_length("item")).alias("bytes"))
+    return per.agg(F.count_distinct("cid").alias("customers"), F.count("*").alias("transactions"), F.sum("items").alias("item_rows"), F.sum("bytes").alias("item_bytes")).select(
+        "customers", "transactions", "item_rows", "item_bytes", F.round(F.col("transactions") / F.col("customers"), 6).alias("mean_transactions"), F.round(F.col("item_rows") / F.col("transactions"), 6).alias("mean_items")
     )
 
 
 def wasted_work(mined: Mined, complete: Mined, answer_lengths: dict[int, int]) -> list[tuple[int, int, int]]:
-    """(k, large sequences counted that are not maximal, candidates counted that proved small) of each counted pass."""
+    """(k, large sequences counted that are not maximal, candidates counted that proved small) of each counted pass.
+    ``complete``: a run that has every large sequence; ``answer_lengths``: maximal sequences of each length."""
     out = []
     for p in mined.stats.passes:
         if p.counted:
-            out.append((p.k, max(0, p.n_large - answer_lengths.get(p.k, 0)), max(0, p.n_after_delete - (complete.levels[p.k].n if p.k in complete.levels else 0))))
+            large = complete.levels[p.k].n if p.k in complete.levels else 0
+            counted = p.n_after_delete if p.phase == "backward" else p.n_candidates
+            out.append((p.k, max(0, p.n_large - answer_lengths.get(p.k, 0)), counted - min(p.n_large, large)))
     return out
 
 

@@ -4,9 +4,6 @@ from __future__ import annotations
 
 from decimal import ROUND_CEILING, Decimal
 
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
 
 def min_count(minsup: float | int | str | Decimal, n: int) -> int:
     """Least number of customers: an int is that number, a fraction is rounded up exactly (0.07 of 100 is 7)."""
@@ -19,7 +16,3 @@ def min_count(minsup: float | int | str | Decimal, n: int) -> int:
         raise ValueError("a support fraction must be in (0, 1]")
     return max(1, int((share * n).to_integral_value(ROUND_CEILING)))
 
-
-def population(df: DataFrame, key: str = "cid", explicit: int | None = None) -> int:
-    """Number of customers before anything is filtered; ``explicit`` where customers without purchases count too."""
-    return explicit if explicit is not None else df.agg(F.count_distinct(key)).first()[0]

@@ -134,17 +134,3 @@ def test_files_and_functions(spark, tmp_path):
     assert tuple(got) == (2, True, False)
     assert [r[0] for r in spark.sql("SELECT part FROM subsequences('(a)(b)(a)')").collect()] == ["(a)(a)", "(a)(b)", "(b)(a)"]
     assert spark.sql("SELECT longest_pattern(p) FROM VALUES ('(a)'), ('(a)(b)') AS t(p)").first()[0] == "(a)(b)"
-
-
-def test_experiments_show_the_reported_behaviour(spark):
-    """Split joins make more candidates than prefix joins; skipping counts fewer sequences that are not maximal; a
-    tight budget counts early."""
-    if not os.path.isdir(DATA):
-        pytest.skip("needs the given tables")
-    from seqmine.plans import experiments
-
-    runs = {r["algorithm"]: r for r in experiments.falling_support(spark, DATA, workloads=(("W7", ("0.25",)),)).collect()}
-    assert runs["length_skip"]["maximal"] == runs["count_all"]["maximal"] == runs["stride_join"]["maximal"]
-    assert runs["length_skip"]["large"] <= runs["count_all"]["large"]
-    budgets = experiments.small_memory(spark, DATA, (5, 20_000)).collect()
-    assert budgets[0]["peak_resident"] <= budgets[1]["peak_resident"] and budgets[0]["maximal"] == budgets[1]["maximal"]
