@@ -283,10 +283,14 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.
     placed = live.join(checked_broadcast(met), live["id"] == met["node"], "left").select("key", "meta", "id", F.coalesce("component", "id").alias("part"))
     apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("key")
-    edges = F.array(*(F.lit(e).cast("long") for e in size_edges(similar)))
-    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits", F.size(F.filter(edges, lambda e: e <= F.col("n"))).alias("band")).dropDuplicates(["id"])
     rest = materialize(placed.join(apart, "key", "left_semi"), "join-apart")
-    few = materialize(bitmaps.join(checked_broadcast(materialize(rest.select("id").distinct(), "join-apart-ids")), "id", "left_semi"), "join-bitmaps")
+    # A set's partners have at least its size times t, and meet it in as many of these lists as they or it ask for.
+    p, q = similar
+    least = F.ceil(p * F.col("n") / q)
+    often = materialize(rest.groupBy("id").agg(F.count("*").alias("lists"), F.min(F.shiftright("meta", 32)).alias("n")).where(F.col("lists") >= F.least(1 + F.floor(least / 40), least)).select("id"), "join-often")
+    edges = F.array(*(F.lit(e).cast("long") for e in size_edges(similar)))
+    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits", F.size(F.filter(edges, lambda e: e <= F.col("n"))).alias("band"))
+    few = materialize(bitmaps.join(checked_broadcast(often), "id", "left_semi").dropDuplicates(["id"]), "join-bitmaps")
     more = verify(docs, _merged_lists(rest.join(few, "id"), similar), similar)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")
     narrow = sets.select("doc_id", "n", "s1", "s2").join(checked_broadcast(groups), ["s1", "s2", "n"], "left").withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")))
