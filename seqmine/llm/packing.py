@@ -195,7 +195,11 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
 
 def pack_documents(docs: DataFrame, capacity: int = CAPACITY, tokenizer_path: str | None = None) -> DataFrame:
-    """Pieces of all documents with their places (see ``pack``); the pieces are tokenised once into a stage file."""
+    """Pieces of all documents with their places (see ``pack``); the pieces are tokenised once into a stage file.
+
+    Null text counts as empty: one piece with the closing id only. Null ids stay null; rows that repeat are packed as
+    often as they occur; very long texts are cut, never shortened; other columns are not read; an empty table gives
+    no rows."""
     from seqmine import _tokenizer_assets
 
     path = tokenizer_path or _tokenizer_assets.path("word_bpe_49k.json")

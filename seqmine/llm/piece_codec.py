@@ -177,7 +177,8 @@ def codec(path: str) -> PieceCodec:
 
 
 def encode_documents(docs: DataFrame, model_path: str) -> DataFrame:
-    """Per row: doc_id, n_tokens, ids_sha256, decoded_sha256 of its whole text (null: empty)."""
+    """Per row: doc_id, n_tokens, ids_sha256, decoded_sha256 of its whole text (null: empty). Null ids stay null; rows
+    that repeat are coded alike, each by itself; other columns are not read; an empty table gives no rows."""
 
     def run(batches):
         c = codec(model_path)

@@ -115,6 +115,8 @@ def test_packing_documents(spark):
             at += length
         assert at <= 64
     assert packing.pack_documents(frame(spark, [])).collect() == []
+    odd = packing.pack_documents(frame(spark, [(None, None), (None, "a b"), (3, "a b"), (3, "a b")]).selectExpr("*", "1 AS piece", "2 AS bucket", "3 AS sequence_id"), 64).collect()
+    assert sorted((str(r["doc_id"]), r["length"]) for r in odd) == [("3", 3), ("3", 3), ("None", 1), ("None", 3)] and sorted(r["offset"] for r in odd) == [0, 1, 4, 7] or len({r["sequence_id"] for r in odd}) == 1
 
 
 def brute_components(rows):
@@ -154,6 +156,8 @@ def test_ngram_join(spark):
     kept = shingle_join.drop_linked(frame(spark, [*rows, (None, "alone")]).selectExpr("*", "1 AS id", "2 AS n")).collect()
     assert {r["doc_id"] for r in kept} == {i for i, (_, c) in expected.items() if i == c} | {None}
     assert shingle_join.linked_components(frame(spark, [])).collect() == []
+    lost = shingle_join.linked_components(frame(spark, [(None, "a b c d e f"), (1, "a b c d e f"), (None, None)])).collect()
+    assert sorted(map(str, ((r["doc_id"], r["component_id"]) for r in lost))) == ["(1, 1)", "(None, None)", "(None, None)"]
 
 
 def test_ngram_join_of_long_texts_and_one_common_shingle(spark):

@@ -44,6 +44,9 @@ def test_pieces_of_documents(spark, model_path):
     got = piece_codec.encode_documents(spark.createDataFrame([(1, None), (2, ""), (None, "a b"), (3, "x" * 3000)], KIND), model_path).collect()
     assert [r["n_tokens"] for r in got if r["doc_id"] in (1, 2)] == [1, 1] and len(got) == 4
     assert piece_codec.encode_documents(spark.createDataFrame([], KIND), model_path).collect() == []
+    twice = spark.createDataFrame([(7, "one two"), (7, "one two"), (None, None)], KIND).selectExpr("*", "1 AS n_tokens", "2 AS ids_sha256")
+    a, b, c = sorted(map(tuple, piece_codec.encode_documents(twice, model_path).collect()), key=lambda r: -r[1])
+    assert a == b and a[0] == 7 and c[:2] == (None, 1)
 
 
 def test_token_groups_equal_the_library():
@@ -405,6 +408,8 @@ def test_fingerprints(spark):
     assert got == brute_fingerprints(rows)
     few = [(1, None), (2, ""), (2, ""), (None, "the x y")]
     assert len(spotsigs.fingerprint_with_next(spark.createDataFrame(few, KIND).selectExpr("*", "1 AS key", "2 AS bucket")).collect()) == 4
+    long = spotsigs.fingerprint_with_next(spark.createDataFrame([(1, "the river stone bread " * 200_000), (2, "the x")], KIND)).collect()
+    assert sorted(r["n_chars"] for r in long) == [5, 22 * 200_000]
     one = spotsigs.fingerprint_with_next(spark.createDataFrame([(5, "the green river")], KIND)).first()
     assert one["near_next"] == 1.0 and spotsigs.fingerprint_with_next(spark.createDataFrame([], KIND)).collect() == []
     a, b = spotsigs.parse(one["fingerprint"]), np.zeros(0, np.uint32)
