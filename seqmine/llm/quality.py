@@ -27,8 +27,9 @@ _REPEAT = zlib.crc32(b"<repeat>")
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
-def _code(token: str) -> tuple[int, int]:
-    """(hash of a token's spelling, hash of its shape): shapes are common enough for pairs of them to be modelled."""
+def _code(token: str) -> int:
+    """Hash of a token's spelling (high half) and of its shape: shapes are common enough for pairs of them to be
+    modelled."""
     if token.isupper() and len(token) > 1:
         shape = "X"
     elif token.isdigit():
@@ -37,7 +38,7 @@ def _code(token: str) -> tuple[int, int]:
         shape = token
     else:
         shape = ("X" if token[0].isupper() else "x") + str(min(len(token), 12) // 3)
-    return zlib.crc32(token.lower().encode()), zlib.crc32(shape.encode())
+    return zlib.crc32(token.lower().encode()) << 32 | zlib.crc32(shape.encode())
 
 
 class Features:
@@ -51,8 +52,8 @@ class Features:
         tokens = _TOKEN.findall(text)
         if not tokens:
             return np.zeros(0, np.int64)
-        codes = np.array(list(map(self.codes.__getitem__, tokens)), np.uint64)
-        word, shape = codes[:, 0], codes[:, 1].copy()
+        codes = np.fromiter(map(self.codes.__getitem__, tokens), np.uint64, len(tokens))
+        word, shape = codes >> np.uint64(32), codes & np.uint64(0xFFFFFFFF)
         shape[1:][word[1:] == word[:-1]] = _REPEAT
         parts = [word * np.uint64(3), word[:-1] * np.uint64(5) + word[1:] * np.uint64(7919), shape[:-1] * np.uint64(11) + shape[1:] * np.uint64(104729), shape[:-2] * np.uint64(13) + shape[1:-1] * np.uint64(7907) + shape[2:] * np.uint64(15485863)]
         return ((np.concatenate(parts) * _MIX) >> np.uint64(64 - 14)).astype(np.int64)
@@ -63,9 +64,8 @@ def bucket_counts(docs: DataFrame) -> np.ndarray:
 
     def run(batches):
         made, total = Features(), np.zeros(BUCKETS, np.int64)
-        for batch in slices(batches, 1_000):
-            for text in batch.column(0).to_pylist():
-                total += np.bincount(made.buckets(text or ""), minlength=BUCKETS)
+        for batch in slices(batches, 64):
+            total += np.bincount(np.concatenate([made.buckets(text or "") for text in batch.column(0).to_pylist()]), minlength=BUCKETS)
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(total[at], pa.int64())], ["bucket", "n"])
 
