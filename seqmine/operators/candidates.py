@@ -70,9 +70,10 @@ def suffix_join_candidates(large_k: DataFrame, k: int, j: int, pruned: bool = Tr
 
 
 def split_join_candidates(occ_fwd: DataFrame, occ_rev: DataFrame) -> DataFrame:
-    """(cid, seq): per customer, a left part that ends before a right part starts, once each.
+    """(cid, seq): per customer, a left part that ends before a right part starts, once each: a customer has one row a
+    part, and the parts' lengths are fixed, so no two pairs make the same sequence.
 
     Occurrences are joined on the customer, a hot customer's rows can be split by AQE; as a left part ends earliest and
     a right part starts latest, a customer holds the concatenation exactly if the two do not overlap."""
     joined = occ_fwd.select("cid", F.col("seq").alias("l"), "pos_end").join(occ_rev.select("cid", F.col("seq").alias("r"), "pos_start"), "cid").where("pos_end < pos_start")
-    return joined.select("cid", F.concat("l", "r").alias("seq")).distinct()
+    return joined.select("cid", F.concat("l", "r").alias("seq"))

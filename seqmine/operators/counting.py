@@ -71,16 +71,21 @@ def count_partitioned(packed: DataFrame, candidates: Settled) -> DataFrame:
     return routed.join(candidates.df.select("seq", F.col("seq")[0].alias("first")), "first").where(contains_ids(F.col("elems"), F.col("seq"))).groupBy("seq").agg(F.count("*").alias("support"))
 
 
-def occurrences(encoded: DataFrame, sequences: DataFrame, k: int, direction: str = "forward") -> DataFrame:
+def occurrences(encoded: DataFrame, sequences: DataFrame, k: int, direction: str = "forward", base: tuple[DataFrame, int] | None = None) -> DataFrame:
     """(cid, seq, pos_end): earliest end of each k-sequence in each customer; (cid, seq, pos_start), its latest start,
-    for direction 'reverse'. Grown one element at a time over distinct prefixes (suffixes); JVM only."""
+    for direction 'reverse'. Grown one element at a time over distinct prefixes (suffixes); JVM only. ``base``: forward
+    occurrences of all prefixes of some length, and that length, to start from."""
     ahead = direction == "forward"
     best = F.min if ahead else F.max
     part = (lambda n: F.slice("seq", 1, n)) if ahead else (lambda n: F.slice("seq", k - n + 1, n))
     events = encoded.select("cid", "pos", "lid").distinct()
     first = sequences.select(part(1)[0].alias("lid")).distinct()
-    occ = events.join(first, "lid", "left_semi").groupBy("cid", "lid").agg(best("pos").alias("at")).select("cid", F.array("lid").alias("seq"), "at")
-    for n in range(2, k + 1):
+    done = 1
+    if base is not None:
+        occ, done = base[0].withColumnRenamed("pos_end", "at"), base[1]
+    else:
+        occ = _single(events, first, best)
+    for n in range(done + 1, k + 1):
         grown = sequences.select(part(n).alias("new")).distinct()
         grown = grown.select("new", (F.slice("new", 1, n - 1) if ahead else F.slice("new", 2, n - 1)).alias("seq"), (F.element_at("new", -1) if ahead else F.col("new")[0]).alias("lid"))
         reach = occ.join(grown, "seq").join(events, ["cid", "lid"])
@@ -88,6 +93,10 @@ def occurrences(encoded: DataFrame, sequences: DataFrame, k: int, direction: str
     return occ.withColumnRenamed("at", "pos_end" if ahead else "pos_start")
 
 
+def _single(events: DataFrame, first: DataFrame, best) -> DataFrame:
+    return events.join(first, "lid", "left_semi").groupBy("cid", "lid").agg(best("pos").alias("at")).select("cid", F.array("lid").alias("seq"), "at")
+
+
 def count_join(encoded: DataFrame, candidates: DataFrame, k: int) -> DataFrame:
     """Supports by joins alone: a customer holds a candidate if the walk over its prefixes reaches the end."""
     return occurrences(encoded, candidates, k).groupBy("seq").agg(F.count("*").alias("support"))

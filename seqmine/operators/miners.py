@@ -268,7 +268,7 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
     top = max(levels, default=0)
     if step in levels:
         right = write_stage(counting.occurrences(encoded, levels[step].df, step, "reverse"), "occ-rev")
-        k = step
+        k, left, left_k = step, None, 0
         while True:
             _longer_than(cfg, k + step)
             began = time.time()
@@ -278,7 +278,8 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
                 route = choose_route(levels[k].n, levels[step].n, joined.n) if route == "auto" else route
             n_occ = 0
             if route == "split":
-                left = counting.occurrences(encoded, levels[k].df, k)
+                left = write_stage(counting.occurrences(encoded, levels[k].df, k, base=(left, left_k) if left is not None else None), f"occ-{k}")
+                left_k = k
                 emitted = gen.split_join_candidates(left, right).groupBy("seq").agg(F.count("*").alias("support"))
                 counted = write_stage(emitted, "split")
                 n, n_occ = counted.agg(F.count("*"), F.coalesce(F.sum("support"), F.lit(0))).first()
