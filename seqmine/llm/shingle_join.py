@@ -3,8 +3,8 @@
 A pair of sets with Jaccard value t shares at least T elements. Elements are put in one global order, rare ones
 first, by a fixed-size count sketch of the whole corpus. So a set's lists are split in short ones, those of its rarest
 elements, and the rest, which are long; the split is made such that a partner has to occur ``depth`` times in the short
-ones. Their lists are merged by element and size band, occurrences are counted for each pair, and only pairs that occur
-often enough, and early enough that T can still be reached, go on. For those the remaining elements are looked up by
+ones. Sets that meet too few lists leave, the other lists are merged by element among sets of alike size, occurrences
+are counted for each pair, and only pairs that occur often enough, and early enough that T can still be reached, go on. For those the remaining elements are looked up by
 binary search in the partner's sorted set.
 
 Equal sets are one set throughout. Where a list only decides which component a set belongs to, it is first
@@ -28,7 +28,7 @@ WORDS, SIMILAR = 5, (75, 100)
 #: The sketch has 2**bits counters: bits grow with the corpus between these bounds.
 SKETCH_BITS = (16, 22)
 #: 64-bit words of a set's bitmap: bits that one set has and another lacks are elements they do not share.
-BITMAP = 32
+BITMAP = 24
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -70,17 +70,6 @@ def short_lists(n: int, similar: tuple[int, int] = SIMILAR) -> int:
     return min(n, n - -((-p * n) // q) + depth(n)) if n else 0
 
 
-def size_edges(similar: tuple[int, int] = SIMILAR, largest: int = 1 << 40) -> list[int]:
-    """Least sizes of the bands 1, 2, ...: a partner is in a set's own or the next band, above or below."""
-    p, q = similar
-    out, num, den = [], 1, 1
-    while (edge := -(-num // den)) <= largest:
-        if not out or edge > out[-1]:
-            out.append(edge)
-        num, den = num * q, den * p
-    return out
-
-
 def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
     """Hotness of each of 2**bits buckets, 0 to 255: eight steps for every doubling over the mean count.
 
@@ -129,7 +118,7 @@ def _signed(docs: DataFrame, hotness: np.ndarray, bits: int, similar: tuple[int,
                 s2.append(int(digest[1]))
                 prefix.append(s[order].tobytes())
                 bitmap = np.zeros(64 * BITMAP, np.uint8)
-                bitmap[(s & np.uint64(64 * BITMAP - 1)).astype(np.int64)] = 1
+                bitmap[(s % np.uint64(64 * BITMAP)).astype(np.int64)] = 1
                 bits_of.append(np.packbits(bitmap).view("<i8"))
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(prefix, pa.binary()), pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * BITMAP, pa.int32()), pa.array(np.concatenate(bits_of)))], ["doc_id", "n", "s1", "s2", "prefix", "bits"])
 
@@ -244,19 +233,17 @@ def verify(docs: DataFrame, pairs: DataFrame, similar: tuple[int, int] = SIMILAR
 
 
 def _merged_lists(lists: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """(a, b): pairs of different components that occur in enough short lists. ``lists``: key, meta, id, part, band,
-    bits. Lists are merged by (key, band): the smaller set in its own band, the larger one in that and the one below.
-    Bitmaps show pairs that lack too many of each other's elements before they are counted."""
+    """(a, b): pairs of different components that occur in enough short lists. ``lists``: key, meta, id, part, bits.
+    Sizes must allow T, and bitmaps show pairs that lack too many of each other's elements before they are counted."""
     p, q = similar
     size, place = F.shiftright("meta", 32), F.col("meta").bitwiseAND(F.lit(_PLACE))
-    rows = lists.select("key", "id", "part", "band", "bits", size.alias("n"), place.alias("at"))
-    x = rows.select("key", "band", *(F.col(c).alias(f"{c}_x") for c in ("id", "part", "bits", "n", "at")))
-    y = rows.select("key", F.explode(F.array("band", F.col("band") - 1)).alias("band"), *(F.col(c).alias(f"{c}_y") for c in ("id", "part", "bits", "n", "at")))
+    rows = lists.select("key", "id", "part", "bits", size.alias("n"), place.alias("at"))
+    x, y = (rows.select("key", *(F.col(c).alias(f"{c}_{side}") for c in ("id", "part", "bits", "n", "at"))) for side in "xy")
     lacks = lambda a, b: sum((F.bit_count(F.col(a)[k].bitwiseAND(F.bitwise_not(F.col(b)[k]))) for k in range(BITMAP)), F.lit(0))
     both = F.col("n_x") + F.col("n_y")
     reachable = lambda left: (p + q) * left >= p * both
     first = (F.col("n_x") < F.col("n_y")) | ((F.col("n_x") == F.col("n_y")) & (F.col("id_x") < F.col("id_y")))
-    met = x.join(y, ["key", "band"]).where(first & (F.col("part_x") != F.col("part_y")) & reachable(F.col("n_x")) & reachable(F.least(F.col("n_x") - lacks("bits_x", "bits_y"), F.col("n_y") - lacks("bits_y", "bits_x"))))
+    met = x.join(y, "key").where(first & (F.col("part_x") != F.col("part_y")) & reachable(F.col("n_x")) & reachable(F.least(F.col("n_x") - lacks("bits_x", "bits_y"), F.col("n_y") - lacks("bits_y", "bits_x"))))
     counted = met.groupBy("id_x", "id_y", "n_x", "n_y").agg(F.count("*").alias("met"), F.max(F.least(F.col("n_x") - F.col("at_x"), F.col("n_y") - F.col("at_y"))).alias("reach"))
     enough = F.least(1 + F.floor(F.col("n_x") / 40), 1 + F.floor(F.col("n_y") / 40), F.ceil(p * both / (p + q)))
     return counted.where((F.col("met") >= enough) & reachable(F.col("reach"))).select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b"))
@@ -288,8 +275,7 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     p, q = similar
     least = F.ceil(p * F.col("n") / q)
     often = materialize(rest.groupBy("id").agg(F.count("*").alias("lists"), F.min(F.shiftright("meta", 32)).alias("n")).where(F.col("lists") >= F.least(1 + F.floor(least / 40), least)).select("id"), "join-often")
-    edges = F.array(*(F.lit(e).cast("long") for e in size_edges(similar)))
-    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits", F.size(F.filter(edges, lambda e: e <= F.col("n"))).alias("band"))
+    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits")
     few = materialize(bitmaps.join(checked_broadcast(often), "id", "left_semi").dropDuplicates(["id"]), "join-bitmaps")
     more = verify(docs, _merged_lists(rest.join(few, "id"), similar), similar)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")

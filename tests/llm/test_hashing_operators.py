@@ -178,13 +178,9 @@ def test_ngram_join_of_long_texts_and_one_common_shingle(spark):
 
 
 @pytest.mark.parametrize("similar", [(75, 100), (60, 100), (9, 10)])
-def test_short_lists_and_size_bands(similar):
+def test_short_lists(similar):
     p, q = similar
-    edges = shingle_join.size_edges(similar, 10**6)
-    band = lambda n: sum(e <= n for e in edges)
     for n in [*range(1, 400), 999, 1000, 12345, 400_000]:
-        largest = n * q // p
-        assert band(largest) <= band(n) + 1
         short = shingle_join.short_lists(n, similar)
         assert short == n or short - (n - shingle_join.needed(n, -(-n * p // q), similar)) >= shingle_join.depth(n)
 
