@@ -197,5 +197,6 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
         if now[0] == 0 or (now[0], now[1]) == mark:
             break
         mark = (now[0], now[1])
-        cur = materialize(_star(_star(cur, True), False), name)
+        before, cur = cur, materialize(_star(_star(cur, True), False), name)
+        discard(before)
     return cur.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(cur.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqmine.llm.common import checked_broadcast, components, materialize, slices, table, tidy
+from seqmine.llm.common import checked_broadcast, components, discard, materialize, slices, table, tidy
 
 #: Words in a shingle, and the similarity that links two documents, as a fraction.
 WORDS, SIMILAR = 5, (75, 100)
@@ -229,7 +229,10 @@ def verify(docs: DataFrame, pairs: DataFrame, similar: tuple[int, int] = SIMILAR
     texts = materialize(docs.select("doc_id", "text").join(checked_broadcast(named), "doc_id", "left_semi").mapInArrow(tidy(_pack), "id long, packed binary").dropDuplicates(["id"]), "join-texts")
     first = pairs.join(texts.select(F.col("id").alias("a"), F.col("packed").alias("ta")), "a")
     both = first.join(texts.select(F.col("id").alias("b"), F.col("packed").alias("tb")), "b")
-    return materialize(both.select("a", "ta", "b", "tb").mapInArrow(tidy(_probe(similar)), "a long, b long"), "join-links")
+    links = materialize(both.select("a", "ta", "b", "tb").mapInArrow(tidy(_probe(similar)), "a long, b long"), "join-links")
+    for read in (pairs, named, texts):
+        discard(read)
+    return links
 
 
 def _merged_lists(lists: DataFrame, similar: tuple[int, int]) -> DataFrame:
@@ -271,6 +274,7 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     placed = live.join(checked_broadcast(met), live["id"] == met["node"], "left").select("key", "meta", "id", F.coalesce("component", "id").alias("part"))
     apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("key")
     rest = materialize(placed.join(apart, "key", "left_semi"), "join-apart")
+    discard(live)
     # A set's partners have at least its size times t, and meet it in as many of these lists as they or it ask for.
     p, q = similar
     least = F.ceil(p * F.col("n") / q)
@@ -278,6 +282,8 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     bitmaps = sets.select(F.col("doc_id").alias("id"), "bits")
     few = materialize(bitmaps.join(checked_broadcast(often), "id", "left_semi").dropDuplicates(["id"]), "join-bitmaps")
     more = verify(docs, _merged_lists(rest.join(few, "id"), similar), similar)
+    for read in (rest, often, few):
+        discard(read)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")
     narrow = sets.select("doc_id", "n", "s1", "s2").join(checked_broadcast(groups), ["s1", "s2", "n"], "left").withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")))
     return narrow.join(checked_broadcast(final), F.col("rep") == F.col("node"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
