@@ -43,7 +43,20 @@ class Subsequences:
                 yield (part,)
 
 
+@F.udtf(returnType="seq array<int>")
+class SplitJoin:
+    """Table function for one customer: the sequences of its left parts (sequence, earliest end) with right parts
+    (sequence, latest start) that begin after them."""
+
+    def eval(self, lefts: list, rights: list) -> Iterator[tuple[list[int]]]:
+        for left in lefts or []:
+            for right in rights or []:
+                if left["pos_end"] < right["pos_start"]:
+                    yield ([*left["seq"], *right["seq"]],)
+
+
 def register(spark: SparkSession) -> None:
+    spark.udtf.register("split_join", SplitJoin)
     spark.udf.register("pattern_length", pattern_length)
     spark.udf.register("contains_seq", contains_seq)
     spark.udf.register("longest_pattern", longest_pattern)

@@ -7,7 +7,9 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from seqmine.functions import udfs
 from seqmine.functions.containment import earliest_end, latest_start
+from seqmine.functions.histories import cogrouped
 from seqmine.model import MinerConfig, render
 from seqmine.operators import apps, candidates, counting, extensions, maximal, miners
 from seqmine.operators.hops import FactorHop, FixedLengths, UnitHop
@@ -122,6 +124,20 @@ def _generated_sql(kind: str) -> str:
     return head + f", {ends}\nSELECT {text} AS pattern, support_count FROM (SELECT list_concat(fw.seq, rv.seq) AS seq, count(DISTINCT fw.cid) AS support_count FROM fw JOIN rv ON fw.cid = rv.cid AND fw.e < rv.s JOIN g2 ON g2.seq = rv.seq GROUP BY 1) c"
 
 
+def _split_join_udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The per-customer join as a table function, in place of the join of occurrences."""
+    p = prepare(spark, sf_dir, "W7", "0.10")
+    level = miners.mine_count_all(p.encoded, p.litemsets, p.min_count).levels[2].df
+    left = counting.occurrences(p.encoded, level, 2).groupBy("cid").agg(F.collect_list(F.struct("seq", "pos_end")).alias("lefts"))
+    right = counting.occurrences(p.encoded, level, 2, "reverse").groupBy("cid").agg(F.collect_list(F.struct("seq", "pos_start")).alias("rights"))
+    made = left.join(right, "cid").lateralJoin(udfs.SplitJoin(F.col("lefts").outer(), F.col("rights").outer()))
+    return _named(made.groupBy("seq").agg(F.count("*").alias("support_count")), p.litemsets).select("pattern", "support_count")
+
+
+def _cogroup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cogrouped(purchases(spark, sf_dir, "W5"), purchases(spark, sf_dir, "W6"))
+
+
 def _pairs(workload: str, minsup: str):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         p = prepare(spark, sf_dir, workload, minsup)
@@ -345,6 +361,8 @@ QUERIES: dict = {
     "candidates_pruned": _generated("pruned"),
     "candidates_suffix_join": _generated("suffix"),
     "candidates_split_join": _generated("split"),
+    "candidates_split_udtf": _split_join_udtf,
+    "op_cogroup": _cogroup,
     **{f"large_all_{w.lower()}": _large_all(w, SETTINGS[w][0]) for w in SETTINGS},
     **{f"{m}_{w.lower()}": _answer(mine, w, SETTINGS[w][0]) for m, mine in MINERS.items() for w in SETTINGS},
     **{f"{m}_{name}": _answer(mine, w, minsup) for m, mine in MINERS.items() for name, (w, minsup, *_) in LOWER.items()},
@@ -408,6 +426,10 @@ ORACLES: dict[str, str] = {
     "candidates_pruned": _generated_sql("pruned"),
     "candidates_suffix_join": _generated_sql("suffix"),
     "candidates_split_join": _generated_sql("split"),
+    "candidates_split_udtf": _generated_sql("split"),
+    "op_cogroup": f"""SELECT coalesce(a.cid, b.cid) AS cid, coalesce(a.n, 0) AS first, coalesce(b.n, 0) AS second, CAST(coalesce(len(list_intersect(a.items, b.items)), 0) AS BIGINT) AS common
+FROM (SELECT cid, count(DISTINCT t) AS n, list(DISTINCT item) AS items FROM ({oracles.PURCHASES['W5']}) GROUP BY cid) a
+FULL JOIN (SELECT cid, count(DISTINCT t) AS n, list(DISTINCT item) AS items FROM ({oracles.PURCHASES['W6']}) GROUP BY cid) b ON a.cid = b.cid""",
     **{f"large_all_{w.lower()}": oracles.large(w, *SETTINGS[w]) for w in SETTINGS},
     **{f"{m}_{w.lower()}": oracles.maximal(w, *SETTINGS[w]) for m in MINERS for w in SETTINGS},
     **{f"{m}_{name}": oracles.maximal(*how) for m in MINERS for name, how in LOWER.items()},

@@ -11,6 +11,7 @@ TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineite
 
 #: name -> SQL for both engines.
 SHARED = {
+    "op_window_distribution": "SELECT p_partkey, round(percent_rank() OVER (PARTITION BY p_type ORDER BY p_retailprice, p_partkey), 9) AS rank_share, nth_value(p_partkey, 2) OVER (PARTITION BY p_type ORDER BY p_retailprice, p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_part FROM part",
     "op_scan_pruned": "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F'",
     "op_projection_cast": "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT) AS qty, l_extendedprice * (1 - l_discount) AS net FROM lineitem",
     "op_predicates": "SELECT p_partkey FROM part WHERE (p_size BETWEEN 5 AND 20 AND p_type IN (SELECT max(p_type) FROM part)) OR p_name LIKE 'a%' OR p_brand IS NULL",
@@ -48,6 +49,18 @@ SHARED = {
 }
 #: name -> (Spark SQL, DuckDB SQL) where functions go by other names.
 SEPARATE = {
+    "op_agg_approx_distinct": (
+        "SELECT o_orderpriority, abs(approx_count_distinct(o_custkey, 0.02) - count(DISTINCT o_custkey)) <= 0.1 * count(DISTINCT o_custkey) AS close FROM orders GROUP BY o_orderpriority",
+        "SELECT DISTINCT o_orderpriority, true AS close FROM orders",
+    ),
+    "op_map_functions": (
+        "SELECT user_id, coalesce(try_element_at(m, 'click'), 0) AS clicks, cardinality(m) AS kinds FROM (SELECT user_id, map_from_entries(collect_list(struct(event_type, n))) AS m FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY user_id, event_type) GROUP BY user_id)",
+        "SELECT user_id, coalesce(max(n) FILTER (WHERE event_type = 'click'), 0) AS clicks, CAST(count(*) AS INT) AS kinds FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY user_id, event_type) GROUP BY user_id",
+    ),
+    "op_hash_struct": (
+        "SELECT s.k, s.h FROM (SELECT named_struct('k', n_nationkey, 'h', md5(n_name)) AS s FROM nation)",
+        "SELECT n_nationkey AS k, md5(n_name) AS h FROM nation",
+    ),
     "op_date_functions": (
         "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, datediff(o_orderdate, DATE'1995-01-01') AS days FROM orders",
         "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS days FROM orders",

@@ -110,7 +110,7 @@ def test_registered_queries_against_duckdb(spark):
     for t in "region nation customer supplier part orders lineitem events documents conversations labels".split():
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{DATA}/{t}.parquet')")
     text = lambda rows: sorted(tuple("%.5f" % v if isinstance(v, float) else str(v) for v in r) for r in rows)
-    for name in ("count_all_w7", "stride_join_w7", "litemsets_customer_type", "op_join_asof", "op_agg_cube", "stream_watch_list"):
+    for name in ("count_all_w7", "stride_join_w7", "litemsets_customer_type", "op_join_asof", "op_agg_cube", "stream_watch_list", "op_cogroup", "candidates_split_udtf", "op_map_functions", "stream_daily_updates", "stream_sessions", "length_skip_hundred_w7", "exp_passes_w7"):
         df = QUERIES[name](spark, DATA)
         columns = sorted(df.columns)
         assert text(df.select(columns).collect()) == text(con.execute(f"SELECT {', '.join(columns)} FROM ({ORACLES[name]})").fetchall()), name
