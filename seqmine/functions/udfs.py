@@ -8,17 +8,18 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from seqmine.model import parse
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def pattern_length(pattern: pd.Series) -> pd.Series:
     """Elements of a pattern's text; null for null."""
     return pattern.map(lambda p: None if p is None else len(parse(p))).astype("Int32")
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def contains_seq(a: pd.Series, b: pd.Series) -> pd.Series:
     """Does pattern a contain pattern b?"""
     from seqmine.naive import contains
@@ -26,7 +27,7 @@ def contains_seq(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else contains(parse(x), parse(y)) for x, y in zip(a, b, strict=True)], dtype="boolean")
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def longest_pattern(pattern: pd.Series) -> str:
     """Of a group: the pattern with most elements, the first in text order among equals (grouped aggregate)."""
     return min(pattern.dropna(), key=lambda p: (-len(parse(p)), p), default=None)
