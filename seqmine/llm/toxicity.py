@@ -20,9 +20,11 @@ from pyspark.sql import functions as F
 from seqmine.llm.common import Memo, materialize, slices, table, tidy
 from seqmine.llm.labelled import LABEL_ROWS, labelled_sample, one_per_copy
 
-#: Letters of a stem; words a stem has to stand for besides the lexicon's own; evidence (G squared), weight (log odds) and
+#: Letters of a stem; toxic words a stem has to stand for; evidence (G squared), weight (log odds) and
 #: toxic surroundings that an entry needs; clean surroundings, and no toxic one, that make a phrase an exception.
 STEMS, STEM_WORDS, EVIDENCE, LEAST_WEIGHT, LEAST_SEEN, EXCEPTION_ROWS = range(4, 10), 3, 30.0, 2.0, 3, 3
+#: Words on either side that make a word's surroundings: a fixed phrase has many, a copied text the same ones.
+AROUND = 4
 # Look-alike letters, and digits and signs that stand for letters inside words.
 HOMOGLYPHS = str.maketrans("аеорсухіјѕѵԁɡһкмтνοραετιкΑΒΕΗΙΚΜΝΟΡΤΧ", "aeopcyxijsvdghkmtvopaetikabehikmnoptx")
 SUBSTITUTES = str.maketrans("0134578@$!|€", "oieastbasile")
@@ -159,8 +161,8 @@ def _count(sample: DataFrame) -> DataFrame:
 
 
 def _surroundings(sample: DataFrame, likely: frozenset[str]) -> DataFrame:
-    """(word, toxic, clean): in how many different surroundings (the word before and the one after) folded words occur
-    that are in ``likely`` or begin with a stem of it."""
+    """(word, toxic, clean): in how many different surroundings (``AROUND`` words on either side) folded words occur that
+    are in ``likely`` or begin with a stem of it."""
 
     def run(batches):
         of = Memo(lambda w: tuple(f for f in fold(w) if f" {f} " in likely or any(f" {f[:n]}" in likely for n in STEMS if n < len(f))), 200_000)
@@ -170,7 +172,7 @@ def _surroundings(sample: DataFrame, likely: frozenset[str]) -> DataFrame:
                 words = text.split()
                 for k, w in enumerate(words):
                     for form in of[w]:
-                        around = f"{words[k - 1] if k else ''} {words[k + 1] if k + 1 < len(words) else ''}"
+                        around = " ".join([*words[max(0, k - AROUND) : k], "", *words[k + 1 : k + 1 + AROUND]])
                         found.add((form, int(y == 1), zlib.crc32(around.lower().encode())))
             cols = list(zip(*found, strict=True)) or [[]] * 3
             yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.string()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.int64())], ["word", "y", "around"])
@@ -190,8 +192,8 @@ def evidence(toxic: int, clean: int, n_toxic: int, n_clean: int) -> tuple[float,
 
 
 def choose_entries(words: dict[str, tuple[int, int]], n_toxic: int, n_clean: int) -> dict[str, float]:
-    """Lexicon from words' (toxic, clean) surroundings. Words come first. A stem is judged by the words that are no
-    entries, of which it must cover several, and has to beat its extensions: no single longer stem and no single word
+    """Lexicon from words' (toxic, clean) surroundings. Words come first. A stem needs several toxic words and
+    is judged by those that are no entries, two at least; and it has to beat its extensions: no single longer stem and no single word
     may account for nearly all of it."""
 
     def weight(toxic: int, clean: int) -> float | None:
@@ -200,17 +202,19 @@ def choose_entries(words: dict[str, tuple[int, int]], n_toxic: int, n_clean: int
 
     entries = {f" {x} ": w for x, (t, c) in words.items() if (w := weight(t, c)) is not None}
     under: dict[str, list[int]] = defaultdict(lambda: [0, 0, 0, 0])
+    toxic_words: Counter = Counter()
     for x, (t, c) in words.items():
-        if f" {x} " not in entries:
-            for n in STEMS:
-                if n < len(x):
+        for n in STEMS:
+            if n < len(x):
+                toxic_words[x[:n]] += t > 0
+                if f" {x} " not in entries:
                     u = under[x[:n]]
                     u[0], u[1], u[2], u[3] = u[0] + t, u[1] + c, u[2] + (t > 0), max(u[3], t)
     stems: dict[str, float] = {}
     for s in sorted(under, key=len):
         t, c, n_words, most = under[s]
         w = weight(t, c)
-        if w is None or n_words < STEM_WORDS or most >= 0.9 * t or any(s[:n] in stems for n in STEMS if n < len(s)):
+        if w is None or n_words < 2 or toxic_words[s] < STEM_WORDS or most >= 0.9 * t or any(s[:n] in stems for n in STEMS if n < len(s)):
             continue
         if any(u[0] >= 0.9 * t for x, u in under.items() if len(x) > len(s) and x.startswith(s)):
             continue
