@@ -3,9 +3,10 @@
 A pair of sets with Jaccard value t shares at least T elements. Elements are put in one global order, rare ones
 first, by a fixed-size count sketch of the whole corpus. So a set's lists are split in short ones, those of its rarest
 elements, and the rest, which are long; the split is made such that a partner has to occur ``depth`` times in the short
-ones. Sets that meet too few lists leave, the other lists are merged by element among sets of alike size, occurrences
-are counted for each pair, and only pairs that occur often enough, and early enough that T can still be reached, go on. For those the remaining elements are looked up by
-binary search in the partner's sorted set.
+ones. Sets that meet too few lists leave, the other lists are merged by element among sets of alike size, and only
+occurrences early enough that T can still be reached are counted for each pair. Pairs that occur often enough, and whose
+bitmaps do not rule them out, go on. For those the remaining elements are looked up by binary search in the partner's
+sorted set.
 
 Equal sets are one set throughout. Where a list only decides which component a set belongs to, it is first
 contracted: its sets are compared with one pivot, and only sets that are still in different components afterwards
@@ -29,6 +30,8 @@ WORDS, SIMILAR = 5, (75, 100)
 SKETCH_BITS = (16, 22)
 #: 64-bit words of a set's bitmap: bits that one set has and another lacks are elements they do not share.
 BITMAP = 24
+#: Rows of lists that a task compares at once; rows of a list beyond which it is dealt to several tasks in blocks.
+MERGED_ROWS, LIST_BLOCK = 32_000, 8_000
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -47,7 +50,8 @@ def shingles(text: str, words: int = WORDS) -> np.ndarray:
     for k in range(words):
         out = (out ^ (h[k : k + len(out)] * _ODD[k % 5])) * _ODD[(k + 1) % 5]
         out ^= out >> np.uint64(29)
-    return np.unique(out)
+    out.sort()
+    return out[np.concatenate([[True], out[1:] != out[:-1]])]
 
 
 def needed(a, b, similar: tuple[int, int] = SIMILAR):
@@ -78,9 +82,17 @@ def _sketch(docs: DataFrame, bits: int) -> np.ndarray:
 
     def count(batches):
         total = np.zeros(1 << bits, np.uint32)
+        held: list[np.ndarray] = []
+        n = 0
         for batch in slices(batches):
             for text in batch.column(0).to_pylist():
-                np.add.at(total, (shingles(text or "") >> np.uint64(64 - bits)).astype(np.int64), 1)
+                held.append((shingles(text or "") >> np.uint64(64 - bits)).astype(np.int32))
+                n += len(held[-1])
+            if 4 * n >= 1 << bits:
+                total += np.bincount(np.concatenate(held), minlength=1 << bits).astype(np.uint32)
+                held, n = [], 0
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=1 << bits).astype(np.uint32)
         parts = [total[k : k + size] for k in range(0, len(total), size)]
         made = [(k, np.minimum(p, 65535).astype("<u2").tobytes()) for k, p in enumerate(parts) if p.any()]
         yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in made], pa.int32()), pa.array([b for _, b in made], pa.binary())], ["slice", "counts"])
@@ -235,21 +247,84 @@ def verify(docs: DataFrame, pairs: DataFrame, similar: tuple[int, int] = SIMILAR
     return links
 
 
+def _merge(similar: tuple[int, int]):
+    """Of lists sorted by (key, cell, size): (a, b, enough, first) of pairs of different components that meet early enough.
+
+    Of the elements that linked sets share, the first ``enough`` are met in these lists, and behind each of them both
+    sets have the rest of T; ``first`` says that T can be reached from this one on. Rows are compared with the row d
+    places on in their list for d = 1, 2, ... as long as sizes allow, all lists at once."""
+    p, q = similar
+
+    def met(key, cell, size, at, own, part, ids):
+        left, part_of_one = size - at, (cell >> 20) == (cell & (1 << 20) - 1)
+        rows, d = np.arange(len(key) - 1), 1
+        found: list[tuple] = []
+        held = 0
+        while len(rows):
+            rows = rows[: np.searchsorted(rows, len(key) - d)]
+            y = rows + d
+            on = (key[y] == key[rows]) & (cell[y] == cell[rows]) & (q * size[rows] >= p * size[y])
+            rows, y = rows[on], y[on]
+            both = size[rows] + size[y]
+            enough = np.minimum(depth(size[rows]), needed(size[rows], size[y], similar))  # the smaller set comes first
+            reach = np.minimum(left[rows], left[y])
+            hit = ((p + q) * (reach + enough - 1) >= p * both) & (part[rows] != part[y]) & (part_of_one[rows] | (own[rows] != own[y]))
+            if hit.any():
+                x, z = ids[rows[hit]], ids[y[hit]]
+                found.append((np.minimum(x, z), np.maximum(x, z), enough[hit], (p + q) * reach[hit] >= p * both[hit]))
+                held += len(x)
+            if held >= 100_000:
+                yield found
+                found, held = [], 0
+            d += 1
+        if found:
+            yield found
+
+    def run(batches):
+        def out(cols):
+            for found in met(*cols):
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*found, strict=True)], ["a", "b", "enough", "first"])
+
+        held: list[list[np.ndarray]] = []
+        size = 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append([c.to_numpy() for c in batch.columns])
+            size += batch.num_rows
+            if size >= MERGED_ROWS:
+                cols = [np.concatenate(c) for c in zip(*held, strict=True)]
+                last = np.flatnonzero((cols[0] != cols[0][-1]) | (cols[1] != cols[1][-1]))
+                cut = int(last[-1]) + 1 if len(last) else 0  # the last list may go on
+                if cut:
+                    yield from out([c[:cut] for c in cols])
+                held, size = [[c[cut:] for c in cols]], 0
+        if held:
+            yield from out([np.concatenate(c) for c in zip(*held, strict=True)])
+
+    return run
+
+
 def _merged_lists(lists: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """(a, b): pairs of different components that occur in enough short lists. ``lists``: key, meta, id, part, bits.
-    Sizes must allow T, and bitmaps show pairs that lack too many of each other's elements before they are counted."""
+    """(a, b): pairs of different components that occur in enough short lists. ``lists``: key, meta, id, part, blocks.
+    A list in several blocks is dealt to one cell for each two of them, so no list has to be merged by one task."""
+    n_parts = int(lists.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    own = F.pmod(F.xxhash64("id"), F.col("blocks"))
+    dealt = lists.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    cell = F.shiftleft(F.least("own", "other"), 20) + F.greatest("own", "other")
+    rows = dealt.select("key", cell.alias("cell"), F.shiftright("meta", 32).alias("size"), F.col("meta").bitwiseAND(F.lit(_PLACE)).alias("at"), "own", "part", "id")
+    met = rows.repartition(n_parts, "key", "cell").sortWithinPartitions("key", "cell", "size").mapInArrow(tidy(_merge(similar)), "a long, b long, enough long, first boolean")
+    return met.groupBy("a", "b").agg(F.count("*").alias("met"), F.first("enough").alias("enough"), F.bool_or("first").alias("first")).where("met >= enough and first").select("a", "b")
+
+
+def _overlapping(pairs: DataFrame, sets: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """The pairs whose bitmaps do not show that they lack too many of each other's elements. ``sets``: id, n, bits."""
     p, q = similar
-    size, place = F.shiftright("meta", 32), F.col("meta").bitwiseAND(F.lit(_PLACE))
-    rows = lists.select("key", "id", "part", "bits", size.alias("n"), place.alias("at"))
-    x, y = (rows.select("key", *(F.col(c).alias(f"{c}_{side}") for c in ("id", "part", "bits", "n", "at"))) for side in "xy")
+    x, y = (sets.select(*(F.col(c).alias(f"{c}_{side}") for c in ("id", "n", "bits"))) for side in "xy")
     lacks = lambda a, b: sum((F.bit_count(F.col(a)[k].bitwiseAND(F.bitwise_not(F.col(b)[k]))) for k in range(BITMAP)), F.lit(0))
-    both = F.col("n_x") + F.col("n_y")
-    reachable = lambda left: (p + q) * left >= p * both
-    first = (F.col("n_x") < F.col("n_y")) | ((F.col("n_x") == F.col("n_y")) & (F.col("id_x") < F.col("id_y")))
-    met = x.join(y, "key").where(first & (F.col("part_x") != F.col("part_y")) & reachable(F.col("n_x")) & reachable(F.least(F.col("n_x") - lacks("bits_x", "bits_y"), F.col("n_y") - lacks("bits_y", "bits_x"))))
-    counted = met.groupBy("id_x", "id_y", "n_x", "n_y").agg(F.count("*").alias("met"), F.max(F.least(F.col("n_x") - F.col("at_x"), F.col("n_y") - F.col("at_y"))).alias("reach"))
-    enough = F.least(1 + F.floor(F.col("n_x") / 40), 1 + F.floor(F.col("n_y") / 40), F.ceil(p * both / (p + q)))
-    return counted.where((F.col("met") >= enough) & reachable(F.col("reach"))).select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b"))
+    most = F.least(F.col("n_x") - lacks("bits_x", "bits_y"), F.col("n_y") - lacks("bits_y", "bits_x"))
+    both = pairs.join(x, F.col("a") == F.col("id_x")).join(y, F.col("b") == F.col("id_y"))
+    return both.where((p + q) * most >= p * (F.col("n_x") + F.col("n_y"))).select("a", "b")
 
 
 def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> DataFrame:
@@ -272,17 +347,18 @@ def linked_components(docs: DataFrame, similar: tuple[int, int] = SIMILAR) -> Da
     met = components(links, "join-components")
     # Lists whose sets are still apart: the pairs across components that sizes, places and bitmaps allow.
     placed = live.join(checked_broadcast(met), live["id"] == met["node"], "left").select("key", "meta", "id", F.coalesce("component", "id").alias("part"))
-    apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("key")
-    rest = materialize(placed.join(apart, "key", "left_semi"), "join-apart")
+    apart = placed.groupBy("key").agg(F.min("part").alias("lo"), F.max("part").alias("hi"), F.ceil(F.count("*") / LIST_BLOCK).alias("blocks")).where("lo <> hi").select("key", "blocks")
+    rest = materialize(placed.join(apart, "key"), "join-apart")
     discard(live)
     # A set's partners have at least its size times t, and meet it in as many of these lists as they or it ask for.
     p, q = similar
     least = F.ceil(p * F.col("n") / q)
     often = materialize(rest.groupBy("id").agg(F.count("*").alias("lists"), F.min(F.shiftright("meta", 32)).alias("n")).where(F.col("lists") >= F.least(1 + F.floor(least / 40), least)).select("id"), "join-often")
-    bitmaps = sets.select(F.col("doc_id").alias("id"), "bits")
-    few = materialize(bitmaps.join(checked_broadcast(often), "id", "left_semi").dropDuplicates(["id"]), "join-bitmaps")
-    more = verify(docs, _merged_lists(rest.join(few, "id"), similar), similar)
-    for read in (rest, often, few):
+    alike = materialize(_merged_lists(rest.join(checked_broadcast(often), "id", "left_semi"), similar), "join-met")
+    named = materialize(alike.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "join-met-ids")
+    few = materialize(sets.select(F.col("doc_id").alias("id"), "n", "bits").join(checked_broadcast(named), "id", "left_semi").dropDuplicates(["id"]), "join-bitmaps")
+    more = verify(docs, _overlapping(alike, few, similar), similar)
+    for read in (rest, often, alike, named, few):
         discard(read)
     final = materialize(components(links.unionByName(more), "join-components"), "join-final")
     narrow = sets.select("doc_id", "n", "s1", "s2").join(checked_broadcast(groups), ["s1", "s2", "n"], "left").withColumn("rep", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")))

@@ -186,6 +186,36 @@ def test_short_lists(similar):
 
 
 @pytest.mark.skipif(not os.path.isdir(DATA), reason="needs the given tables")
+@pytest.mark.parametrize(("rows_at_once", "block"), [(7, 3), (32_000, 8_000)])
+def test_ngram_join_of_edited_copies(spark, monkeypatch, rows_at_once, block):
+    """One text in many copies with a few or many words changed: parts of the group are near one another, not linked."""
+    monkeypatch.setattr(shingle_join, "MERGED_ROWS", rows_at_once)
+    monkeypatch.setattr(shingle_join, "LIST_BLOCK", block)
+    rng = random.Random(4)
+    base = [f"w{k}" for k in range(90)]
+    rows = []
+    for i in range(60):
+        words = base[:]
+        for k in rng.sample(range(90), rng.choice((1, 2, 3, 4, 5))):
+            words[k] = f"e{rng.randrange(9)}"
+        rows.append((i, " ".join(words)))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.linked_components(frame(spark, rows)).collect()}
+    assert got == brute_components(rows)
+    assert len({c for _, c in got.values()}) > 1
+
+
+def test_ngram_join_merges_only_pairs_that_can_reach_the_overlap(spark):
+    """A list of 300 sets of 100 elements in components of their own: pairs count where the element is an early one."""
+    kind = "key long, meta long, id long, part long, blocks long"
+    for at, pairs in ((3, 300 * 299 // 2), (40, 0)):
+        rows = [(key, (100 << 32) | (at + key), i, i, 1) for key in range(3) for i in range(300)]
+        lists = spark.createDataFrame(rows, kind).coalesce(1).sortWithinPartitions("key").selectExpr("key", "0L AS cell", "100L AS size", f"CAST({at} + key AS LONG) AS at", "0L AS own", "part", "id")
+        met = lists.mapInArrow(shingle_join._merge((75, 100)), "a long, b long, enough long, first boolean")
+        assert met.count() == 3 * pairs
+        split = spark.createDataFrame([(*r[:4], 4) for r in rows], kind)
+        assert shingle_join._merged_lists(split, (75, 100)).count() == pairs
+
+
 def test_ngram_join_on_the_given_table(spark):
     rows = [tuple(r) for r in given(spark).collect()]
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.linked_components(given(spark)).collect()} == brute_components(rows)
