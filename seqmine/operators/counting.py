@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from bisect import bisect_right
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -42,19 +43,74 @@ class CandidateTrie:
         return found
 
 
-def count_trie(packed: DataFrame, candidates: Settled) -> DataFrame:
-    """One scan of the customers with the trie of all candidates (checked to be small) in every task; sums leave it."""
-    sequences = [tuple(r["seq"]) for r in candidates.rows]
-
+#: Candidates in one trie, and entries of the table by which many customers walk it at once.
+TRIE_ROWS, TABLE = 20_000, 16_000_000
+
+
+def _walk_together(trie: CandidateTrie, lids: list[int], elems: pa.Array, counts: dict) -> None:
+    """Add the candidates' counts in these customers, all of which walk the trie at once: a table says where each id
+    comes next from every position on, and a branch is followed by the customers that are still on it."""
+    per_customer, flat = elems.value_lengths().to_numpy(), elems.flatten()
+    per_element, ids = flat.value_lengths().to_numpy(), flat.flatten().to_numpy()
+    longest = int(per_customer.max(initial=0))
+    customer = np.repeat(np.repeat(np.arange(len(elems)), per_customer), per_element)
+    place = np.repeat(np.arange(len(flat)) - np.repeat(np.cumsum(per_customer) - per_customer, per_customer), per_element)
+    column = np.searchsorted(lids, ids)
+    known = np.array(lids)[np.minimum(column, len(lids) - 1)] == ids
+    customer, place, column = customer[known], place[known], column[known]
+    order = np.argsort(place, kind="stable")
+    customer, place, column = customer[order], place[order], column[order]
+    cuts = np.searchsorted(place, np.arange(longest + 1))
+    nowhere = longest + 1
+    after = np.full((longest + 1, len(lids), len(elems)), nowhere, np.int16 if nowhere < 1 << 15 else np.int32)
+    for p in range(longest - 1, -1, -1):
+        after[p] = after[p + 1]
+        after[p, column[cuts[p] : cuts[p + 1]], customer[cuts[p] : cuts[p + 1]]] = p + 1
+    number = {lid: k for k, lid in enumerate(lids)}
+    todo = [(trie.root, np.arange(len(elems)), np.zeros(len(elems), after.dtype))]
+    while todo:
+        node, rows, at = todo.pop()
+        for lid, child in node.items():
+            if lid is None:
+                counts[child] = counts.get(child, 0) + len(rows)
+                continue
+            end = after[at, number[lid], rows]
+            on = end < nowhere
+            if on.all():
+                todo.append((child, rows, end))
+            elif on.any():
+                todo.append((child, rows[on], end[on]))
+
+
+def _count_in_trie(packed: DataFrame, sequences: list[tuple[int, ...]]) -> DataFrame:
     def run(batches):
         trie, counts = CandidateTrie(sequences), {}
+        lids = sorted({lid for s in sequences for lid in s})
         for batch in batches:
-            for elements in batch.column(0).to_pylist():
+            elems = batch.column(0)
+            longest = int(elems.value_lengths().to_numpy().max(initial=0)) if len(elems) else 0
+            together = TABLE // ((longest + 1) * len(lids)) if lids else 0
+            if together >= 500:  # few ids: a table is small
+                for k in range(0, len(elems), together):
+                    _walk_together(trie, lids, elems.slice(k, together), counts)
+                continue
+            for elements in elems.to_pylist():
                 for seq in trie.contained(elements):
                     counts[seq] = counts.get(seq, 0) + 1
         yield pa.RecordBatch.from_arrays([pa.array([list(s) for s in counts], pa.list_(pa.int32())), pa.array(list(counts.values()), pa.int64())], ["seq", "support"])
 
-    return packed.select("elems").mapInArrow(run, COUNTED).groupBy("seq").agg(F.sum("support").alias("support"))
+    return packed.select("elems").mapInArrow(run, COUNTED)
+
+
+def count_trie(packed: DataFrame, candidates: Settled) -> DataFrame:
+    """A scan of the customers with a trie of the candidates in every task; sums leave it. More than ``TRIE_ROWS``
+    candidates take several tries and a scan each, and still nothing a customer holds is written."""
+    found = candidates.rows if candidates.rows is not None else candidates.df.select("seq").toArrow().to_pylist()
+    sequences = sorted(tuple(r["seq"]) for r in found)
+    out = _count_in_trie(packed, sequences[:TRIE_ROWS])
+    for k in range(TRIE_ROWS, len(sequences), TRIE_ROWS):
+        out = out.unionByName(_count_in_trie(packed, sequences[k : k + TRIE_ROWS]))
+    return out.groupBy("seq").agg(F.sum("support").alias("support"))
 
 
 def count_nested(packed: DataFrame, candidates: Settled) -> DataFrame:
@@ -123,8 +179,8 @@ def count(encoded: DataFrame, packed: DataFrame, candidates: Settled, k: int, st
     from seqmine.plans.planner import choose_counting
 
     if strategy == "auto":
-        strategy = choose_counting(candidates.n, candidates.rows is not None)
-    if strategy == "trie" and candidates.rows is not None:
+        strategy = choose_counting(candidates.n)
+    if strategy == "trie":
         return count_trie(packed, candidates)
     if strategy == "nested":
         return count_nested(packed, candidates)

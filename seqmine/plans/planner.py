@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-#: Candidates that a trie in every task may hold.
-TRIE_CANDIDATES = 20_000
+#: Candidates that are counted by tries; the driver holds them and deals them to scans.
+TRIE_CANDIDATES = 200_000
 
 
-def choose_counting(n_candidates: int, on_driver: bool) -> str:
-    """A trie for one scan with few candidates; joins that spill for many."""
-    return "trie" if on_driver and n_candidates <= TRIE_CANDIDATES else "join"
+def choose_counting(n_candidates: int) -> str:
+    """Tries, which write nothing a customer holds, unless candidates are too many for the driver; then joins that spill."""
+    return "trie" if n_candidates <= TRIE_CANDIDATES else "join"
 
 
 def choose_route(n_left: int, n_right: int, n_suffix_join: int) -> str:

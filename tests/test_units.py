@@ -54,3 +54,27 @@ def test_trie_finds_what_the_definition_finds():
         wanted = {tuple(rnd.randint(1, 5) for _ in range(rnd.randint(1, 4))) for _ in range(30)}
         expected = {s for s in wanted if naive.contains([set(e) for e in elements], [{x} for x in s])}
         assert set(CandidateTrie(wanted).contained(elements)) == expected
+
+
+def test_many_candidates_are_counted_by_tries(spark, monkeypatch):
+    """Candidates beyond the driver's rows are dealt to several tries; customers are not joined with them."""
+    from itertools import product
+    from random import Random
+
+    from seqmine.operators import counting
+    from seqmine.stages import Settled
+
+    rng = Random(2)
+    customers = [[sorted(rng.sample(range(2, 8), rng.randrange(1, 4))) for _ in range(rng.randrange(0, 7))] for _ in range(60)]
+    packed = spark.createDataFrame([(c, e) for c, e in enumerate(customers)], "cid long, elems array<array<int>>")
+    wanted = [*product(range(1, 7), repeat=3), (2,), (9, 2)]
+    frame = spark.createDataFrame([(list(s),) for s in wanted], "seq array<int>")
+    trie = counting.CandidateTrie(wanted)
+    expected = {s: n for s in wanted if (n := sum(s in trie.contained(e) for e in customers))}
+    encoded = spark.createDataFrame([(c, p, x) for c, e in enumerate(customers) for p, ids in enumerate(e, 1) for x in ids], "cid long, pos int, lid int")
+    monkeypatch.setattr(counting, "TRIE_ROWS", 50)
+    for table in (counting.TABLE, 0):
+        monkeypatch.setattr(counting, "TABLE", table)
+        found = counting.count(encoded, packed, Settled(frame, len(wanted), None), 3)
+        assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
+        assert {tuple(r["seq"]): r["support"] for r in found.collect()} == expected
