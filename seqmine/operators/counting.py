@@ -82,10 +82,10 @@ def _walk_together(trie: CandidateTrie, lids: list[int], elems: pa.Array, counts
                 todo.append((child, rows[on], end[on]))
 
 
-def _count_in_trie(packed: DataFrame, sequences: list[tuple[int, ...]]) -> DataFrame:
+def _count_in_trie(packed: DataFrame, sequences: pa.Array) -> DataFrame:
     def run(batches):
-        trie, counts = CandidateTrie(sequences), {}
-        lids = sorted({lid for s in sequences for lid in s})
+        trie, counts = CandidateTrie(sequences.to_pylist()), {}
+        lids = np.unique(sequences.flatten().to_numpy()).tolist()
         for batch in batches:
             elems = batch.column(0)
             longest = int(elems.value_lengths().to_numpy().max(initial=0)) if len(elems) else 0
@@ -105,11 +105,14 @@ def _count_in_trie(packed: DataFrame, sequences: list[tuple[int, ...]]) -> DataF
 def count_trie(packed: DataFrame, candidates: Settled) -> DataFrame:
     """A scan of the customers with a trie of the candidates in every task; sums leave it. More than ``TRIE_ROWS``
     candidates take several tries and a scan each, and still nothing a customer holds is written."""
-    found = candidates.rows if candidates.rows is not None else candidates.df.select("seq").toArrow().to_pylist()
-    sequences = sorted(tuple(r["seq"]) for r in found)
-    out = _count_in_trie(packed, sequences[:TRIE_ROWS])
-    for k in range(TRIE_ROWS, len(sequences), TRIE_ROWS):
-        out = out.unionByName(_count_in_trie(packed, sequences[k : k + TRIE_ROWS]))
+    if candidates.rows is not None:
+        sequences = pa.array(sorted(r["seq"] for r in candidates.rows), pa.list_(pa.int32()))
+    else:
+        sequences = candidates.df.select("seq").sort("seq").toArrow().column(0).combine_chunks()
+    out = None
+    for k in range(0, max(1, len(sequences)), TRIE_ROWS):
+        part = _count_in_trie(packed, sequences.take(pa.array(range(k, min(k + TRIE_ROWS, len(sequences))), pa.int64())))
+        out = part if out is None else out.unionByName(part)
     return out.groupBy("seq").agg(F.sum("support").alias("support"))
 
 

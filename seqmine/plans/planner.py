@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 #: Candidates that are counted by tries; the driver holds them and deals them to scans.
-TRIE_CANDIDATES = 200_000
+TRIE_CANDIDATES = 1_000_000
 
 
 def choose_counting(n_candidates: int) -> str:
