@@ -78,3 +78,18 @@ def test_many_candidates_are_counted_by_tries(spark, monkeypatch):
         found = counting.count(encoded, packed, Settled(frame, len(wanted), None), 3)
         assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
         assert {tuple(r["seq"]): r["support"] for r in found.collect()} == expected
+
+
+@pytest.mark.parametrize("name", ["op_recursive", "generator_profile"])
+def test_queries_read_a_given_table(spark, name):
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    data, sql = "/root/testdata/sf0.001", entry.oracle_sql()[name]
+    found = entry.queries()[name](spark, data)
+    assert "] parquet" in found._jdf.queryExecution().analyzed().toString()
+    con = duckdb.connect()
+    for t in ("orders", "lineitem", "part", "events"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{data}/{t}.parquet'")
+    assert sorted(map(tuple, found.collect())) == sorted(con.execute(sql).fetchall())
