@@ -11,6 +11,7 @@ that no group has to fit into a task."""
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -165,8 +166,39 @@ def _compress(batches):
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([pack((t or "").encode("utf-8", "replace")) for t in batch.column(2).to_pylist()], pa.binary())], ["row", "doc", "text"])
 
 
+def _cores(distance: int, s: bytes, step: int):
+    """The windows of a string in parts of at most ``step``: first and last window, multiple of ``step`` and core.
+    Windows in one part lie between the same two multiples of ``step`` from the anchor, and the core is what all windows
+    there would share: equal windows of one anchor lie in parts with equal multiples and cores."""
+    at, windows = 0, len(s) - LENGTH + 1
+    while at < windows:
+        low = (distance - at) // step * step
+        last = min(windows - 1, distance - low)
+        yield at, last, low, s[distance - low : distance - low - step + 1 + LENGTH]
+        at = last + 1
+
+
+def _shared(group: list[tuple]) -> list[tuple]:
+    """Of one anchor's strings, the stretches whose cores another string has as well: no other window can repeat, so the
+    rest needs no place in a block."""
+    cut = [list(_cores(r[4], r[5], STEPS[0])) for r in group]
+    times = Counter((low, core) for parts in cut for _, _, low, core in parts)
+    out = []
+    for (anchor, row, doc, begin, distance, s), parts in zip(group, cut, strict=True):
+        start = end = 0  # of the stretch that is open, in windows
+        for at, last, low, core in [*parts, (-1, -1, 0, b"")]:
+            if at == end and end > start and times[low, core] > 1:
+                end = last + 1
+                continue
+            if end > start:
+                out.append((anchor, row, doc, begin + start, distance - start, s[start : end + LENGTH - 1]))
+            start, end = (at, last + 1) if times[low, core] > 1 else (0, 0)
+    return out
+
+
 def _blocks(batches):
-    """Strings sorted by anchor, whole groups to a block: the windows that start elsewhere, as spans."""
+    """Strings sorted by anchor, whole groups to a block: the windows that start elsewhere, as spans. A block takes
+    only what ``_shared`` leaves of a group."""
     from seqmine.llm.suffix_intervals import repeated_windows
 
     group: list[tuple] = []
@@ -183,15 +215,17 @@ def _blocks(batches):
     for batch in slices(batches):
         for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if group and r[0] != group[0][0]:
-                block += group
+                kept = _shared(group)
+                block += kept
+                size += sum(len(k[5]) for k in kept)
                 group = []
                 if size >= BLOCK:
                     yield settle(block)
                     block, size = [], 0
             group.append(r)
-            size += len(r[5])
-    if block or group:
-        yield settle(block + group)
+    block += _shared(group)
+    if block:
+        yield settle(block)
 
 
 SPAN = "row long, doc long, starts array<long>, length long"
@@ -206,9 +240,8 @@ PART = "anchor long, span_hash long, row long, doc long, begin long, distance in
 
 
 def _parts(step: int):
-    """Strings of crowded anchors in parts of at most ``step`` windows. Windows in one part lie between the same two
-    multiples of ``step`` from the anchor, and the bytes that all windows there share are the part's own anchor, so
-    equal windows meet again."""
+    """Strings of crowded anchors in parts of at most ``step`` windows. A part's core is its own anchor, so equal windows
+    meet again."""
 
     def run(batches):
         import xxhash
@@ -218,14 +251,9 @@ def _parts(step: int):
         for batch in slices(batches):
             out: list[tuple] = []
             for anchor, row, doc, begin, distance, s in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                at, windows = 0, len(s) - LENGTH + 1
-                while at < windows:
-                    low = (distance - at) // step * step
-                    last = min(windows - 1, distance - low)
-                    core = s[distance - low : distance - low - step + 1 + LENGTH]
+                for at, last, low, core in _cores(distance, s, step):
                     part = s[at : last + LENGTH]
                     out.append((hash_of(core, seed=(anchor ^ low * 0x9E3779B97F4A7C15) % 2**64) - 2**63, hash_of(part) - 2**63, row, doc, begin + at, distance - at, part))
-                    at = last + 1
             cols = list(zip(*out, strict=True)) or [[]] * 7
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)

@@ -10,17 +10,27 @@ from __future__ import annotations
 import numpy as np
 
 
+def stable_order(keys: np.ndarray, below: int) -> np.ndarray:
+    """Places of ``keys`` (0 to ``below`` - 1, as int64) in ascending order, equal keys as they stand. Plain numbers sort
+    several times faster than places do, so each key carries its own place in its low bits wherever both fit."""
+    bits = len(keys).bit_length()
+    if (below - 1).bit_length() + bits > 63:
+        return np.argsort(keys, kind="stable")
+    return np.sort(keys << bits | np.arange(len(keys))) & ((1 << bits) - 1)
+
+
 def suffix_order(symbols: np.ndarray, depth: int) -> np.ndarray:
     """Order of the suffixes by (at least) their first ``depth`` symbols, by doubling; all of them if cheap."""
     n = len(symbols)
-    rank = symbols.astype(np.int64)
-    step = 1
-    # The first symbols are packed directly: eight to a number.
-    packed = np.zeros(n, np.uint64)
-    for k in range(min(7, n)):
-        packed[: n - k] |= (rank[k:].astype(np.uint64) + np.uint64(1)) << np.uint64(9 * (6 - k))
-    step = 7
-    order = np.argsort(packed, kind="stable")
+    # The first symbols are packed directly, as many as fit beside a place; only symbols that occur have numbers (from 1).
+    present = np.bincount(symbols) > 0
+    small = np.cumsum(present)[symbols]
+    width = int(present.sum()).bit_length()
+    step = max(1, (63 - n.bit_length()) // width)
+    packed = np.zeros(n, np.int64)
+    for k in range(min(step, n)):
+        packed[: n - k] |= small[k:] << width * (step - 1 - k)
+    order = stable_order(packed, 1 << width * step)
     ordered = packed[order]
     fresh = np.concatenate([[False], ordered[1:] != ordered[:-1]])
     groups = np.cumsum(fresh)
@@ -37,7 +47,7 @@ def suffix_order(symbols: np.ndarray, depth: int) -> np.ndarray:
         places = np.flatnonzero(tied)
         members = order[places]
         key = rank[members] * np.int64(n + 2) + second[members]
-        inner = np.argsort(key, kind="stable")
+        inner = stable_order(key, n * (n + 2))
         order[places] = members[inner]
         key = key[inner]
         change = np.concatenate([[True], key[1:] != key[:-1]])
@@ -67,17 +77,19 @@ def unresolved_neighbours(symbols: np.ndarray, order: np.ndarray, least: int) ->
         owner = np.repeat(np.arange(len(lo)), sizes)
         at = np.arange(total) - np.repeat(np.cumsum(sizes) - sizes, sizes) + np.repeat(lo, sizes)
         key = owner * 512 + wide[at]
-        sort = np.argsort(key, kind="stable")
+        sort = stable_order(key, len(lo) * 512)
         key, at = key[sort], at[sort]
         edge = np.flatnonzero(key[1:] != key[:-1])
         first, last = at[np.concatenate([[0], edge + 1])], at[np.concatenate([edge, [total - 1]])]
         lo, hi = back[first], back[last]
         new = open_at[hi + 1]
         lo, hi = lo[new], hi[new]
-        hi, once = np.unique(hi, return_index=True)
-        lo = lo[once]
         if not len(lo):
             break
+        sort = stable_order(hi, n)
+        lo, hi = lo[sort], hi[sort]
+        once = np.concatenate([[True], hi[1:] != hi[:-1]])
+        lo, hi = lo[once], hi[once]
         open_at[hi + 1] = False
     return open_at[:n]
 

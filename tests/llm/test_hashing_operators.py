@@ -290,3 +290,46 @@ def test_repeats_removed_from_documents(spark):
     assert {tuple(r)[-3:] for r in got.values()} == {(7, 8, 9)}
     assert got[1]["n_chars"] == len(got[1]["text"]) and got[1]["row"] == "en" and got[3]["text"] is None
     assert suffix_dedup.measure_repeats(frame(spark, [])).collect() == []
+
+
+def test_strings_before_the_transform():
+    """Only stretches that share a core with another string of their anchor go into a block, and every repeat stays."""
+    import pyarrow as pa
+
+    from seqmine.llm import suffix_dedup as sd
+
+    rnd = random.Random(3)
+    letters = lambda n: bytes(rnd.choice(b"abcdefgh ") for _ in range(n))
+    anchor = letters(sd.GRAM)
+    rows = []
+    for k in range(60):  # anchor in the middle; of three strings each two share a part of every length
+        left, right = letters(160), letters(160)
+        for j in range(3):
+            a, b = (rnd.randrange(161), rnd.randrange(161)) if j else (160, 160)
+            s = letters(160 - a) + left[160 - a :] + anchor + right[:b] + letters(160 - b)
+            at = rnd.randrange(100)
+            rows.append((k % 7, len(rows), len(rows), 5, 160 - at, s[at : 360 - rnd.randrange(100)]))
+    rows.sort(key=lambda r: r[0])
+    windows = {}
+    for r in rows:
+        for i in range(len(r[5]) - sd.LENGTH + 1):
+            windows.setdefault(r[5][i : i + sd.LENGTH], []).append((r[1], i))
+    want = {w for same in windows.values() if len(same) > 1 for w in same}
+    kept = [x for g in range(7) for x in sd._shared([r for r in rows if r[0] == g])]
+    inside = {(x[1], x[3] - 5 + i) for x in kept for i in range(len(x[5]) - sd.LENGTH + 1)}
+    assert want and want <= inside and len(inside) < sum(len(r[5]) - sd.LENGTH + 1 for r in rows) * 0.7
+    by_row = {r[1]: r for r in rows}
+    assert all(x[5] == by_row[x[1]][5][x[3] - 5 :][: len(x[5])] and x[3] + x[4] == 5 + by_row[x[1]][4] for x in kept)
+    found = {(r, b - 5 + i) for out in sd._blocks(iter([sd._strings(rows)])) for r, (b,), n in zip(*(out.column(c).to_pylist() for c in (0, 2, 3)), strict=True) for i in range(n - sd.LENGTH + 1)}
+    assert found == want
+    assert not any(out.num_rows for out in sd._blocks(iter([sd._strings([rows[0]]), pa.RecordBatch.from_arrays(sd._strings([]).columns, sd._strings([]).schema.names)])))
+
+
+def test_places_in_order():
+    from seqmine.llm.suffix_intervals import stable_order
+
+    rnd = np.random.default_rng(1)
+    for below in (1, 5, 1 << 40, (1 << 62) - 1):  # the last leaves no room for places
+        keys = rnd.integers(0, below, 1000)
+        assert (stable_order(keys, below) == np.argsort(keys, kind="stable")).all()
+    assert not len(stable_order(np.zeros(0, np.int64), 1))
