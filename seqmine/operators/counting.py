@@ -43,77 +43,176 @@ class CandidateTrie:
         return found
 
 
-#: Candidates in one trie, and entries of the table by which many customers walk it at once.
-TRIE_ROWS, TABLE = 20_000, 16_000_000
+#: Candidates in one trie, bytes of the tables by which many customers are counted at once, customers taken together at
+#: most, and ids up to which candidates of any number are counted in one scan.
+TRIE_ROWS, TABLE, TOGETHER, FEW_IDS = 20_000, 64_000_000, 32_768, 256
 
 
-def _walk_together(trie: CandidateTrie, lids: list[int], elems: pa.Array, counts: dict) -> None:
-    """Add the candidates' counts in these customers, all of which walk the trie at once: a table says where each id
-    comes next from every position on, and a branch is followed by the customers that are still on it."""
+class Halves:
+    """Candidates as pairs of a head and a tail. A customer holds one exactly if the head's earliest end lies before the
+    tail's latest start, so heads and tails are walked once for all candidates that share them."""
+
+    def __init__(self, heads: list[tuple], tails: list[tuple], head: np.ndarray, tail: np.ndarray):
+        self.heads, self.tails, self.head, self.tail = heads, tails, head, tail
+
+    @classmethod
+    def of(cls, sequences: list) -> Halves:
+        heads, tails = {}, {}
+        head = [heads.setdefault(tuple(s[: len(s) // 2]), len(heads)) for s in sequences]
+        tail = [tails.setdefault(tuple(s[len(s) // 2 :]), len(tails)) for s in sequences]
+        return cls([*heads], [*tails], np.array(head, np.int32), np.array(tail, np.int32))
+
+    @classmethod
+    def product(cls, heads: list, tails: list) -> Halves:
+        """Every head with every tail."""
+        n, m = len(heads), len(tails)
+        return cls([*map(tuple, heads)], [*map(tuple, tails)], np.repeat(np.arange(n, dtype=np.int32), m), np.tile(np.arange(m, dtype=np.int32), n))
+
+    def __len__(self) -> int:
+        return len(self.head)
+
+    def sequence(self, k: int) -> tuple:
+        return self.heads[self.head[k]] + self.tails[self.tail[k]]
+
+    def lids(self) -> list[int]:
+        return sorted({x for part in (self.heads, self.tails) for s in part for x in s})
+
+
+def _next_and_last(lids: list[int], elems: pa.Array, longest: int) -> tuple[np.ndarray, np.ndarray]:
+    """By id, position (from 1) and customer: where the id comes next after the position, longest + 1 if nowhere, and
+    where it came last before it, 0 if nowhere."""
     per_customer, flat = elems.value_lengths().to_numpy(), elems.flatten()
     per_element, ids = flat.value_lengths().to_numpy(), flat.flatten().to_numpy()
-    longest = int(per_customer.max(initial=0))
     customer = np.repeat(np.repeat(np.arange(len(elems)), per_customer), per_element)
-    place = np.repeat(np.arange(len(flat)) - np.repeat(np.cumsum(per_customer) - per_customer, per_customer), per_element)
+    place = np.repeat(np.arange(len(flat)) - np.repeat(np.cumsum(per_customer) - per_customer, per_customer), per_element) + 1
     column = np.searchsorted(lids, ids)
     known = np.array(lids)[np.minimum(column, len(lids) - 1)] == ids
     customer, place, column = customer[known], place[known], column[known]
     order = np.argsort(place, kind="stable")
     customer, place, column = customer[order], place[order], column[order]
-    cuts = np.searchsorted(place, np.arange(longest + 1))
-    nowhere = longest + 1
-    after = np.full((longest + 1, len(lids), len(elems)), nowhere, np.int16 if nowhere < 1 << 15 else np.int32)
-    for p in range(longest - 1, -1, -1):
-        after[p] = after[p + 1]
-        after[p, column[cuts[p] : cuts[p + 1]], customer[cuts[p] : cuts[p + 1]]] = p + 1
-    number = {lid: k for k, lid in enumerate(lids)}
-    todo = [(trie.root, np.arange(len(elems)), np.zeros(len(elems), after.dtype))]
-    while todo:
-        node, rows, at = todo.pop()
-        for lid, child in node.items():
-            if lid is None:
-                counts[child] = counts.get(child, 0) + len(rows)
-                continue
-            end = after[at, number[lid], rows]
-            on = end < nowhere
-            if on.all():
-                todo.append((child, rows, end))
-            elif on.any():
-                todo.append((child, rows[on], end[on]))
-
+    cuts = np.searchsorted(place, np.arange(longest + 2))
+    at = lambda p: (column[cuts[p] : cuts[p + 1]], p, customer[cuts[p] : cuts[p + 1]])
+    after = np.full((len(lids), longest + 2, len(elems)), longest + 1, _width(longest))
+    before = np.zeros_like(after)
+    for p in range(longest, 0, -1):
+        after[:, p - 1] = after[:, p]
+        ids, _, rows = at(p)
+        after[ids, p - 1, rows] = p
+    for p in range(1, longest + 1):
+        before[:, p + 1] = before[:, p]
+        ids, _, rows = at(p)
+        before[ids, p + 1, rows] = p
+    return after, before
+
+
+def _width(longest: int):
+    return np.uint8 if longest < 255 else np.uint16 if longest < 65_535 else np.int32
+
+
+def _count_together(halves: Halves, lids: list[int], elems: pa.Array, longest: int, groups: list, counts: np.ndarray) -> None:
+    """Add the candidates' counts in these customers, all of which walk heads and tails at once."""
+    after, before = _next_and_last(lids, elems, longest)
+    n, number = len(elems), {lid: k for k, lid in enumerate(lids)}
+    row = np.arange(n)
+    ends: dict[tuple, np.ndarray] = {(): np.zeros(n, after.dtype)}
+    starts: dict[tuple, np.ndarray] = {(): np.full(n, longest + 1, after.dtype)}
+
+    def end(s: tuple) -> np.ndarray:
+        if s not in ends:
+            ends[s] = after[number[s[-1]]].ravel().take(end(s[:-1]) * np.intp(n) + row)
+        return ends[s]
+
+    def start(s: tuple) -> np.ndarray:
+        if s not in starts:
+            starts[s] = before[number[s[0]]].ravel().take(start(s[1:]) * np.intp(n) + row)
+        return starts[s]
+
+    tails, on = [start(s) for s in halves.tails], np.empty(n, bool)
+    for h, of_tails, numbers in groups:
+        e = end(halves.heads[h])
+        for t, k in zip(of_tails, numbers):
+            np.less(e, tails[t], out=on)
+            counts[k] += np.count_nonzero(on)
+
+
+def _gathered(batches):
+    """Whole customers of several batches as one array."""
+    held, n = [], 0
+    for batch in batches:
+        held.append(batch.column(0))
+        n += len(held[-1])
+        if n >= TOGETHER:
+            yield pa.concat_arrays(held)
+            held, n = [], 0
+    if n:
+        yield pa.concat_arrays(held)
+
+
+def count_halves(packed: DataFrame, halves: Halves) -> DataFrame:
+    """(seq, support) of the candidates that occur: one scan of the customers, sums by candidate's number leave it. Where
+    long customers of many ids make the tables large, each customer walks a trie by itself."""
 
-def _count_in_trie(packed: DataFrame, sequences: pa.Array) -> DataFrame:
     def run(batches):
-        trie, counts = CandidateTrie(sequences.to_pylist()), {}
-        lids = np.unique(sequences.flatten().to_numpy()).tolist()
-        for batch in batches:
-            elems = batch.column(0)
-            longest = int(elems.value_lengths().to_numpy().max(initial=0)) if len(elems) else 0
-            together = TABLE // ((longest + 1) * len(lids)) if lids else 0
-            if together >= 500:  # few ids: a table is small
+        lids, counts, tries = halves.lids(), np.zeros(len(halves), np.int64), []
+        nodes = len({s[:k] for s in halves.heads for k in range(len(s) + 1)}) + len({s[k:] for s in halves.tails for k in range(len(s) + 1)})
+        order = np.argsort(halves.head, kind="stable")
+        cuts = np.searchsorted(halves.head[order], np.arange(len(halves.heads) + 1))
+        groups = [(h, halves.tail[order[a:b]].tolist(), order[a:b].tolist()) for h, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist()))]
+        for elems in _gathered(batches):
+            longest = int(elems.value_lengths().to_numpy().max(initial=0))
+            together = TABLE // ((2 * (longest + 2) * len(lids) + nodes) * np.dtype(_width(longest)).itemsize)
+            if not lids or not longest:
+                continue
+            if together >= 500:
                 for k in range(0, len(elems), together):
-                    _walk_together(trie, lids, elems.slice(k, together), counts)
+                    _count_together(halves, lids, elems.slice(k, together), longest, groups, counts)
                 continue
+            if not tries:
+                number = {halves.sequence(k): k for k in range(len(halves))}
+                tries = [CandidateTrie([*number][k : k + TRIE_ROWS]) for k in range(0, len(number), TRIE_ROWS)]
             for elements in elems.to_pylist():
-                for seq in trie.contained(elements):
-                    counts[seq] = counts.get(seq, 0) + 1
-        yield pa.RecordBatch.from_arrays([pa.array([list(s) for s in counts], pa.list_(pa.int32())), pa.array(list(counts.values()), pa.int64())], ["seq", "support"])
+                for trie in tries:
+                    for seq in trie.contained(elements):
+                        counts[number[seq]] += 1
+        found = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(found, pa.int32()), pa.array(counts[found], pa.int64())], ["number", "support"])
 
-    return packed.select("elems").mapInArrow(run, COUNTED)
+    def name(batches):
+        for batch in batches:
+            sequences = pa.array([halves.sequence(k) for k in batch.column(0).to_numpy()], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([sequences, batch.column(1)], ["seq", "support"])
+
+    counted = packed.select("elems").mapInArrow(run, "number int, support long").groupBy("number").agg(F.sum("support").alias("support"))
+    return counted.mapInArrow(name, COUNTED)
 
 
 def count_trie(packed: DataFrame, candidates: Settled) -> DataFrame:
-    """A scan of the customers with a trie of the candidates in every task; sums leave it. More than ``TRIE_ROWS``
-    candidates take several tries and a scan each, and still nothing a customer holds is written."""
+    """A scan of the customers with the candidates in every task; sums leave it. More than ``TRIE_ROWS`` candidates of many
+    ids take several scans, and still nothing a customer holds is written."""
     if candidates.rows is not None:
         sequences = pa.array(sorted(r["seq"] for r in candidates.rows), pa.list_(pa.int32()))
     else:
         sequences = candidates.df.select("seq").sort("seq").toArrow().column(0).combine_chunks()
-    out = None
-    for k in range(0, max(1, len(sequences)), TRIE_ROWS):
-        part = _count_in_trie(packed, sequences.take(pa.array(range(k, min(k + TRIE_ROWS, len(sequences))), pa.int64())))
+    few = len(np.unique(sequences.flatten().to_numpy())) <= FEW_IDS
+    out, step = None, max(1, len(sequences)) if few else TRIE_ROWS
+    for k in range(0, max(1, len(sequences)), step):
+        part = count_halves(packed, Halves.of(sequences.slice(k, step).to_pylist()))
         out = part if out is None else out.unionByName(part)
-    return out.groupBy("seq").agg(F.sum("support").alias("support"))
+    return out
+
+
+def can_product(heads: Settled, tails: Settled) -> bool:
+    """Whether every head with every tail can be counted in one scan: few ids, and no more than tries count."""
+    from seqmine.plans.planner import choose_counting
+
+    if heads.rows is None or tails.rows is None or choose_counting(heads.n * tails.n) != "trie":
+        return False
+    return len({x for part in (heads, tails) for r in part.rows for x in r["seq"]}) <= FEW_IDS
+
+
+def count_product(packed: DataFrame, heads: Settled, tails: Settled) -> DataFrame:
+    """(seq, support) of every concatenation of a head and a tail that some customer holds."""
+    return count_halves(packed, Halves.product([r["seq"] for r in heads.rows], [r["seq"] for r in tails.rows]))
 
 
 def count_nested(packed: DataFrame, candidates: Settled) -> DataFrame:

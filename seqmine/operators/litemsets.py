@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from seqmine.operators.transform import BITS, basket_bits
 from seqmine.stages import Settled, settle, settled_rows, write_stage
 
 
@@ -27,12 +30,14 @@ def mine_litemsets(positions: DataFrame, min_count: int, max_size: int | None =
 
     An itemset has to lie inside one transaction; a customer counts once however often that happens. Large items are
     written once, and so are each level's occurrences, which the next level extends; candidates are broadcast when their
-    number allows."""
+    number allows. Few large items are bits of one number a transaction, and a level is a scan of customers' numbers."""
     if method == "fpgrowth":
         return _by_fpgrowth(positions, min_count, unit)
     owner = ["cid"] if unit == "customer" else ["cid", "pos"]
     single = positions.select(*owner, "item").distinct().groupBy("item").agg(F.count("*").alias("support")).where(F.col("support") >= min_count)
     level = settle(single.select(F.array("item").alias("items"), "support"), "litemsets")
+    if unit == "customer" and level.rows is not None and 2 <= level.n <= BITS:
+        return _mine_bits(positions, level, min_count, max_size)
     found = [level]
     size, items, occurrences = 2, None, None
     while level.n >= 2 and (max_size is None or size <= max_size):
@@ -50,12 +55,51 @@ def mine_litemsets(positions: DataFrame, min_count: int, max_size: int | None =
         found.append(level)
         occurrences = occurrences.join(level.hinted().select("items"), "items", "left_semi")
         size += 1
+    return _together(found)
+
+
+def _together(found: list[Settled]) -> DataFrame:
     out = found[0].df
     for more in found[1:]:
         out = out.unionByName(more.df)
     return out
 
 
+def _mine_bits(positions: DataFrame, level: Settled, min_count: int, max_size: int | None) -> DataFrame:
+    """Levels from the second on, from each customer's distinct transactions as bits."""
+    items = [r["items"][0] for r in level.rows]
+    baskets = write_stage(basket_bits(positions, items).groupBy("cid").agg(F.collect_set("bits").alias("baskets")), "baskets")
+    found, size = [level], 2
+    while (max_size is None or size <= max_size) and (candidates := _candidates(level, size)).n:
+        counted = _count_bits(baskets, items, candidates).where(F.col("support") >= min_count)
+        level = settle(counted, "litemsets", candidates.n)
+        if not level.n:
+            break
+        found.append(level)
+        size += 1
+    return _together(found)
+
+
+def _count_bits(baskets: DataFrame, items: list[str], candidates: Settled) -> DataFrame:
+    wanted = [list(r["items"]) for r in candidates.rows]
+    number = {x: n for n, x in enumerate(items)}
+    bits = [sum(1 << number[x] for x in s) for s in wanted]
+
+    def run(batches):
+        counts = np.zeros(len(bits), np.int64)
+        for batch in batches:
+            held = batch.column(0)
+            customer, flat = np.repeat(np.arange(len(held)), held.value_lengths().to_numpy()), held.flatten().to_numpy()
+            for k, b in enumerate(bits):
+                with_all = customer[flat & b == b]
+                if len(with_all):
+                    counts[k] += 1 + np.count_nonzero(with_all[1:] != with_all[:-1])
+        yield pa.RecordBatch.from_arrays([pa.array(wanted, pa.list_(pa.string())), pa.array(counts)], ["items", "support"])
+
+    counted = baskets.select("baskets").mapInArrow(run, "items array<string>, support long")
+    return counted.groupBy("items").agg(F.sum("support").alias("support"))
+
+
 def _candidates(level: Settled, size: int) -> Settled:
     """Sets of ``size`` from the level below: on the driver where it is small, else by joins."""
     if level.rows is None:

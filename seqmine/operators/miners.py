@@ -13,7 +13,7 @@ from seqmine.operators import candidates as gen
 from seqmine.operators import counting
 from seqmine.operators.hops import HitRatioHop, Hop
 from seqmine.operators.maximal import cover_below, drop_contained, keep_maximal, maximal_on_driver
-from seqmine.operators.transform import pack
+from seqmine.operators.transform import packed_stage
 from seqmine.plans.planner import choose_route
 from seqmine.stages import LOCAL_ROWS, Settled, settle, settled_rows, write_stage
 
@@ -45,7 +45,7 @@ class Mined:
 
 @dataclass
 class _Data:
-    """What every pass reads: encoded events and, on demand, whole customers, each written once."""
+    """What every pass reads: encoded events and, on demand, whole customers, each written once for all miners."""
 
     encoded: DataFrame
     min_count: int
@@ -55,7 +55,7 @@ class _Data:
     @property
     def packed(self) -> DataFrame:
         if self._packed is None:
-            self._packed = write_stage(pack(self.encoded), "packed")
+            self._packed = packed_stage(self.encoded)
         return self._packed
 
     def count(self, candidates: Settled, k: int) -> Settled:
@@ -68,8 +68,13 @@ class _Data:
     def longest(self) -> int:
         return self.packed.agg(F.coalesce(F.max(F.size("elems")), F.lit(0))).first()[0]
 
-    def pairs(self, n_first: int) -> Settled:
-        return settle(counting.count_pairs(self.encoded, self.min_count), "large-2", n_first**2)
+    def pairs(self, first: Settled) -> Settled:
+        """Large 2-sequences: of few ids by a scan of whole customers, else from each customer's pairs."""
+        if counting.can_product(first, first):
+            counted = counting.count_product(self.packed, first, first).where(F.col("support") >= self.min_count)
+        else:
+            counted = counting.count_pairs(self.encoded, self.min_count)
+        return settle(counted, "large-2", first.n**2)
 
 
 def _first_level(litemsets: Settled) -> Settled:
@@ -103,7 +108,7 @@ def mine_count_all(encoded: DataFrame, litemsets: Settled, min_count: int, cfg:
         _longer_than(cfg, k)
         began = time.time()
         if k == 2 and cfg.counting == "auto" and not cfg.reuse_occurrences:
-            n, large = levels[1].n ** 2, data.pairs(levels[1].n)
+            n, large = levels[1].n ** 2, data.pairs(levels[1])
         else:
             cands = _generate(levels[k - 1], k, cfg)
             n = cands.n
@@ -205,7 +210,7 @@ def mine_length_skip(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
             break
         seed = levels.get(k - 1) or waiting[k - 1]
         if k == 2 and pick == 2 and cfg.counting == "auto":
-            n, cands, large = levels[1].n ** 2, None, data.pairs(levels[1].n)
+            n, cands, large = levels[1].n ** 2, None, data.pairs(levels[1])
         else:
             cands = _generate(seed, k, cfg)
             n, large = cands.n, None
@@ -247,7 +252,8 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
     """Count lengths 1 to ``step``; jump from k to k+step by joining, per customer, large k-sequences with large
     step-sequences that start after they end; generate the lengths between upwards and settle them downwards.
 
-    The number of customers that emit a joined sequence is its support. cfg.route 'suffix' generates candidates by the
+    The number of customers that emit a joined sequence is its support. Parts of few ids are joined and their customers
+    counted in one scan, and no occurrence is written; others meet as rows. cfg.route 'suffix' generates candidates by the
     suffix join and counts them instead, 'auto' takes the route with less to make."""
     cfg = cfg or MinerConfig()
     if step < 1:
@@ -261,14 +267,13 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
             break
         cands = None if k == 2 and cfg.counting == "auto" else _generate(levels[k - 1], k, cfg)
         n = levels[1].n ** 2 if cands is None else cands.n
-        levels[k] = data.pairs(levels[1].n) if cands is None else data.count(cands, k)
+        levels[k] = data.pairs(levels[1]) if cands is None else data.count(cands, k)
         stats.add(phase="init", k=k, n_candidates=n, n_after_delete=n, counted=True, n_large=levels[k].n, resident_candidates=n)
     levels = {k: v for k, v in levels.items() if v.n}
     waiting: dict[int, Settled] = {}
     top = max(levels, default=0)
     if step in levels:
-        right = write_stage(counting.occurrences(encoded, levels[step].df, step, "reverse"), "occ-rev")
-        k, left, left_k = step, None, 0
+        k, left, left_k, right = step, None, 0, None
         while True:
             _longer_than(cfg, k + step)
             began = time.time()
@@ -277,11 +282,16 @@ def mine_stride_join(encoded: DataFrame, litemsets: Settled, min_count: int, cfg
                 joined = settle(gen.suffix_join_candidates(levels[k].df.select("seq"), k, step), f"candidates-{k + step}", levels[k].n ** 2)
                 route = choose_route(levels[k].n, levels[step].n, joined.n) if route == "auto" else route
             n_occ = 0
-            if route == "split":
+            if route == "split" and cfg.counting == "auto" and counting.can_product(levels[k], levels[step]):
+                counted = write_stage(counting.count_product(data.packed, levels[k], levels[step]), "split")
+            elif route == "split":
+                if right is None:
+                    right = write_stage(counting.occurrences(encoded, levels[step].df, step, "reverse"), "occ-rev")
                 left = write_stage(counting.occurrences(encoded, levels[k].df, k, base=(left, left_k) if left is not None else None), f"occ-{k}")
                 left_k = k
                 emitted = gen.split_join_candidates(left, right).groupBy("seq").agg(F.count("*").alias("support"))
                 counted = write_stage(emitted, "split")
+            if route == "split":
                 n, n_occ = counted.agg(F.count("*"), F.coalesce(F.sum("support"), F.lit(0))).first()
                 large = settle(counted.where(F.col("support") >= min_count), f"large-{k + step}", n)
             else:

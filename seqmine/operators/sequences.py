@@ -11,8 +11,8 @@ from seqmine.stages import numbered
 
 def build_positions(purchases: DataFrame) -> DataFrame:
     """(cid, pos, t, item): items of equal timestamps are one transaction; positions count a customer's transactions
-    from 1. Rows with nulls and repeated items go. The long form shuffles and spills row by row."""
-    rows = purchases.select("cid", "t", "item").where("cid is not null and t is not null and item is not null").distinct()
+    from 1. Rows with nulls and repeated items go. The long form shuffles and spills row by row, once, by customer."""
+    rows = purchases.select("cid", "t", "item").where("cid is not null and t is not null and item is not null").repartition("cid").distinct()
     return rows.select("cid", F.dense_rank().over(Window.partitionBy("cid").orderBy("t")).alias("pos"), "t", "item")
 
 

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+import weakref
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import pyarrow as pa
@@ -32,6 +34,7 @@ def stage_root(spark: SparkSession) -> str:
 
 
 _written: list[str] = []
+_kept: weakref.WeakKeyDictionary[DataFrame, dict[str, DataFrame]] = weakref.WeakKeyDictionary()
 
 
 def write_stage(df: DataFrame, name: str) -> DataFrame:
@@ -42,9 +45,18 @@ def write_stage(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def kept_stage(df: DataFrame, name: str, make: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The stage of ``make(df)``, written when first asked for and kept as long as ``df`` and the stage files are."""
+    found = _kept.setdefault(df, {})
+    if name not in found:
+        found[name] = write_stage(make(df), name)
+    return found[name]
+
+
 def drop_stages(spark: SparkSession) -> int:
     """Delete the stage files that this driver wrote, once the results that read them are written; their number."""
     n = len(_written)
+    _kept.clear()
     while _written:
         path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(_written.pop())
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
